@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from bestpick.llm.ngram_join import op1_ngram_join
+from bestpick.llm.suffix_dedup import op9_suffix_dedup
 
-QUERIES = {"op1_ngram_join": op1_ngram_join}
+QUERIES = {"op1_ngram_join": op1_ngram_join, "op9_suffix_dedup": op9_suffix_dedup}
 ORACLES: dict[str, str] = {}
