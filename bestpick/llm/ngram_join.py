@@ -4,9 +4,10 @@ A document is the set of its distinct n-word shingles (64-bit hashes).  Two diff
 ``100 * |x and y| >= percent * |x or y|``.  The join runs in these steps:
 
 1. *Classes.*  Documents with equal sets form one class (the set's digest is its id), so exact copies are never paired.
-2. *Document frequency.*  Each map task sends every (shingle, class) once, packed by hash range; a range task counts the
-   classes of a shingle.  Shingles of a single class cannot match and are only counted from here on.
-3. *Rare-first prefix.*  A class orders its shingles by (frequency, hash).  With more single-class shingles than the
+2. *Document frequency.*  A map task gathers sets and sends every shingle of a distinct set once, packed by hash range
+   with the set's place in the gathering; a range task counts them and answers the gatherings for shingles of several
+   sets.  A shingle of one set cannot match and is only counted from here on.
+3. *Rare-first prefix.*  A class orders its shingles by (frequency, hash).  With more single shingles than the
    prefix is long it has no partner at all and leaves; otherwise its remaining prefix shingles become postings.
 4. *Links.*  For each posting list one pivot (the class with the fewest shingles of its own) is compared with the rest:
    the number of candidates is linear in the postings, also inside a group of thousands of near copies.  Components are
@@ -39,25 +40,29 @@ _BANDS = 64  # size bands for each doubling of the set size
 
 
 def _sets(batches: Iterator[pa.RecordBatch], n: int, parts: int) -> Iterator[dict]:
-    ids, digests, sizes, held, owner, count = [], [], [], [], [], 0
-    start = 0
+    """Sets by gathering: a row with ids, digests and sizes, and the shingles by hash range with the place of their set.
+
+    A gathering is named by its task's partition and its number there, so a task that runs again sends the same rows.
+    """
+    from pyspark import TaskContext
+
+    ids, digests, sizes, held, owner, count, start = [], [], [], [], [], 0, 0
+    name = TaskContext.get().partitionId() << 24
 
     def flush() -> Iterator[dict]:
         if not ids:
             return
-        d, s = np.concatenate(digests), np.concatenate(sizes)
-        i = np.concatenate(ids)
-        block = int(C.mix(d[:1] + C.U(len(d)))[0] % C.U(parts))
-        yield {"key": block, "kind": 1, "a": C.pack(i), "b": C.pack(d), "c": C.pack(s)}
-        if held:
-            h, o = np.concatenate(held), d[np.concatenate(owner)]
-            order = np.lexsort((o, h))  # equal sets of one task send their shingles once
-            h, o = h[order], o[order]
-            new = C.runs(h, o)
-            h, o = h[new], o[new]
-            size = s[np.unique(d, return_index=True)[1]][np.searchsorted(np.unique(d), o)]
-            for row in C.scattered((h % C.U(parts)).astype(np.int64), {"a": h, "b": o, "c": size.astype(np.uint32)}):
-                yield row | {"kind": 0}
+        d = np.concatenate(digests)
+        own = {"d": C.pack(np.array([name]))}
+        yield own | {"key": name % parts, "kind": 1, "a": C.pack(np.concatenate(ids)), "b": C.pack(d), "c": C.pack(np.concatenate(sizes))}
+        _, first, same = np.unique(d, return_index=True, return_inverse=True)
+        sends = first[same] == np.arange(len(d))  # equal sets of a gathering send their shingles once
+        h, o = np.concatenate(held), np.concatenate(owner)
+        h, o = h[sends[o]], o[sends[o]]
+        order = np.argsort(h)
+        h, o = h[order], o[order]
+        for row in C.scattered(_range(h, parts), {"a": h, "b": o}):
+            yield row | own | {"kind": 0}
 
     for rows, data, offsets in C.chunks(batches, limit=C.CHUNK):
         words, where = C.word_hashes(data, offsets)
@@ -75,30 +80,42 @@ def _sets(batches: Iterator[pa.RecordBatch], n: int, parts: int) -> Iterator[dic
         digests.append(digest)
         sizes.append(size)
         held.append(h)
-        owner.append(r.astype(np.int64) + start)
+        owner.append(r + np.uint32(start))
         start += rows.num_rows
         count += len(h)
         if count >= GATHER or start >= 1 << 20:
             yield from flush()
             ids, digests, sizes, held, owner, count, start = [], [], [], [], [], 0, 0
+            name += 1
     yield from flush()
 
 
+def _range(h: np.ndarray, parts: int) -> np.ndarray:
+    """Number of a hash's range among equal ones."""
+    return (((h >> C.U(32)) * C.U(parts)) >> C.U(32)).astype(np.int64)
+
+
 def _frequencies(parts: int):
-    def run(rows: list[dict]) -> list[dict]:
-        info = [r for r in rows if r["kind"] == 1]
+    """Number of sets for each shingle of a range, sent back to the gatherings for shingles of several sets."""
+
+    def run(rows: list[dict]) -> Iterator[dict]:
+        yield from (r for r in rows if r["kind"] == 1)
         rows = [r for r in rows if r["kind"] == 0]
-        h, o, s = C.column(rows, "a", C.U), C.column(rows, "b", C.U), C.column(rows, "c", np.uint32)
-        order = np.lexsort((o, h))
-        h, o, s = h[order], o[order], s[order]
-        new = C.runs(h, o)
-        h, o, s = h[new], o[new], s[new]
-        first = np.flatnonzero(C.runs(h))
-        df = np.diff(np.append(first, len(h)))
-        keep = np.repeat(df >= 2, df)
-        df = np.repeat(df, df)[keep].astype(np.uint32)
-        out = C.scattered((o[keep] % C.U(parts)).astype(np.int64), {"a": h[keep], "b": o[keep], "c": (df.astype(np.uint64) << C.U(32)) | s[keep].astype(np.uint64)})
-        return info + [x | {"kind": 0} for x in out]
+        if not rows:
+            return
+        parts_of = [C.unpack(r["a"], C.U) for r in rows]
+        h = np.concatenate(parts_of)
+        order = np.argsort(h, kind="stable")
+        first = C.runs(h[order])
+        df = np.empty(len(h), np.uint32)
+        df[order] = np.diff(np.append(np.flatnonzero(first), len(h)))[np.cumsum(first) - 1]
+        at = 0
+        for r, own in zip(rows, parts_of, strict=True):
+            f = df[at : at + len(own)]
+            at += len(own)
+            keep = f > 1
+            if keep.any():
+                yield {"key": int(C.unpack(r["d"], np.int64)[0] % parts), "kind": 0, "a": C.pack(own[keep]), "b": C.pack(C.unpack(r["b"], np.uint32)[keep]), "c": C.pack(f[keep]), "d": r["d"]}
 
     return run
 
@@ -107,20 +124,22 @@ _CLASS = pa.schema([("kind", pa.int32()), ("digest", pa.int64()), ("size", pa.in
 
 
 def _prefixes(percent: int):
-    def run(rows: list[dict]) -> list[dict]:
-        out = [{k: r[k] for k in ("kind", "a", "b", "c")} for r in rows if r["kind"] == 1]
-        rows = [r for r in rows if r["kind"] == 0]
-        h, o, x = (C.column(rows, k, C.U) for k in "abc")
-        df, size = (x >> C.U(32)).astype(np.int64), (x & C.U(0xFFFFFFFF)).astype(np.int64)
-        order = np.lexsort((h, df, o))
-        h, o, size = h[order], o[order], size[order]
-        edges = np.append(np.flatnonzero(C.runs(o)), len(o)) if len(o) else np.zeros(1, int)
-        for a, b in zip(edges[:-1], edges[1:], strict=True):
-            n = int(size[a])
-            alone = n - (b - a)
-            if alone < n - (percent * n + 99) // 100 + 1:
-                out.append({"kind": 0, "digest": int(o[a].view(np.int64)), "size": n, "alone": int(alone), "toks": h[a:b].view(np.int64), "parts": np.bincount((h[a:b] >> C.U(61)).astype(np.int64), minlength=_SUFFIX_PARTS).astype(np.int32)})
-        return out
+    """The sets of a gathering that can have a partner, each with its shared shingles, rarest first."""
+
+    def run(rows: list[dict]) -> Iterator[dict]:
+        for info in (r for r in rows if r["kind"] == 1):
+            yield {k: info[k] for k in ("kind", "a", "b", "c")}
+            own = [r for r in rows if r["kind"] == 0 and r["d"] == info["d"]]
+            digest, sizes = C.unpack(info["b"], C.U).view(np.int64), C.unpack(info["c"], np.uint32)
+            h, o, df = C.column(own, "a", C.U), C.column(own, "b", np.uint32), C.column(own, "c", np.uint32)
+            order = np.lexsort((h, df, o))
+            h, o = h[order], o[order]
+            edges = np.append(np.flatnonzero(C.runs(o)), len(o))
+            for a, b in zip(edges[:-1], edges[1:], strict=True):
+                n = int(sizes[o[a]])
+                alone = n - int(b - a)
+                if alone < n - (percent * n + 99) // 100 + 1:
+                    yield {"kind": 0, "digest": int(digest[o[a]]), "size": n, "alone": alone, "toks": h[a:b].view(np.int64), "parts": np.bincount((h[a:b] >> C.U(61)).astype(np.int64), minlength=_SUFFIX_PARTS).astype(np.int32)}
 
     return run
 
@@ -163,10 +182,11 @@ def link_classes(docs: DataFrame, n: int = 4, percent: int = 85, pivot_rounds: i
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     parts = max(2 * C.parallelism(spark), C.text_bytes(docs) // (6 * RANGE) + 1)
     counted = C.by_key(C.mapped(docs, lambda it: _sets(it, n, parts)), parts, _frequencies(parts))
-    found = scratch.write(C.by_key(counted, parts, _prefixes(percent), _CLASS), "classes")
+    found = scratch.write(C.by_key(counted, parts, _prefixes(percent), _CLASS), "found")
     C.release(spark)
     members = found.filter("kind = 1").select("a", "b", "c").mapInArrow(_members, "doc_id long, digest long, n_shingles long")
-    classes = found.filter("kind = 0").select("digest", "size", "alone", "toks", "parts")
+    # equal sets of different gatherings have equal rows
+    classes = scratch.write(found.filter("kind = 0").select("digest", "size", "alone", "toks", "parts").dropDuplicates(["digest"]), "distinct")
 
     reach = F.expr(f"size - ({percent} * size + 99) div 100 + 1 - alone").cast("int")
     posts = scratch.write(classes.select("digest", "size", "alone", "parts", F.posexplode(F.slice("toks", 1, reach)).alias("i", "tok")).select("tok", "digest", "size", "alone", "parts", (F.col("alone") + F.col("i") + 1).alias("pos")), "postings")
