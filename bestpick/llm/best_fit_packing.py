@@ -36,46 +36,45 @@ from bestpick.llm import common as C
 
 # ------------------------------------------------------------------ tokens
 
-_PIECE = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-_KNOWN = 400_000  # pieces that a worker keeps with their ids
+#: Fixed value: the splitting pattern that byte-level BPE files of this family are made for.
+_SPLIT = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
+
+
+def _byte_of() -> dict[str, int]:
+    """The character that stands for each byte in byte-level BPE files: printable ones for themselves, the rest from 256 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in set(plain)]
+    return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
 @cache
 def encoder(path: str):
-    """``ids(text)`` of a byte-level BPE file of the tokenizers library.
+    """``ids(text)`` of a byte-level BPE file of the tokenizers library, special tokens' strings being ordinary text.
 
-    Byte-level BPE works on pre-split pieces one by one, so the ids of a piece are found once by the library and kept;
-    a text is then one pass of the splitting pattern and of look-ups.  Texts with a special token's string go to the
-    library as a whole; its strings count as ordinary text.
+    Ids of these files follow the order of the merges, so the ids serve tiktoken's encoder as ranks; it gives the
+    library's ids several times faster (the tests compare both).  Files with another model, normaliser or splitting
+    go through the library itself.
     """
+    import json
     import os
 
+    with open(path, encoding="utf-8") as f:
+        told = json.load(f)
+    model, before = told["model"], told.get("pre_tokenizer") or {}
+    known = model.get("type") == "BPE" and not told.get("normalizer") and before.get("type") == "ByteLevel" and not before.get("add_prefix_space") and before.get("use_regex", True)
+    if known:
+        import tiktoken
+
+        byte_of, added = _byte_of(), {x["content"] for x in told.get("added_tokens", [])}
+        ranks = {bytes(byte_of[c] for c in token): i for token, i in model["vocab"].items() if token not in added}
+        own = tiktoken.Encoding("own", pat_str=_SPLIT, mergeable_ranks=ranks, special_tokens={})
+        return lambda text: np.array(own.encode_ordinary(text), np.uint32)
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    import regex
     from tokenizers import Tokenizer
 
     library = Tokenizer.from_file(path)
     library.encode_special_tokens = True
-    split = regex.compile(_PIECE).findall
-    known: dict[str, tuple[int, ...]] = {}
-
-    def ids(text: str) -> np.ndarray:
-        pieces = split(text)
-        fresh = [p for p in dict.fromkeys(pieces) if p not in known]
-        if fresh:
-            if len(known) + len(fresh) > _KNOWN:
-                known.clear()
-                fresh = list(dict.fromkeys(pieces))
-            for lo in range(0, len(fresh), 20_000):
-                part = fresh[lo : lo + 20_000]
-                known.update((p, tuple(e.ids)) for p, e in zip(part, library.encode_batch(part, add_special_tokens=False), strict=True))
-        out: list[int] = []
-        extend = out.extend
-        for p in pieces:
-            extend(known[p])
-        return np.array(out, np.uint32)
-
-    return ids
+    return lambda text: np.array(library.encode(text, add_special_tokens=False).ids, np.uint32)
 
 
 def _pieces(batches: Iterator[pa.RecordBatch], path: str, limit: int, end: int) -> Iterator[pa.RecordBatch]:
