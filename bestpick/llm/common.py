@@ -232,27 +232,35 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, space: np.ndarray = _SPAC
     return np.concatenate(hashes), np.concatenate(rows)
 
 
+def grams(words: np.ndarray, rows: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hash and place of each string of n words inside one row."""
+    if len(words) < n:
+        return np.zeros(0, U), np.zeros(0, np.int64)
+    h = np.zeros(len(words) - n + 1, U)
+    for i in range(n):
+        h += mix(words[i : len(words) - n + 1 + i] + U(i)) * U(_ODD[i % 16] + 2 * (i // 16))
+    whole = np.flatnonzero(rows[: len(h)] == rows[n - 1 :])
+    return mix(h[whole]), whole
+
+
+_ODD = [pow(0xC2B2AE3D27D4EB4F, i + 1, 1 << 64) | 1 for i in range(16)]
+
+
 def shingles(words: np.ndarray, rows: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the n-word shingles and their rows; a row with fewer than n words gives all of them as one."""
     if not len(words):
         return words, rows
     first = np.flatnonzero(runs(rows))
     count = np.diff(np.append(first, len(rows)))
-    out, where = np.zeros(0, U), np.zeros(0, np.uint32)
-    odd = [pow(0xC2B2AE3D27D4EB4F, i + 1, 1 << 64) | 1 for i in range(n)]
-    if len(words) >= n:
-        h = np.zeros(len(words) - n + 1, U)
-        for i in range(n):
-            h += mix(words[i : len(words) - n + 1 + i] + U(i)) * U(odd[i])
-        whole = rows[: len(h)] == rows[n - 1 :]
-        out, where = mix(h[whole]), rows[: len(h)][whole]
+    out, at = grams(words, rows, n)
+    where = rows[at]
     short = count < n
     if short.any():
         h = np.zeros(int(short.sum()), U)
         f, c = first[short], count[short]
         for i in range(n - 1):
             has = c > i
-            h[has] += mix(words[f[has] + i] + U(i)) * U(odd[i])
+            h[has] += mix(words[f[has] + i] + U(i)) * U(_ODD[i % 16])
         out, where = np.concatenate((out, mix(h + c.astype(U)))), np.concatenate((where, rows[f]))
     return out, where
 
