@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from bestpick.llm import common as C
 
 #: Shingles that a map task gathers before it sends them on, and shingles for each range task.
-GATHER, RANGE = 3_000_000, 1_500_000
+GATHER, RANGE = 1_200_000, 700_000
 _SUFFIX_PARTS = 8
 _BANDS = 64  # size bands for each doubling of the set size
 
