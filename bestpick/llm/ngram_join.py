@@ -229,5 +229,14 @@ def components(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
     return linked.union(named.filter("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
 
+def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
+    """``docs`` without the documents that link, over others or directly, with one of a smaller id.
+
+    Documents with an empty set or without id stay; rows that repeat an id stay or go together.
+    """
+    found = components(docs, n, percent).filter("component_id < doc_id").select(F.col("doc_id").alias("linked_id")).distinct()
+    return docs.join(found, docs["doc_id"] == found["linked_id"], "left_anti")
+
+
 def op1_ngram_join(spark, sf_dir: str) -> DataFrame:
     return components(C.documents(spark, sf_dir))
