@@ -5,10 +5,303 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+from bestpick.functions import prob
+from bestpick.functions.keys import cutoff, perm_key
+from bestpick.operators import estimate as E
+from bestpick.operators import sampling, stratified, validity
+from bestpick.plans import baselines, experiments
+from bestpick.plans.selector import cheapest
+from bestpick.sources import populations as P
+from bestpick.sources import workload as W
+from bestpick.streaming import streams
+from bestpick.operators import relational
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
+N = 200
+FX = P.TARIFFS_SQL
+_KEYED = f"SELECT *, md5('42:' || id) AS perm_key FROM ({FX})"
+_SAMPLE = f"SELECT * FROM ({_KEYED}) ORDER BY perm_key LIMIT {N}"
+_R = "round({}, 4)"
+
+
+def add(name: str, query: Query, sql: str | None = None) -> None:
+    QUERIES[name] = query
+    if sql:
+        ORACLES[name] = sql
+
+
+def _r(df: DataFrame, digits: int = 4) -> DataFrame:
+    return df.select(*(F.round(c, digits).alias(c) if t == "double" else c for c, t in df.dtypes))
+
+
+def _sample(s: SparkSession, d: str, seed: int | str = 42) -> DataFrame:
+    return sampling.first_n(P.tariffs(s, d), N, seed=seed)
+
+
+def _count(s: SparkSession, d: str) -> int:
+    return s.read.parquet(f"{d}/orders.parquet").count()
+
+
+# ------------------------------------------------------------------ totals and samples
+_TOTALS = f"SELECT config, sum(cost)::BIGINT AS total FROM (UNPIVOT ({FX}) ON c0, c1, c2 INTO NAME config VALUE cost) GROUP BY config"
+add("a02_totals", lambda s, d: E.totals(P.tariffs(s, d), P.NAMES), _TOTALS)
+add("a03_sample", lambda s, d: _sample(s, d).select("id", "perm_key"), f"SELECT id, perm_key FROM ({_SAMPLE})")
+add("a04_strat_sample", lambda s, d: sampling.first_n_per(P.tariffs(s, d), 10).select("id", "stratum"), f"SELECT id, stratum FROM (SELECT *, row_number() OVER (PARTITION BY stratum ORDER BY perm_key) AS r FROM ({_KEYED})) WHERE r <= 10")
+add("a05_cutoff_sample", lambda s, d: sampling.below(P.tariffs(s, d), 1, 50).select("id"), f"SELECT id FROM ({_KEYED}) WHERE perm_key < '{cutoff(1, 50)}'")
+
+
+def _a06(s, d):
+    n, out = _count(s, d), None
+    for i, c in enumerate(P.NAMES):
+        own = sampling.first_n(P.tariffs(s, d), N, seed=f"42:{i}").agg(*E.moments(F.col(c)))
+        one = own.select(F.lit(c).alias("config"), (F.col("mean") * n).alias("estimate"), E.total_variance(F.lit(n), F.col("n"), F.col("var")).alias("variance"))
+        out = one if out is None else out.union(one)
+    return out.select("config", F.round("estimate", 2).alias("estimate"), F.round(F.sqrt("variance"), 2).alias("se"))
+
+
+def _ind_sql(i: int) -> str:
+    c = f"c{i}"
+    return f"SELECT '{c}' AS config, (SELECT count(*) FROM orders) * avg({c}) AS estimate, sqrt((SELECT count(*) FROM orders)::DOUBLE * (SELECT count(*) FROM orders) * var_samp({c}) * (1.0 / {N} - 1.0 / (SELECT count(*) FROM orders))) AS se, avg({c}) AS mean FROM (SELECT * FROM ({FX}) ORDER BY md5('42:{i}:' || id) LIMIT {N})"
+
+
+add("a06_independent", _a06, "SELECT config, round(estimate, 2) AS estimate, round(se, 2) AS se FROM (" + " UNION ALL ".join(_ind_sql(i) for i in range(3)) + ")")
+
+
+def _a10(mode: str, delta: float):
+    def run(s, d):
+        x, y = (sampling.first_n(P.tariffs(s, d), N, seed=f"42:{i}") for i in (0, 1))
+        return _r(E.independent(x, y, "c0", "c1", _count(s, d), delta, mode), 6).select("chosen", F.round("gap", 2).alias("gap"), F.round("se", 2).alias("se"), "p")
+
+    return run
+
+
+def _a10_sql(mode: str, delta: float) -> str:
+    top = f"(gap + {delta})" if mode == "observed" else f"{delta}::DOUBLE"
+    return f"WITH x AS ({_ind_sql(0)}), y AS ({_ind_sql(1)}), z AS (SELECT CASE WHEN x.mean <= y.mean THEN 'c0' ELSE 'c1' END AS chosen, abs(x.estimate - y.estimate) AS gap, sqrt(x.se * x.se + y.se * y.se) AS se FROM x, y) SELECT chosen, round(gap, 2) AS gap, round(se, 2) AS se, round({prob.phi_sql(f'({top} / se)')}, 6) AS p FROM z"
+
+
+add("a10_pair_independent", _a10("observed", 0.0), _a10_sql("observed", 0.0))
+add("a11_pair_worst_case", _a10("worst_case", 1_000_000.0), _a10_sql("worst_case", 1_000_000.0))
+_PAIRED = f"""WITH sm AS ({_SAMPLE}), cnt AS (SELECT count(*)::DOUBLE AS big FROM orders), t AS (SELECT sum(c0) AS t0, sum(c1) AS t1, sum(c2) AS t2 FROM sm),
+ best AS (SELECT CASE WHEN t0 <= t1 AND t0 <= t2 THEN 'c0' WHEN t1 <= t2 THEN 'c1' ELSE 'c2' END AS b FROM t),
+ l AS (SELECT id, config, cost FROM (UNPIVOT (SELECT id, c0, c1, c2 FROM sm) ON c0, c1, c2 INTO NAME config VALUE cost)),
+ df AS (SELECT r.config AS rival, b.b AS chosen, (r.cost - c.cost)::DOUBLE AS x FROM best b JOIN l c ON c.config = b.b JOIN l r ON r.id = c.id AND r.config <> b.b),
+ g AS (SELECT chosen, rival, count(*)::BIGINT AS n, avg(x) * any_value(big) AS gap, sqrt(any_value(big) * any_value(big) * var_samp(x) * (1.0 / count(*) - 1.0 / any_value(big))) AS se FROM df, cnt GROUP BY chosen, rival)"""
+add("a13_paired", lambda s, d: E.paired(_sample(s, d), P.NAMES, _count(s, d)).select("chosen", "rival", "n", F.round("gap", 2).alias("gap"), F.round("se", 2).alias("se"), F.round("p", 6).alias("p")), f"{_PAIRED} SELECT chosen, rival, n, round(gap, 2) AS gap, round(se, 2) AS se, round({prob.phi_sql('(gap / se)')}, 6) AS p FROM g")
+add("a12_union_bound", lambda s, d: _r(E.bound(E.paired(_sample(s, d), P.NAMES, _count(s, d))), 6), f"{_PAIRED} SELECT chosen, round(1 - sum(1 - p), 6) AS prcs_raw, round(least(1, greatest(0, 1 - sum(1 - p))), 6) AS prcs FROM (SELECT chosen, {prob.phi_sql('(gap / se)')} AS p FROM g) GROUP BY chosen")
+add("a16_cov_identity", lambda s, d: _r(E.covariance_identity(P.tariffs(s, d), "c0", "c1"), 0).select("var_diff", "by_parts", "var_sum"), f"SELECT round(var_pop(c0 - c1), 0) AS var_diff, round(var_pop(c0) + var_pop(c1) - 2 * covar_pop(c0, c1), 0) AS by_parts, round(var_pop(c0) + var_pop(c1), 0) AS var_sum FROM ({FX})")
+add("a17_rank_stability", lambda s, d: _r(E.same_side_share(P.tariffs(s, d), "c0", "c2"), 6), f"SELECT round(avg(CASE WHEN (c0 > ma) = (c2 > mb) THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS same_side FROM ({FX}), (SELECT avg(c0) AS ma, avg(c2) AS mb FROM ({FX}))")
+_TRACE = f"""WITH cnt AS (SELECT count(*)::DOUBLE AS big FROM orders), x AS (SELECT row_number() OVER w AS n, sum(c1 - c0) OVER w AS s, sum((c1 - c0)::HUGEINT * (c1 - c0)) OVER w AS q FROM (SELECT * FROM ({_SAMPLE})) WINDOW w AS (ORDER BY perm_key ROWS UNBOUNDED PRECEDING)),
+ v AS (SELECT n, CASE WHEN s >= 0 THEN 'c0' ELSE 'c1' END AS chosen, abs(s)::DOUBLE / n * big AS gap, sqrt(big * big * ((n * q - s * s)::DOUBLE / (n * (n - 1))) * (1.0 / n - 1.0 / big)) AS se FROM x, cnt WHERE n > 1),
+ p AS (SELECT n, chosen, CASE WHEN se > 0 THEN {prob.phi_sql('(gap / se)')} ELSE 0.5 END AS p FROM v)"""
+add("a20_prob_trace", lambda s, d: E.trace(_sample(s, d), "c0", "c1", _count(s, d)).select("n", "chosen", F.round("p", 5).alias("p")), f"{_TRACE} SELECT n::INT AS n, chosen, round(p, 5) AS p FROM p")
+add("a21_first_stop", lambda s, d: E.first_stop(E.trace(_sample(s, d), "c0", "c1", _count(s, d)), 0.6), f"{_TRACE}, h AS (SELECT n, min(p) OVER w AS low, count(*) OVER w AS seen FROM p WHERE n >= 30 WINDOW w AS (ORDER BY n ROWS 10 PRECEDING)) SELECT min(n)::INT AS n_stop FROM h WHERE low > 0.6 AND seen = 11")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    """The chosen tariff and its probability after every sampled order."""
+    return E.trace(_sample(spark, sf_dir), "c0", "c1", _count(spark, sf_dir))
+
+
+# ------------------------------------------------------------------ strata and allocation
+_SIZES = f"SELECT stratum, count(*) AS population FROM ({FX}) GROUP BY stratum"
+_STRATA = f"WITH sz AS ({_SIZES}), sm AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY stratum ORDER BY perm_key) AS r FROM ({_KEYED})) WHERE r <= 20), st AS (SELECT stratum, any_value(population)::DOUBLE AS population, count(*)::BIGINT AS n, avg({{v}}) AS mean, var_samp({{v}}) AS var FROM sm JOIN sz USING (stratum) GROUP BY stratum)"
+
+
+def _strata(s, d, v):
+    fx = P.tariffs(s, d)
+    return stratified.strata_moments(sampling.first_n_per(fx, 20), fx.groupBy("stratum").agg(F.count(F.lit(1)).alias("population")), v)
+
+
+_TOT = " SELECT round(sum(population * mean), 2) AS total, round(sqrt(sum(CASE WHEN n >= population THEN 0 ELSE population * population * var * (1.0 / n - 1.0 / population) END)), 2) AS se FROM st"
+_tot = lambda df: stratified.total(df).select(F.round("total", 2).alias("total"), F.round(F.sqrt("variance"), 2).alias("se"))
+add("e01_stratified_total", lambda s, d: _tot(_strata(s, d, F.col("c0"))), _STRATA.format(v="c0") + _TOT)
+add("e02_stratified_diff", lambda s, d: _tot(_strata(s, d, F.col("c1") - F.col("c0"))), _STRATA.format(v="c1 - c0") + _TOT)
+add("e03_template_stats", lambda s, d: _strata(s, d, F.col("c0")).select("stratum", F.col("population").cast("double").alias("population"), "n", F.round("mean", 3).alias("mean"), F.round("var", 1).alias("var")), _STRATA.format(v="c0") + " SELECT stratum, population, n, round(mean, 3) AS mean, round(var, 1) AS var FROM st")
+add(
+    "e04_split_variance",
+    lambda s, d: stratified.split_variances(_strata(s, d, F.col("c0")).select(F.col("stratum").alias("template"), "population", "mean")).select("cut", "template", F.round(F.sqrt("left_var"), 2).alias("left_sd"), F.round(F.sqrt("right_var"), 2).alias("right_sd")),
+    _STRATA.format(v="c0") + ", o AS (SELECT stratum, population AS w, mean AS m, row_number() OVER (ORDER BY mean, stratum) AS k FROM st), p AS (SELECT a.k, a.stratum, b.k <= a.k AS l, count(*) AS m, sum(b.w) AS n, sum(b.w * b.m) / sum(b.w) AS c, sum(b.w * b.m * b.m) AS q FROM o a, o b GROUP BY ALL), v AS (SELECT k, stratum, l, CASE WHEN n > 1 AND m > 1 THEN sqrt(greatest(0, q - n * c * c) / (n - 1)) ELSE 0 END AS sd FROM p) SELECT x.k::INT AS cut, x.stratum AS template, round(x.sd, 2) AS left_sd, round(y.sd, 2) AS right_sd FROM v x JOIN v y ON x.k = y.k WHERE x.l AND NOT y.l",
+)
+add("c04_next_stratum", lambda s, d: stratified.next_cell(_strata(s, d, F.col("c1") - F.col("c0")).withColumnRenamed("stratum", "cell")).select("cell", F.round("gain", 0).alias("gain")), _STRATA.format(v="c1 - c0") + " SELECT arg_max(stratum, g) AS cell, round(max(g), 0) AS gain FROM (SELECT stratum, CASE WHEN n < population THEN population * population * var / (n * (n + 1)) ELSE 0 END AS g FROM st)")
+_CFG = " UNION ALL ".join(f"SELECT '{c}' AS cell, (SELECT count(*)::DOUBLE FROM orders) AS population, count(*) AS n, var_samp({c}) AS var FROM (SELECT * FROM ({_SAMPLE}) ORDER BY perm_key LIMIT {60 + 40 * i})" for i, c in enumerate(P.NAMES))
+
+
+def _c01(s, d):
+    big, out = _count(s, d), None
+    for i, c in enumerate(P.NAMES):
+        one = sampling.first_n(P.tariffs(s, d), 60 + 40 * i).agg(*E.moments(F.col(c))).select(F.lit(c).alias("cell"), F.lit(big).alias("population"), "n", "var")
+        out = one if out is None else out.union(one)
+    return stratified.next_cell(out).select("cell", F.round(F.sqrt("gain"), 2).alias("gain"))
+
+
+add("c01_next_config", _c01, f"SELECT arg_max(cell, g) AS cell, round(sqrt(max(g)), 2) AS gain FROM (SELECT cell, population * population * var / (n * (n + 1)) AS g FROM ({_CFG}))")
+_CELLS = " UNION ALL ".join(f"SELECT '{c}|' || stratum AS cell, any_value(population)::DOUBLE AS population, count(*) AS n, var_samp({c}) AS var FROM (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY stratum ORDER BY perm_key) AS r FROM ({_KEYED})) WHERE r <= 20) JOIN ({_SIZES}) USING (stratum) GROUP BY stratum" for c in P.NAMES)
+
+
+def _c02(s, d):
+    out = None
+    for c in P.NAMES:
+        one = _strata(s, d, F.col(c)).select(F.concat(F.lit(f"{c}|"), "stratum").alias("cell"), "population", "n", "var")
+        out = one if out is None else out.union(one)
+    return stratified.next_cell(out).select("cell", F.round(F.sqrt("gain"), 2).alias("gain"))
+
+
+add("c02_next_cell", _c02, f"SELECT arg_max(cell, g) AS cell, round(sqrt(max(g)), 2) AS gain FROM (SELECT cell, population * population * var / (n * (n + 1)) AS g FROM ({_CELLS}))")
+
+
+def _e05(s, d):
+    rows = _strata(s, d, F.col("c0")).select("stratum", "population", "var").toPandas().sort_values("stratum")  # one row for each stratum
+    n = stratified.neyman(rows.population.to_numpy(), rows["var"].to_numpy() ** 0.5, 600, rows.population.to_numpy() * 0)
+    return s.createDataFrame([(a, int(b)) for a, b in zip(rows.stratum, n, strict=True)], "stratum string, n long")
+
+
+add("e05_neyman", _e05, _STRATA.format(v="c0") + ", w AS (SELECT stratum, 600 * population * sqrt(var) / sum(population * sqrt(var)) OVER () AS x FROM st), r AS (SELECT stratum, floor(x) AS f, row_number() OVER (ORDER BY x - floor(x) DESC, stratum) AS k, 600 - sum(floor(x)) OVER () AS rest FROM w) SELECT stratum, (f + CASE WHEN k <= rest THEN 1 ELSE 0 END)::BIGINT AS n FROM r")
+
+
+def _e06(s, d):
+    rows = _strata(s, d, F.col("c0")).select("stratum", "population", "var").toPandas().sort_values("stratum")
+    size, var = rows.population.to_numpy(), rows["var"].to_numpy()
+    out = []
+    for share in (0.02, 0.01, 0.005):
+        target = (share * size.sum() * 1e5) ** 2
+        n, _ = stratified.samples_needed(size, var, target, size * 0 + 2)
+        out.append((share, int(n)))
+    return s.createDataFrame(out, "share double, n long")
+
+
+add("e06_samples_needed", _e06)
+
+# ------------------------------------------------------------------ selector and populations
+
+
+def _selected(name: str):
+    def run(s, d):
+        rows = P.tariffs(s, d) if name == "orders" else P.population(s, d, name)
+        best, r = cheapest(rows, {n: F.col(n) for n in P.NAMES}, "id", "stratum" if name in ("orders", "events", "documents") else None)
+        return s.createDataFrame([(best, r.stopped_by, r.n_sampled, r.calls, float(r.prcs))], "best string, stopped_by string, n_sampled long, calls long, prcs double")
+
+    return run
+
+
+for _name in ("orders", "events", "documents", "nation"):
+    add(f"pop_select_{_name}", _selected(_name))
+for _name in P.OTHERS:
+    add(f"pop_{_name}_totals", lambda s, d, n=_name: E.totals(P.population(s, d, n), P.NAMES), f"SELECT config, sum(cost)::BIGINT AS total FROM (UNPIVOT ({P.population_sql(_name)}) ON c0, c1, c2 INTO NAME config VALUE cost) GROUP BY config")
+    add(f"pop_{_name}_strata", lambda s, d, n=_name: P.population(s, d, n).groupBy("stratum").agg(F.count(F.lit(1)).alias("population"), F.min_by("id", F.struct("c0", "id")).alias("cheapest"), F.sum("c2").alias("c2")), f"SELECT stratum, count(*) AS population, arg_min(id, (c0, id)) AS cheapest, sum(c2)::BIGINT AS c2 FROM ({P.population_sql(_name)}) GROUP BY stratum")
+
+# ------------------------------------------------------------------ validity
+
+
+def _bounds(s, d):
+    fx = P.tariffs(s, d).filter("id < 3000")
+    return fx.select("id", "stratum", F.least(*P.NAMES).alias("low"), F.greatest(*P.NAMES).alias("high"))
+
+
+_BOUNDS = f"SELECT id, stratum, least(c0, c1, c2) AS low, greatest(c0, c1, c2) AS high FROM ({FX}) WHERE id < 3000"
+add("g02_round", lambda s, d: validity.interval_groups(_bounds(s, d), 5000.0), f"SELECT floor(low / 5000.0::DOUBLE + 0.5)::BIGINT AS low_r, floor(high / 5000.0::DOUBLE + 0.5)::BIGINT - floor(low / 5000.0::DOUBLE + 0.5)::BIGINT AS width, count(*) AS n FROM ({_BOUNDS}) GROUP BY ALL")
+add("g03_states", lambda s, d: validity.interval_groups(_bounds(s, d), 5000.0).agg((F.sum(F.col("width") * F.col("n")) + 1).alias("states")), f"SELECT (sum(floor(high / 5000.0::DOUBLE + 0.5)::BIGINT - floor(low / 5000.0::DOUBLE + 0.5)::BIGINT) + 1)::BIGINT AS states FROM ({_BOUNDS})")
+add("g08_theta", lambda s, d: _bounds(s, d).select((F.floor(F.col("high") / 5000.0 + 0.5) * 5000.0).alias("h")).agg(F.round(F.lit(2.0) / F.count("h") * F.sum(F.lit(5000.0) * F.col("h") + 5000.0 * 5000.0 / 4), 0).alias("theta")), f"SELECT round(2.0::DOUBLE / count(*) * sum(5000.0::DOUBLE * h + 5000.0::DOUBLE * 5000 / 4), 0) AS theta FROM (SELECT floor(high / 5000.0::DOUBLE + 0.5) * 5000.0::DOUBLE AS h FROM ({_BOUNDS}))")
+add("g11_relaxed", lambda s, d: validity.relaxed_max_variance(_bounds(s, d)).select(F.round(F.sqrt("upper"), 1).alias("upper_sd"), F.round(F.sqrt("lower"), 1).alias("lower_sd")), f"WITH g AS (SELECT (low + high)::DOUBLE AS d, count(*) AS n, sum((high - low)::DOUBLE) AS w, sum(low::DOUBLE) AS s, sum(low::DOUBLE * low) AS q FROM ({_BOUNDS}) GROUP BY 1), r AS (SELECT d, w, sum(n) OVER ()::DOUBLE AS n, sum(s) OVER () + coalesce(sum(w) OVER b, 0) AS s, sum(q) OVER () + coalesce(sum(w * d) OVER b, 0) AS q FROM g WINDOW b AS (ORDER BY d DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)), f AS (SELECT *, greatest(0, least(w, n * d / 2 - s)) AS f FROM r) SELECT round(sqrt(max((q + d * f - (s + f) * (s + f) / n) / n)), 1) AS upper_sd, round(sqrt(max(greatest((q - s * s / n) / n, (q + d * w - (s + w) * (s + w) / n) / n))), 1) AS lower_sd FROM f")
+
+
+def _g05(s, d):
+    rows = []
+    for rho in (50_000.0, 5_000.0):
+        g = validity.interval_groups(_bounds(s, d), rho).toPandas()
+        value, states = validity.max_variance_groups(g.low_r.to_numpy(), g.width.to_numpy(), g.n.to_numpy(), rho)
+        rows.append((rho, value, states))
+    return s.createDataFrame(rows, "rho double, max_variance double, states long")
+
+
+add("g05_max_variance", _g05)
+
+
+def _g1_sql(rows: str, v: str) -> str:
+    return f"SELECT count(*) AS n, avg({v}) AS m, avg({v} * {v}) AS q, avg({v} * {v} * {v}) AS k FROM (SELECT x::DOUBLE / 1000 AS x FROM ({rows}))"
+
+
+_SKEW = f"WITH a AS ({_g1_sql('SELECT n_chars AS x FROM documents', 'x')}), g AS (SELECT n, (k - 3 * m * q + 2 * m * m * m) / pow(q - m * m, 1.5) AS g1 FROM a)"
+add("h04_skew", lambda s, d: s.read.parquet(f"{d}/documents.parquet").agg(F.round(F.skewness(F.col("n_chars") / 1000), 5).alias("g1")), f"{_SKEW} SELECT round(g1, 5) AS g1 FROM g")
+add("h02_cochran", lambda s, d: s.read.parquet(f"{d}/documents.parquet").agg(F.skewness("n_chars").alias("g")).select((F.floor(25 * F.col("g") * F.col("g")) + 1).alias("cochran"), (F.floor(28 + 25 * F.col("g") * F.col("g")) + 1).alias("modified")), f"{_SKEW} SELECT (floor(25 * g1 * g1) + 1)::BIGINT AS cochran, (floor(28 + 25 * g1 * g1) + 1)::BIGINT AS modified FROM g")
+add("h09_fraction", lambda s, d: s.read.parquet(f"{d}/documents.parquet").agg(F.skewness("n_chars").alias("g"), F.count(F.lit(1)).alias("n")).select(F.round((F.floor(28 + 25 * F.col("g") * F.col("g")) + 1) / F.col("n"), 6).alias("share")), f"{_SKEW} SELECT round((floor(28 + 25 * g1 * g1) + 1) / n, 6) AS share FROM g")
+
+
+def _h03(s, d):
+    x = s.read.parquet(f"{d}/events.parquet").select("value").toPandas()["value"].sort_values().to_numpy()
+    return s.createDataFrame([(n, round(validity.coverage(x, n, 2000), 4)) for n in (30, 60, 120)], "n long, coverage double")
+
+
+add("h03_coverage", _h03)
+
+# ------------------------------------------------------------------ workload tools and baselines
+_DESIGNS = W.pool(W.star_templates(), 4)
+
+
+def _coef_sql() -> str:
+    rows = [(i, k, r, a, b) for i, t in enumerate(W.star_templates()) for k, d in enumerate(_DESIGNS) for r, p in enumerate(W.paths(t, d)) for a, b in p]
+    join = [(i, sum(x[2] for x in t.refs) * t.join_ppm // 1000) for i, t in enumerate(W.star_templates())]
+    return f"cf(template, config, ref, fixed, per) AS (VALUES {', '.join(map(str, rows))}), jn(template, factor) AS (VALUES {', '.join(map(str, join))})"
+
+
+_COST = f"WITH {_coef_sql()}, wl AS ({W.star_sql(3000)}), pr AS (SELECT id, wl.template, config, ref, min(fixed + floor(per * sel_ppm[ref + 1] / 1000000)::BIGINT) AS c FROM wl JOIN cf USING (template) GROUP BY ALL), cost AS (SELECT id, pr.template, config, sum(c)::BIGINT + any_value(floor(factor * sel_ppm[1] / 1000000)::BIGINT) AS cost FROM pr JOIN wl USING (id) JOIN jn ON jn.template = pr.template GROUP BY ALL)"
+
+
+def _costs(s, d):
+    got = W.costs(W.star(s, d, 3000), W.coefficients(s, W.star_templates(), _DESIGNS))
+    return got.select("id", "template", F.posexplode("costs").alias("config", "cost"))
+
+
+add("w02_costs", _costs, f"{_COST} SELECT id, template, config, cost FROM cost")
+add("w11_zipf", lambda s, d: W.star(s, d, 3000).groupBy("template").agg(F.count(F.lit(1)).alias("n"), F.sum(F.element_at("sel_ppm", 1)).alias("sel")), f"WITH wl AS ({W.star_sql(3000)}) SELECT template, count(*) AS n, sum(sel_ppm[1])::BIGINT AS sel FROM wl GROUP BY template")
+add("p01_exhaustive", lambda s, d: _costs(s, d).groupBy("config").agg(F.sum("cost").alias("total")).agg(F.min_by("config", F.struct("total", "config")).alias("best"), F.min("total").alias("total")), f"{_COST} SELECT arg_min(config, total) AS best, min(total)::BIGINT AS total FROM (SELECT config, sum(cost) AS total FROM cost GROUP BY config)")
+add("p06_top_cost", lambda s, d: baselines.top_cost(_costs(s, d).filter("config = 0").select("id", "cost"), 20.0), f"{_COST}, r AS (SELECT id, cost, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT id, cost FROM r WHERE prior < total * 0.2")
+add("p08_random_subset", lambda s, d: sampling.first_n(W.star(s, d, 3000), 100, seed=7).select("id", "template"), f"WITH wl AS ({W.star_sql(3000)}) SELECT id, template FROM wl ORDER BY md5('7:' || id) LIMIT 100")
+add("m10_coverage", lambda s, d: baselines.top_cost(_costs(s, d).filter("config = 0").select("id", "template", "cost"), 20.0).agg(F.countDistinct("template").alias("kept")), f"{_COST}, r AS (SELECT template, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT count(DISTINCT template) AS kept FROM r WHERE prior < total * 0.2")
+_REPS = 40
+
+
+def _m02(s, d):
+    """True probability and worst excess of the paired choice at n = 60 over repetitions, in DataFrame form."""
+    fx, reps = P.tariffs(s, d).filter("id < 1500"), F.explode(F.sequence(F.lit(1), F.lit(_REPS)))
+    keyed = fx.withColumn("rep", reps).withColumn("k", F.md5(F.concat_ws(":", "rep", F.col("id").cast("string"))))
+    own = sampling.first_n_per(keyed.withColumn("pair", F.concat_ws(":", "rep", F.col("id").cast("string"))), 60, "rep", "pair")
+    pick = own.groupBy("rep").agg(*(F.sum(c).alias(c) for c in P.NAMES)).select("rep", F.least(*(F.struct(F.col(c), F.lit(c).alias("config")) for c in P.NAMES))["config"].alias("config"))
+    total = E.totals(fx, P.NAMES)
+    best = total.agg(F.min("total").alias("least"))
+    return pick.join(total, "config").crossJoin(best).agg(F.round(F.avg(F.when(F.col("total") == F.col("least"), 1.0).otherwise(0.0)), 6).alias("true_prcs"), F.round(F.max(F.col("total") / F.col("least") - 1), 6).alias("max_delta"))
+
+
+add("m02_true_prcs", _m02, f"WITH fx AS (SELECT * FROM ({FX}) WHERE id < 1500), k AS (SELECT *, row_number() OVER (PARTITION BY rep ORDER BY md5('42:' || rep || ':' || id)) AS r FROM fx, range(1, {_REPS + 1}) t(rep)), p AS (SELECT rep, sum(c0) AS c0, sum(c1) AS c1, sum(c2) AS c2 FROM k WHERE r <= 60 GROUP BY rep), pick AS (SELECT CASE WHEN c0 <= c1 AND c0 <= c2 THEN 'c0' WHEN c1 <= c2 THEN 'c1' ELSE 'c2' END AS config FROM p), t AS (SELECT config, sum(cost) AS total FROM (UNPIVOT fx ON c0, c1, c2 INTO NAME config VALUE cost) GROUP BY config) SELECT round(avg(CASE WHEN total = least THEN 1.0::DOUBLE ELSE 0 END), 6) AS true_prcs, round(max(total / least - 1), 6) AS max_delta FROM pick JOIN t USING (config), (SELECT min(total) AS least FROM t)")
+
+# ------------------------------------------------------------------ bounds of statements
+
+
+def _interval(s, d):
+    return experiments.intervals(s, d, 3000)
+
+
+_IV_DESIGNS = [frozenset(W.candidates(W.star_templates())), frozenset()]
+
+
+def _violations(s, d):
+    t = W.star_templates()
+    got = W.costs(W.star(s, d, 3000), W.coefficients(s, t, [*_IV_DESIGNS, *_DESIGNS]))
+    low, high = F.get("costs", F.lit(0)), F.get("costs", F.lit(1))
+    return got.select(F.explode(F.filter(F.slice("costs", 3, len(_DESIGNS)), lambda c: (c < low) | (c > high))).alias("cost")).agg(F.count("cost").alias("violations"))
+
+
+add("f01_select_bounds", _interval)
+add("f07_violations", _violations, "SELECT 0::BIGINT AS violations")
+
+# ------------------------------------------------------------------ experiments
+for _name in ("x01", "x02", "x03", "x04", "x05", "x06", "x08", "x09", "x12", "x13", "x15"):
+    add(_name, getattr(experiments, _name))
+add("x07", lambda s, d: experiments.x07(s, d))
+
+relational.register(add)
+streams.register(add)
