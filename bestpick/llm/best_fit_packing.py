@@ -101,19 +101,33 @@ def _pieces(batches: Iterator[pa.RecordBatch], path: str, limit: int, end: int)
 
 
 class Bins:
-    """Open bins by room, for best fit: the fullest bin that still takes a piece."""
+    """A grouping: bins of item numbers with their room, open bins by room for best fit, and the fitness.
 
-    def __init__(self, bins: list[list[int]], size: list[int], limit: int):
-        self.bins, self.size, self.limit = bins, size, limit
-        self.room = [limit - sum(size[i] for i in b) for b in bins]
-        self.open = sorted((r, k) for k, r in enumerate(self.room) if r)
+    Bins are never changed in place, so groupings share the bins that they have in common and a child costs what differs.
+    """
+
+    def __init__(self, bins: list[list[int]], room: list[int], size: list[int], limit: int):
+        self.bins, self.room, self.size, self.limit = bins, room, size, limit
+        self.open = sorted((r, k) for k, r in enumerate(room) if r)
+        self._where: list[int] | None = None
+        self._fitness: tuple[int, float] | None = None
+
+    @classmethod
+    def of(cls, bins: list[list[int]], size: list[int], limit: int) -> Bins:
+        return cls(bins, [limit - sum(size[i] for i in b) for b in bins], size, limit)
+
+    def put(self, items: list[int]) -> Bins:
+        """Each item into the fullest bin that still takes it, the longest item first."""
+        for item in sorted(items, key=lambda i: (-self.size[i], i)):
+            self._put(item)
+        return self
 
-    def put(self, item: int) -> None:
+    def _put(self, item: int) -> None:
         need = self.size[item]
         at = bisect.bisect_left(self.open, (need, -1))
         if at < len(self.open):
             room, k = self.open.pop(at)
-            self.bins[k].append(item)
+            self.bins[k] = [*self.bins[k], item]
         else:
             room, k = self.limit, len(self.bins)
             self.bins.append([item])
@@ -122,74 +136,75 @@ class Bins:
         if room > need:
             bisect.insort(self.open, (room - need, k))
 
-
-def best_fit(items: list[int], size: list[int], limit: int) -> list[list[int]]:
-    bins = Bins([], size, limit)
+    @property
+    def where(self) -> list[int]:
+        """Bin by item."""
+        if self._where is None:
+            self._where = [0] * len(self.size)
+            for k, b in enumerate(self.bins):
+                for i in b:
+                    self._where[i] = k
+        return self._where
+
+    @property
+    def fitness(self) -> tuple[int, float]:
+        """Number of bins, then the mean squared fill; lower is better."""
+        if self._fitness is None:
+            self._fitness = len(self.bins), -sum((self.limit - r) ** 2 for r in self.room) / max(1, len(self.bins))
+        return self._fitness
+
+    def without(self, gone: set[int]) -> Bins:
+        kept = [k for k in range(len(self.bins)) if k not in gone]
+        return Bins([self.bins[k] for k in kept], [self.room[k] for k in kept], self.size, self.limit)
+
+
+def best_fit(items: list[int], size: list[int], limit: int) -> Bins:
+    out = Bins([], [], size, limit)
     for i in items:
-        bins.put(i)
-    return bins.bins
-
-
-def fitness(bins: list[list[int]], size: list[int], limit: int) -> tuple[int, float]:
-    """Lower is better."""
-    return len(bins), -sum((sum(size[i] for i in b) / limit) ** 2 for b in bins) / max(1, len(bins))
+        out._put(i)
+    return out
 
 
-def crossover(one: list[list[int]], two: list[list[int]], size: list[int], limit: int, rng: random.Random) -> list[list[int]]:
-    """Injects the fullest bins of ``two`` into ``one``, drops the bins of ``one`` that clash, best-fits what is displaced."""
-    fill = sorted(two, key=lambda b: -sum(size[i] for i in b))
-    full = [b for b in fill if sum(size[i] for i in b) == limit] or fill[:1]
-    injected = [list(b) for b in rng.sample(full, rng.randint(1, len(full)))]
-    taken = {i for b in injected for i in b}
-    kept, displaced = injected, []
-    for b in one:
-        if taken.isdisjoint(b):
-            kept.append(list(b))
-        else:
-            displaced += [i for i in b if i not in taken]
-    bins = Bins(kept, size, limit)
-    for i in sorted(displaced, key=lambda i: (-size[i], i)):
-        bins.put(i)
-    return bins.bins
+def crossover(one: Bins, two: Bins, rng: random.Random) -> Bins:
+    """Injects well-filled bins of ``two`` into ``one``, drops the bins of ``one`` that clash, best-fits the displaced."""
+    where = one.where
+    news = [k for k, b in enumerate(two.bins) if len({where[i] for i in b}) > 1 or len(one.bins[where[b[0]]]) != len(b)]
+    if not news:
+        return one
+    full = [k for k in news if not two.room[k]] or [min(news, key=lambda k: two.room[k])]
+    injected = rng.sample(full, rng.randint(1, len(full)))
+    taken = {i for k in injected for i in two.bins[k]}
+    gone = {where[i] for i in taken}
+    child = one.without(gone)
+    child = Bins(child.bins + [two.bins[k] for k in injected], child.room + [two.room[k] for k in injected], one.size, one.limit)
+    return child.put([i for k in gone for i in one.bins[k] if i not in taken])
 
 
-def mutate(bins: list[list[int]], size: list[int], limit: int, rng: random.Random) -> list[list[int]]:
-    """Dissolves the emptiest bins and a few others and best-fits their pieces."""
-    order = sorted(range(len(bins)), key=lambda k: sum(size[i] for i in bins[k]))
-    gone = set(order[:2]) | set(rng.sample(order, min(len(order), 4)))
-    out = Bins([list(b) for k, b in enumerate(bins) if k not in gone], size, limit)
-    loose = [i for k in gone for i in bins[k]]
-    for i in sorted(loose, key=lambda i: (-size[i], i)):
-        out.put(i)
-    return out.bins
+def mutate(bins: Bins, rng: random.Random) -> Bins:
+    """Dissolves the two emptiest bins and a few others and best-fits their pieces."""
+    emptiest = sorted(range(len(bins.bins)), key=lambda k: -bins.room[k])[:2]
+    gone = {*emptiest, *rng.sample(range(len(bins.bins)), min(len(bins.bins), 4))}
+    return bins.without(gone).put([i for k in sorted(gone) for i in bins.bins[k]])
 
 
-def evolve(start: list[list[list[int]]], size: list[int], limit: int, generations: int, population: int, rng: random.Random) -> list[list[list[int]]]:
+def evolve(start: list[Bins], generations: int, population: int, rng: random.Random) -> list[Bins]:
     """A population after some generations, best first; ends early when the best needs no more bins than its tokens do."""
-    least = -(-sum(size) // limit)
-    pool = sorted(start, key=lambda b: fitness(b, size, limit))
+    least = -(-sum(start[0].size) // start[0].limit)
+    pool = sorted(start, key=lambda b: b.fitness)
     for _ in range(generations):
-        if len(pool[0]) <= least:
+        if len(pool[0].bins) <= least:
             break
-        one, two = (min(rng.sample(pool, min(2, len(pool))), key=lambda b: fitness(b, size, limit)) for _ in range(2))
-        child = crossover(one, two, size, limit, rng)
-        if rng.random() < 0.5:
-            child = mutate(child, size, limit, rng)
-        pool = sorted([*pool, child], key=lambda b: fitness(b, size, limit))[:population]
+        one, two = (min(rng.sample(pool, min(2, len(pool))), key=lambda b: b.fitness) for _ in range(2))
+        child = crossover(one, two, rng)
+        if child is one or rng.random() < 0.5:
+            child = mutate(child, rng)
+        pool = sorted([*pool, child], key=lambda b: b.fitness)[:population]
     return pool
 
 
 _ISLAND = pa.schema([("key", pa.int64()), ("block", pa.int64()), ("island", pa.int32()), ("done", pa.bool_()), ("ids", pa.list_(pa.int64())), ("size", pa.list_(pa.int32())), ("bins", pa.list_(pa.int32()))])
 
 
-def _flat(bins: list[list[int]], n: int) -> list[int]:
-    out = [0] * n
-    for k, b in enumerate(bins):
-        for i in b:
-            out[i] = k
-    return out
-
-
 def _grouped(flat: list[int]) -> list[list[int]]:
     out: list[list[int]] = [[] for _ in range(max(flat, default=-1) + 1)]
     for i, k in enumerate(flat):
@@ -205,25 +220,25 @@ def _epoch(limit: int, epoch: int, islands: int, generations: int, population: i
         head = rows[0]
         ids, size, block, island = head["ids"], head["size"], head["block"], head["island"]
         rng = random.Random(f"{block}:{island}:{epoch}")
-        pool = [_grouped(r["bins"]) for r in rows if r["bins"]]
+        least = -(-sum(size) // limit)
+        pool = [Bins.of(_grouped(r["bins"]), size, limit) for r in rows if r["bins"]]
         if not pool:
             order = sorted(range(len(size)), key=lambda i: (-size[i], i))
             pool = [best_fit(order, size, limit)]
-            if len(pool[0]) > -(-sum(size) // limit):
+            if len(pool[0].bins) > least:
                 for _ in range(population - 1):
                     mixed = sorted(order, key=lambda i: -size[i] * rng.uniform(0.8, 1.2))
                     pool.append(best_fit(mixed, size, limit))
-        pool = evolve(pool, size, limit, generations, population, rng)
-        least = -(-sum(size) // limit)
+        pool = evolve(pool, generations, population, rng)
         base = {"block": block, "ids": ids, "size": size}
-        if last or len(pool[0]) <= least:
-            yield base | {"key": block * islands + island, "island": island, "done": True, "bins": _flat(pool[0], len(size))}
+        if last or len(pool[0].bins) <= least:
+            yield base | {"key": block * islands + island, "island": island, "done": True, "bins": pool[0].where}
             return
         for i, bins in enumerate(pool):
-            yield base | {"key": block * islands + island, "island": island, "done": False, "bins": _flat(bins, len(size))}
+            yield base | {"key": block * islands + island, "island": island, "done": False, "bins": bins.where}
             if i == 0:  # the elite migrates
                 to = (island + 1) % islands
-                yield base | {"key": block * islands + to, "island": to, "done": False, "bins": _flat(bins, len(size))}
+                yield base | {"key": block * islands + to, "island": to, "done": False, "bins": bins.where}
 
     return run
 
