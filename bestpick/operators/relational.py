@@ -75,13 +75,13 @@ def register(add) -> None:
     add("op_cube", lambda s, d: li(s, d).cube("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
     add("op_pivot", lambda s, d: o(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).count().na.fill(0), "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS F, count(*) FILTER (o_orderstatus = 'O') AS O, count(*) FILTER (o_orderstatus = 'P') AS P FROM orders GROUP BY 1")
     add("op_unpivot", lambda s, d: li(s, d).filter("l_orderkey < 500").agg(F.sum("l_quantity").alias("q"), F.sum("l_linenumber").cast("double").alias("l")).unpivot([], ["q", "l"], "name", "value"), "UNPIVOT (SELECT sum(l_quantity) AS q, sum(l_linenumber)::DOUBLE AS l FROM lineitem WHERE l_orderkey < 500) ON q, l INTO NAME name VALUE value")
-    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    add("op_window", lambda s, d: e(s, d).select("event_id", F.row_number().over(w).alias("r"), F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"), F.count("event_id").over(w.rowsBetween(-3, 0)).alias("moving"), F.ntile(4).over(w).alias("q")), "SELECT event_id, row_number() OVER w::INT AS r, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, count(event_id) OVER (w ROWS 3 PRECEDING) AS moving, ntile(4) OVER w::INT AS q FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)".replace("row_number() OVER w::INT", "(row_number() OVER w)::INT").replace("ntile(4) OVER w::INT", "(ntile(4) OVER w)::INT"))
-    p = Window.partitionBy("p_brand").orderBy("p_size")
-    add("op_window_ranks", lambda s, d: table(s, d, "part").select("p_partkey", F.rank().over(p).alias("r"), F.dense_rank().over(p).alias("dr"), F.round(F.percent_rank().over(p), 6).alias("pr"), F.round(F.cume_dist().over(p), 6).alias("cd")), "SELECT p_partkey, (rank() OVER w)::INT AS r, (dense_rank() OVER w)::INT AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_size)")
+    w = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
+    add("op_window", lambda s, d: e(s, d).select("event_id", F.row_number().over(w()).alias("r"), F.lag("event_id").over(w()).alias("before"), F.lead("event_id").over(w()).alias("after"), F.count("event_id").over(w().rowsBetween(-3, 0)).alias("moving"), F.ntile(4).over(w()).alias("q")), "SELECT event_id, row_number() OVER w::INT AS r, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, count(event_id) OVER (w ROWS 3 PRECEDING) AS moving, ntile(4) OVER w::INT AS q FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)".replace("row_number() OVER w::INT", "(row_number() OVER w)::INT").replace("ntile(4) OVER w::INT", "(ntile(4) OVER w)::INT"))
+    p = lambda: Window.partitionBy("p_brand").orderBy("p_size")
+    add("op_window_ranks", lambda s, d: table(s, d, "part").select("p_partkey", F.rank().over(p()).alias("r"), F.dense_rank().over(p()).alias("dr"), F.round(F.percent_rank().over(p()), 6).alias("pr"), F.round(F.cume_dist().over(p()), 6).alias("cd")), "SELECT p_partkey, (rank() OVER w)::INT AS r, (dense_rank() OVER w)::INT AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_size)")
     add("op_top_k", lambda s, d: o(s, d).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20).select("o_orderkey"), "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20")
-    k = Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey")
-    add("op_top_k_per_group", lambda s, d: o(s, d).withColumn("r", F.row_number().over(k)).filter("r <= 3").select("o_orderpriority", "o_orderkey", "r"), "SELECT o_orderpriority, o_orderkey, r::INT AS r FROM (SELECT *, row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 3")
+    k = lambda: Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey")
+    add("op_top_k_per_group", lambda s, d: o(s, d).withColumn("r", F.row_number().over(k())).filter("r <= 3").select("o_orderpriority", "o_orderkey", "r"), "SELECT o_orderpriority, o_orderkey, r::INT AS r FROM (SELECT *, row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 3")
     add("op_set_ops", lambda s, d: o(s, d).select(F.col("o_custkey").alias("k")).intersect(table(s, d, "customer").filter("c_acctbal > 0").select(F.col("c_custkey").alias("k"))).exceptAll(s.range(0, 100).select(F.col("id").alias("k"))), "SELECT k FROM (SELECT o_custkey AS k FROM orders INTERSECT SELECT c_custkey FROM customer WHERE c_acctbal > 0) EXCEPT ALL SELECT range FROM range(100)")
     add("op_distinct", lambda s, d: li(s, d).select("l_returnflag", "l_linestatus").distinct(), "SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem")
     add("op_bernoulli", lambda s, d: sampling.bernoulli(o(s, d), 50_000, "o_orderkey").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE ('0x' || substr(md5('42:bernoulli:' || o_orderkey), 1, 15))::BIGINT % 1000000 < 50000")
