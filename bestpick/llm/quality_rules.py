@@ -76,7 +76,8 @@ def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     })
 
 
-BASE_FAILED = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
+def base_failed() -> Column:
+    return (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
 
 
 @dataclass(frozen=True)
@@ -122,8 +123,8 @@ def order_rules(sample: DataFrame, rules: list[Rule]) -> list[tuple[Rule, float,
 def judge(docs: DataFrame, rules: list[Rule] | None = None, sample_rows: int = 500) -> DataFrame:
     """``docs`` with base measures, ``base_failed``, ``kept`` and ``rejected_by`` (null if kept)."""
     rules = default_rules() if rules is None else rules
-    rows = measures(docs).withColumn("base_failed", BASE_FAILED)
-    ranked = order_rules(measures(docs.limit(sample_rows)).withColumn("base_failed", BASE_FAILED).filter("not base_failed"), rules)
+    rows = measures(docs).withColumn("base_failed", base_failed())
+    ranked = order_rules(measures(docs.limit(sample_rows)).withColumn("base_failed", base_failed()).filter("not base_failed"), rules)
     by = F.when(F.col("base_failed"), F.lit("base"))
     for rule, _, _ in ranked:
         by = by.when(rule.rejects, F.lit(rule.name))
