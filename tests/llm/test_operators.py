@@ -94,7 +94,7 @@ def test_suffix_dedup(spark, monkeypatch):
 
 
 def test_suffix_dedup_cases(spark):
-    text = "".join(random.Random(8).choice("éüñß") for _ in range(150))
+    text = "".join(random.Random(8).choices("éüñß", k=150))
     rows = [(1, text), (1, text), (None, text), (2, text + "tail"), (3, None)]
     got = suffix_dedup.cut(frame(spark, rows))
     assert got.columns == frame(spark, rows).columns
