@@ -10,13 +10,12 @@ from pyspark.sql import functions as F
 from bestpick.functions import prob
 from bestpick.functions.keys import cutoff, perm_key
 from bestpick.operators import estimate as E
-from bestpick.operators import sampling, stratified, validity
+from bestpick.operators import bounds, relational, sampling, stratified, validity
 from bestpick.plans import baselines, experiments
 from bestpick.plans.selector import cheapest
 from bestpick.sources import populations as P
 from bestpick.sources import workload as W
 from bestpick.streaming import streams
-from bestpick.operators import relational
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -268,9 +267,8 @@ _REPS = 40
 def _m02(s, d):
     """True probability and worst excess of the paired choice at n = 60 over repetitions, in DataFrame form."""
     fx, reps = P.tariffs(s, d).filter("id < 1500"), F.explode(F.sequence(F.lit(1), F.lit(_REPS)))
-    keyed = fx.withColumn("rep", reps).withColumn("k", F.md5(F.concat_ws(":", "rep", F.col("id").cast("string"))))
-    own = sampling.first_n_per(keyed.withColumn("pair", F.concat_ws(":", "rep", F.col("id").cast("string"))), 60, "rep", "pair")
-    pick = own.groupBy("rep").agg(*(F.sum(c).alias(c) for c in P.NAMES)).select("rep", F.least(*(F.struct(F.col(c), F.lit(c).alias("config")) for c in P.NAMES))["config"].alias("config"))
+    own = sampling.first_n_per(fx.withColumn("rep", reps).withColumn("pair", F.concat_ws(":", "rep", F.col("id").cast("string"))), 60, "rep", "pair")
+    pick = own.groupBy("rep").agg(*(F.sum(c).alias(c) for c in P.NAMES)).select("rep", F.least(*(F.struct(F.col(c).alias("total"), F.lit(c).alias("config")) for c in P.NAMES))["config"].alias("config"))
     total = E.totals(fx, P.NAMES)
     best = total.agg(F.min("total").alias("least"))
     return pick.join(total, "config").crossJoin(best).agg(F.round(F.avg(F.when(F.col("total") == F.col("least"), 1.0).otherwise(0.0)), 6).alias("true_prcs"), F.round(F.max(F.col("total") / F.col("least") - 1), 6).alias("max_delta"))
@@ -298,6 +296,28 @@ def _violations(s, d):
 add("f01_select_bounds", _interval)
 add("f07_violations", _violations, "SELECT 0::BIGINT AS violations")
 
+_TRACE_TEMPLATES = W.trace_templates()
+_TRACE_DESIGNS = W.pool(_TRACE_TEMPLATES, 2)
+
+
+def _trace_load(s, d):
+    return W.trace(s, d, 2000)
+
+
+def _trace_costs(s, d):
+    got = W.costs(_trace_load(s, d), W.coefficients(s, _TRACE_TEMPLATES, _TRACE_DESIGNS))
+    return got.select("id", F.posexplode("costs").alias("config", "cost"))
+
+
+_UPKEEP = ", ".join(str((i, c, W.upkeep(t, x))) for i, t in enumerate(_TRACE_TEMPLATES) for c, x in enumerate(_TRACE_DESIGNS))
+_LOAD = "SELECT event_id AS id, (list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type) - 1) * 25 + (props->>'$.k')::INT // 4 AS template, CASE event_type WHEN 'signup' THEN 'I' WHEN 'purchase' THEN 'U' WHEN 'error' THEN 'D' ELSE 'S' END AS kind, greatest(1, floor(value))::BIGINT AS set_rows FROM events WHERE event_id < 2000"
+add("f04_split_dml", lambda s, d: bounds.split_dml(_trace_load(s, d)).select("id", "template", "reads", "written"), f"SELECT id, template, kind <> 'I' AS reads, CASE WHEN kind <> 'S' THEN set_rows ELSE 0 END AS written FROM ({_LOAD})")
+add("f05_update_bounds", lambda s, d: bounds.update_part(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), f"WITH u(template, config, by_row) AS (VALUES {_UPKEEP}), l AS (SELECT template, CASE WHEN kind <> 'S' THEN set_rows ELSE 0 END AS w FROM ({_LOAD})), e AS (SELECT template, min(w) AS low, max(w) AS high FROM l GROUP BY template) SELECT template, config, by_row * low AS update_low, by_row * high AS update_high FROM e JOIN u USING (template)")
+add("f06_intervals", lambda s, d: bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS, _trace_costs(s, d).filter("id % 40 = 0")))
+add("f07_trace_violations", lambda s, d: bounds.violations(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), _trace_costs(s, d)).agg(F.count(F.lit(1)).alias("violations")), "SELECT 0::BIGINT AS violations")
+add("f08_diff_intervals", lambda s, d: bounds.diff_intervals(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), 0, 1))
+add("f10_widened", lambda s, d: bounds.widen(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), 10.0))
+
 # ------------------------------------------------------------------ experiments
 for _name in ("x01", "x02", "x03", "x04", "x05", "x06", "x08", "x09", "x12", "x13", "x15"):
     add(_name, getattr(experiments, _name))

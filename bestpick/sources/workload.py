@@ -170,8 +170,10 @@ def coefficients(spark: SparkSession, templates: list[Template], designs: list[f
 def costs(workload: DataFrame, coefs: DataFrame) -> DataFrame:
     """``workload`` with ``costs``, one integer for each alternative: cheapest path by reference, joins, writes."""
     one = lambda p, s: F.array_min(F.transform(p, lambda x: x["fixed"] + F.floor(x["per_ppm"] * s / 1_000_000).cast("long")))
-    read = F.transform("coef", lambda refs, i: F.aggregate(F.zip_with(refs, F.slice("sel_ppm", 1, F.size(refs)), one), F.lit(0).cast("long"), lambda a, b: a + b) + F.get("upkeep", i) * F.col("set_rows"))
-    join = F.floor(F.col("join_factor") * F.element_at("sel_ppm", 1) / 1_000_000).cast("long")
+    reads = F.col("kind") != "I"  # an insert has no select part
+    total = lambda refs: F.aggregate(F.zip_with(refs, F.slice("sel_ppm", 1, F.size(refs)), one), F.lit(0).cast("long"), lambda a, b: a + b)
+    read = F.transform("coef", lambda refs, i: F.when(reads, total(refs)).otherwise(F.lit(0).cast("long")) + F.get("upkeep", i) * F.col("set_rows"))
+    join = F.when(reads, F.floor(F.col("join_factor") * F.element_at("sel_ppm", 1) / 1_000_000)).otherwise(F.lit(0)).cast("long")
     return workload.join(F.broadcast(coefs), "template").withColumn("costs", F.transform(read, lambda x: x + join)).drop("coef", "join_factor", "upkeep")
 
 
