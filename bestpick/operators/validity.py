@@ -141,6 +141,31 @@ def max_skew(low: np.ndarray, high: np.ndarray, levels: int = 64) -> tuple[float
     return found, False
 
 
+def max_skew_dp(low: np.ndarray, high: np.ndarray, rho: float) -> float:
+    """Largest skew on the grid of rho: the greatest sum of cubes for each reachable (sum, sum of squares).
+
+    Values inside the intervals matter here, so every grid value is tried; meant for few items or a coarse grid.
+    """
+    a, b = round_to(low, rho), round_to(high, rho)
+    base = int(a.min())
+    states: dict[tuple[int, int], int] = {(0, 0): 0}
+    for lo, hi in zip((a - base).tolist(), (b - base).tolist(), strict=True):
+        new: dict[tuple[int, int], int] = {}
+        for (s, q), c in states.items():
+            for v in range(lo, hi + 1):
+                key, cube = (s + v, q + v * v), c + v**3
+                if new.get(key, -1) < cube:
+                    new[key] = cube
+        states = new
+    n, best = len(a), 0.0
+    for (s, q), c in states.items():
+        m = s / n
+        var = q / n - m * m
+        if var > 1e-12:
+            best = max(best, (c / n - 3 * m * q / n + 2 * m**3) / var**1.5)
+    return best
+
+
 def skew_cap(n: int) -> float:
     return (n - 2) / math.sqrt(n - 1) if n > 1 else 0.0
 

@@ -210,3 +210,68 @@ def x15(spark, sf_dir, k=10, reps=40):
     costs, template, _ = _load(spark, sf_dir, "star", 13_000, k)
     out = [multi(spark, costs, template, reps, SelectorOptions(hold=h)).filter("method = 'selector'").withColumn("hold", F.lit(h)) for h in (0, 10)]
     return out[0].union(out[1])
+
+
+def x10(spark, sf_dir, n=600, rise=0.05):
+    """Clustering against a random sample of the same size: improvement over the whole load of the design tuned on each."""
+    t = W.star_templates()
+    every = W.candidates(t)
+    probes = [frozenset(), frozenset(every), *W.pool(t, 4)]
+    costs, template = W.matrix(spark, sf_dir, "star", n, probes)
+    kept = baselines.cluster(costs, template, rise)
+    rows_ = W.star(spark, sf_dir, n).toPandas().sort_values("id").reset_index(drop=True)
+    rng = np.random.default_rng(42)
+    loads = {"cluster": kept, "sample": dict.fromkeys(rng.choice(n, len(kept), replace=False).tolist(), 1), "all": dict.fromkeys(range(n), 1)}
+
+    def totals(weights, designs):
+        out = np.zeros(len(designs))
+        for name, g in rows_.loc[list(weights)].groupby("template"):
+            sel, w = np.stack(g.sel_ppm.to_numpy()), np.array([weights[i] for i in g.index])
+            for d, design in enumerate(designs):
+                out[d] += sum((np.min([a + b * sel[:, i] // 1_000_000 for a, b in p], 0) * w).sum() for i, p in enumerate(W.paths(t[name], design)))
+        return out
+
+    rows = []
+    for name, own in loads.items():
+        design = baselines.greedy_design(lambda ds, own=own: totals(own, ds), every, 8)
+        full = totals(loads["all"], [frozenset(), design])
+        rows.append((name, len(own), round(float(1 - full[1] / full[0]), 4)))
+    return spark.createDataFrame(rows, "method string, n long, improvement double")
+
+
+def x11(spark, sf_dir, sizes=(300, 600, 1200)):
+    """Preprocessing: pair distances and seconds of clustering against calls and seconds of the selector, by load size."""
+    t, rows = W.star_templates(), []
+    for n in sizes:
+        costs, template = W.matrix(spark, sf_dir, "star", n, W.pool(t, 4))
+        start = time.perf_counter()
+        baselines.cluster(costs, template, 0.05)
+        middle = time.perf_counter()
+        r = Selector(ArrayFeed(costs, template, 0), SelectorOptions()).run()
+        pairs = int(sum(c * (c - 1) // 2 for c in np.bincount(template)))
+        rows.append((n, pairs, round(middle - start, 3), r.calls, round(time.perf_counter() - middle, 3)))
+    return spark.createDataFrame(rows, "n long, distances long, cluster_seconds double, calls long, selector_seconds double")
+
+
+def x14(spark, sf_dir):
+    """Why pairing works: variance of the difference over the sum of variances, correlation, by overlap of the designs."""
+    rows = []
+    for kind, n, gap, overlap in (("star", 6_000, 0.07, "low"), ("star", 6_000, 0.015, "high"), ("trace", 6_000, 0.008, "low")):
+        costs, _, designs = _load(spark, sf_dir, kind, n, 30)
+        i, j = W.find_pair(costs, designs, gap, overlap)
+        a, b = costs[:, i], costs[:, j]
+        rows.append((kind, overlap, float(b.sum() / a.sum() - 1), float((a - b).var() / (a.var() + b.var())), float(np.corrcoef(a, b)[0, 1])))
+    return spark.createDataFrame(rows, "load string, overlap string, gap double, variance_ratio double, correlation double")
+
+
+def calibration(spark, sf_dir, reps=60, n=80):
+    """Estimated against true probability, by tenth of the estimate, for the paired choice after n samples."""
+    costs, template, _ = _load(spark, sf_dir, "star", 6_000, 6)
+    best = costs.sum(0)
+
+    def one(c, t, rep):
+        r = Selector(ArrayFeed(c, t, rep), SelectorOptions(strata="none", eliminate=None)).run(budget=n)
+        yield {"estimate": r.prcs, "correct": float(best[r.best] == best.min())}
+
+    got = simulate(spark, costs, template, reps, one, "estimate double, correct double")
+    return got.groupBy(F.floor(F.col("estimate") * 10).alias("tenth")).agg(F.round(F.avg("estimate"), 4).alias("estimate"), F.round(F.avg("correct"), 4).alias("true_prcs"), F.count(F.lit(1)).alias("reps"))

@@ -43,7 +43,7 @@ class Result:
     steps: list[tuple[int, int, float, int]] = field(default_factory=list)
 
     def to_df(self, spark: SparkSession) -> DataFrame:
-        row = (self.best, self.prcs, self.prcs_raw, self.n_sampled, self.calls, self.stopped_by)
+        row = (int(self.best), float(self.prcs), float(self.prcs_raw), int(self.n_sampled), int(self.calls), self.stopped_by)
         return spark.createDataFrame([row], "best_config int, prcs double, prcs_raw double, n_sampled long, calls long, stopped_by string")
 
     def trace_df(self, spark: SparkSession) -> DataFrame:
@@ -334,34 +334,48 @@ class SparkFeed:
         self.names = [t for t, _ in counted]
         self.sizes = np.array([n for _, n in counted])
         self.held: dict[tuple[int, int | None], tuple[list[float], list[np.ndarray], list[str]]] = {}
-        self.block = opts.block0
+        self.block: dict[tuple[int, int | None], int] = {}
 
-    def _fetch(self, template: int, active: np.ndarray, config: int | None) -> None:
+    def _keyed(self, config: int | None) -> DataFrame:
         from pyspark.sql import functions as F
 
         from bestpick.functions.keys import perm_key
 
-        ranks, costs, last = self.held[template, config]
+        return self.rows.withColumn("perm_key", perm_key(F.col("id"), self.opts.seed if config is None else f"{self.opts.seed}:{config}"))
+
+    def _keep(self, own: DataFrame, active: np.ndarray, config: int | None) -> None:
+        """Prices the rows and holds them by template in the order of the permutation."""
         wanted = np.flatnonzero(active).tolist() if config is None else [config]
-        keyed = self.rows.filter(F.col("template") == F.lit(self.names[template])).withColumn("perm_key", perm_key(F.col("id"), self.opts.seed if config is None else f"{self.opts.seed}:{config}"))
-        own = keyed.filter(F.col("perm_key") > last[0]).orderBy("perm_key").limit(self.block)
-        got = self.source(own, wanted).select("perm_key", "costs").toPandas().sort_values("perm_key")
+        got = self.source(own, wanted).select("template", "perm_key", "costs").toPandas().sort_values("perm_key")
         self.jobs += 1
         self.fetched += len(got)
         if self.fetched > self.opts.max_driver_rows:
             raise MemoryError(f"more than {self.opts.max_driver_rows} sampled rows on the driver")
-        for key, x in zip(got["perm_key"], got["costs"], strict=True):
+        number = {str(t): i for i, t in enumerate(self.names)}
+        for name, key, x in zip(got["template"], got["perm_key"], got["costs"], strict=True):
             full = np.zeros(self.k)
             full[wanted] = np.asarray(x, float)
+            ranks, costs, last = self.held[number[str(name)], config]
             ranks.append(int(key[:13], 16))
             costs.append(full)
             last[0] = key
-        self.block = min(2 * self.block, 65536)
 
     def take(self, template: int, start: int, active: np.ndarray, config: int | None) -> tuple[np.ndarray, np.ndarray]:
-        ranks, costs, _ = self.held.setdefault((template, config), ([], [], [""]))
+        """The first call gets a block of every template in one job; later ones a doubling block of their template."""
+        from pyspark.sql import Window
+        from pyspark.sql import functions as F
+
+        at = (template, config)
+        if at not in self.held:
+            for t in range(len(self.names)):
+                self.held[t, config], self.block[t, config] = ([], [], [""]), self.opts.block0
+            rank = F.row_number().over(Window.partitionBy("template").orderBy("perm_key"))
+            self._keep(self._keyed(config).withColumn("rank_", rank).filter(F.col("rank_") <= self.opts.block0).drop("rank_"), active, config)
+        ranks, costs, last = self.held[at]
         if start >= len(ranks):
-            self._fetch(template, active, config)
+            self.block[at] = min(2 * self.block[at], 65536)
+            own = self._keyed(config).filter((F.col("template") == F.lit(self.names[template])) & (F.col("perm_key") > last[0]))
+            self._keep(own.orderBy("perm_key").limit(self.block[at]), active, config)
         return np.array(ranks[start:], float), costs[start:]
 
 

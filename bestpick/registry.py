@@ -11,8 +11,10 @@ from bestpick.functions import prob
 from bestpick.functions.keys import cutoff, perm_key
 from bestpick.operators import estimate as E
 from bestpick.operators import bounds, relational, sampling, stratified, validity
-from bestpick.plans import baselines, experiments
+from bestpick.options import SelectorOptions
+from bestpick.plans import baselines, compare, experiments
 from bestpick.plans.selector import cheapest
+from bestpick.sources import cost
 from bestpick.sources import populations as P
 from bestpick.sources import workload as W
 from bestpick.streaming import streams
@@ -21,6 +23,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 N = 200
+_DESIGNS = W.pool(W.star_templates(), 4)
 FX = P.TARIFFS_SQL
 _KEYED = f"SELECT *, md5('42:' || id) AS perm_key FROM ({FX})"
 _SAMPLE = f"SELECT * FROM ({_KEYED}) ORDER BY perm_key LIMIT {N}"
@@ -193,6 +196,35 @@ for _name in P.OTHERS:
     add(f"pop_{_name}_totals", lambda s, d, n=_name: E.totals(P.population(s, d, n), P.NAMES), f"SELECT config, sum(cost)::BIGINT AS total FROM (UNPIVOT ({P.population_sql(_name)}) ON c0, c1, c2 INTO NAME config VALUE cost) GROUP BY config")
     add(f"pop_{_name}_strata", lambda s, d, n=_name: P.population(s, d, n).groupBy("stratum").agg(F.count(F.lit(1)).alias("population"), F.min_by("id", F.struct("c0", "id")).alias("cheapest"), F.sum("c2").alias("c2")), f"SELECT stratum, count(*) AS population, arg_min(id, (c0, id)) AS cheapest, sum(c2)::BIGINT AS c2 FROM ({P.population_sql(_name)}) GROUP BY stratum")
 
+
+
+def _model_population(s, d):
+    return W.star(s, d, 3000).withColumn("template", F.col("template").cast("string"))
+
+
+def _compared(s, d):
+    source = cost.ModelSource(W.star_templates(), _DESIGNS)
+    r = compare.compare(_model_population(s, d), source, 0, 1, 0.0, SelectorOptions(strata="none"))
+    return r.to_df(s)
+
+
+def _tournament(s, d):
+    source = cost.ModelSource(W.star_templates(), _DESIGNS)
+    best, p, rounds = compare.tournament(_model_population(s, d), source, [0, 1, 2], opts=SelectorOptions(strata="none", n_min=20))
+    return s.createDataFrame([(best, float(p), sum(r.calls for r in rounds))], "best int, prcs double, calls long")
+
+
+def _catalyst(s, d):
+    full, thin = ({"orders": s.read.parquet(f"{d}/{t}.parquet")} for t in ("orders", "customer"))
+    source = cost.CatalystSource(s, [full, thin])
+    got = source.costs(["SELECT count(*) FROM orders", "SELECT * FROM orders"])
+    return s.createDataFrame([(q, i, float(c)) for q, row in enumerate(got) for i, c in enumerate(row)], "statement int, config int, cost double")
+
+
+add("b13_compare", _compared)
+add("b14_tournament", _tournament)
+add("w04_catalyst", _catalyst)
+
 # ------------------------------------------------------------------ validity
 
 
@@ -238,9 +270,6 @@ def _h03(s, d):
 add("h03_coverage", _h03)
 
 # ------------------------------------------------------------------ workload tools and baselines
-_DESIGNS = W.pool(W.star_templates(), 4)
-
-
 def _coef_sql() -> str:
     rows = [(i, k, r, a, b) for i, t in enumerate(W.star_templates()) for k, d in enumerate(_DESIGNS) for r, p in enumerate(W.paths(t, d)) for a, b in p]
     join = [(i, sum(x[2] for x in t.refs) * t.join_ppm // 1000) for i, t in enumerate(W.star_templates())]
@@ -319,8 +348,9 @@ add("f08_diff_intervals", lambda s, d: bounds.diff_intervals(bounds.intervals(_t
 add("f10_widened", lambda s, d: bounds.widen(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), 10.0))
 
 # ------------------------------------------------------------------ experiments
-for _name in ("x01", "x02", "x03", "x04", "x05", "x06", "x08", "x09", "x12", "x13", "x15"):
+for _name in ("x01", "x02", "x03", "x04", "x05", "x06", "x08", "x09", "x10", "x11", "x12", "x13", "x14", "x15"):
     add(_name, getattr(experiments, _name))
+add("m08_calibration", experiments.calibration)
 add("x07", lambda s, d: experiments.x07(s, d))
 
 relational.register(add)
