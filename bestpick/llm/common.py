@@ -17,6 +17,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from bestpick.shipping import ship
+
 CHUNK = 512 << 10
 U = np.uint64
 
@@ -33,6 +35,7 @@ class Scratch:
 
     def __init__(self, spark: SparkSession):
         self.spark = spark
+        ship(spark)
         base = spark.conf.get("spark.checkpoint.dir", None)
         if not base:
             held = spark.sparkContext._jsc.sc().getCheckpointDir()

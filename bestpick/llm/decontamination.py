@@ -26,6 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bestpick.llm import common as C
+from bestpick.shipping import ship
 
 BLOCK_WORDS = 1_000_000
 _SEPARATOR = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
@@ -161,6 +162,7 @@ def _matches(batches: Iterator[pa.RecordBatch], block: Block, min_match: int, pe
 def leaks(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: int = 50) -> DataFrame:
     """(doc_id, item_id, matched, words, tiles) for the pairs whose tiles cover enough of the item's words."""
     spark = docs.sparkSession
+    ship(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text")
     blocks = int(C.text_bytes(items) // (2 * BLOCK_WORDS) + 1)  # a word and its gap have two bytes at least
