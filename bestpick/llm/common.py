@@ -7,7 +7,6 @@ Hot paths work on whole byte buffers with numpy inside ``mapInArrow`` / ``applyI
 from __future__ import annotations
 
 import atexit
-import os
 import tempfile
 import uuid
 from collections.abc import Iterator

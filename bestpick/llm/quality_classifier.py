@@ -159,10 +159,14 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = LIMIT, penalty: float =
 
 
 def score(docs: DataFrame, model: RuleModel, name: str = "score") -> DataFrame:
-    """``docs`` with the score; statistics are computed once for each row."""
+    """``docs`` with the score; statistics are computed once for each row.
+
+    The score leaves through a generator of one row: a filter on it then stays above, instead of being pushed down with
+    a copy of every statistic for every rule.
+    """
     stats = {n: F.col(f"bestpick_{n}") for n in statistics(F.lit(""))}
     held = docs.withColumns({f"bestpick_{n}": c for n, c in statistics(docs["text"]).items()})
-    return held.withColumn(name, model.column(stats)).drop(*(f"bestpick_{n}" for n in stats))
+    return held.select(*docs.columns, F.explode(F.array(model.column(stats))).alias(name))
 
 
 def op8_quality_classifier(spark, sf_dir: str) -> DataFrame:
