@@ -26,27 +26,34 @@ from bestpick.llm import common as C
 LIMIT = 12_000
 
 
-def statistics(text: Column) -> dict[str, Column]:
-    """Named statistics of a text, all doubles."""
-    text = F.coalesce(text, F.lit(""))
-    plain = F.translate(text, "\t\n\x0b\f\r", "     ")
-    words = F.filter(F.split(plain, " "), lambda w: w != "")
-    lines = F.filter(F.split(text, "\n"), lambda x: F.trim(x) != "")
+NAMES = ("words", "distinct_words", "word_length", "symbols", "bars", "stops", "commas", "digits", "line_words", "repeated_lines")
+_P = "bestpick_"
+
+
+def with_statistics(docs: DataFrame) -> DataFrame:
+    """``docs`` with the statistics of ``text`` as doubles named with a prefix; texts are split once for all of them."""
+    text = F.coalesce(docs["text"], F.lit(""))
+    split = docs.withColumns({
+        f"{_P}w": F.filter(F.split(F.translate(text, "\t\n\x0b\f\r", "     "), " "), lambda w: w != ""),
+        f"{_P}l": F.filter(F.split(text, "\n"), lambda x: F.trim(x) != ""),
+    })
+    words, lines = F.col(f"{_P}w"), F.col(f"{_P}l")
     n, chars, rows = F.size(words), F.length(text), F.size(lines)
     share = lambda a, b: F.when(b > 0, a / b).otherwise(0.0).cast("double")
     without = lambda signs: chars - F.length(F.translate(text, signs, ""))
-    return {
-        "words": n.cast("double"),
-        "distinct_words": share(F.size(F.array_distinct(words)), n),
-        "word_length": share(F.length(F.translate(plain, " ", "")), n),
-        "symbols": share(without("#*$%&<>"), n),
-        "bars": share(without("|"), n),
-        "stops": share(without(".!?"), n),
-        "commas": share(without(",;:"), n),
-        "digits": share(without("0123456789"), chars),
-        "line_words": share(n, rows),
-        "repeated_lines": share(rows - F.size(F.array_distinct(lines)), rows),
-    }
+    values = (
+        n.cast("double"),
+        share(F.size(F.array_distinct(words)), n),
+        share(chars - without(" \t\n\x0b\f\r"), n),
+        share(without("#*$%&<>"), n),
+        share(without("|"), n),
+        share(without(".!?"), n),
+        share(without(",;:"), n),
+        share(without("0123456789"), chars),
+        share(n, rows),
+        share(rows - F.size(F.array_distinct(lines)), rows),
+    )
+    return split.withColumns({f"{_P}{name}": v for name, v in zip(NAMES, values, strict=True)}).drop(f"{_P}w", f"{_P}l")
 
 
 # ------------------------------------------------------------------ rules
@@ -121,7 +128,7 @@ def lasso_logistic(x: np.ndarray, y: np.ndarray, penalty: float, steps: int = 40
 
 @dataclass(frozen=True)
 class RuleModel:
-    """Intercept and weighted rules; ``column`` gives the score as a Spark expression over ``statistics``."""
+    """Intercept and weighted rules; ``column`` gives the score as a Spark expression over the statistics."""
 
     intercept: float
     rules: tuple[tuple[float, tuple[Condition, ...]], ...]
@@ -143,13 +150,13 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = LIMIT, penalty: float =
     """A model of ``labels.quality`` from labelled rows that are not held out."""
     labels = labels.select(F.col("doc_id").cast("long").alias("label_id"), F.col("quality").cast("int").alias("label")).filter("label in (0, 1) and label_id is not null").filter(~held_out(F.col("label_id")))
     sample = labels.groupBy("label_id").agg(F.max("label").alias("label")).orderBy(F.xxhash64("label_id"), "label_id").limit(limit)
-    stats = statistics(F.col("text"))
-    rows = docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("label_id")).select("label", *(c.alias(n) for n, c in stats.items())).toPandas()
+    own = docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("label_id"))
+    rows = with_statistics(own).select("label", *(F.col(f"{_P}{n}").alias(n) for n in NAMES)).toPandas()
     y = rows["label"].to_numpy(float)
     if len(y) < 50 or y.min() == y.max():
         share = (y.sum() + 1) / (len(y) + 2)
         return RuleModel(float(np.log(share / (1 - share))), ())
-    names = list(stats)
+    names = list(NAMES)
     x = rows[names].to_numpy(float)
     order = np.lexsort((*x.T, y))  # the same model whatever the order of the rows was
     x, y = x[order], y[order]
@@ -164,9 +171,8 @@ def score(docs: DataFrame, model: RuleModel, name: str = "score") -> DataFrame:
     The score leaves through a generator of one row: a filter on it then stays above, instead of being pushed down with
     a copy of every statistic for every rule.
     """
-    stats = {n: F.col(f"bestpick_{n}") for n in statistics(F.lit(""))}
-    held = docs.withColumns({f"bestpick_{n}": c for n, c in statistics(docs["text"]).items()})
-    return held.select(*docs.columns, F.explode(F.array(model.column(stats))).alias(name))
+    total = model.column({n: F.col(f"{_P}{n}") for n in NAMES})
+    return with_statistics(docs).select(*docs.columns, F.explode(F.array(total)).alias(name))
 
 
 def op8_quality_classifier(spark, sf_dir: str) -> DataFrame:
