@@ -16,7 +16,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 from bestpick.functions import prob
-from bestpick.operators.stratified import best_split, template_stratum_var
+from bestpick.operators.stratified import best_split
 from bestpick.options import SelectorOptions
 
 

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bestpick.functions import prob
-from bestpick.functions.keys import cutoff, perm_key
+from bestpick.functions.keys import cutoff
 from bestpick.operators import estimate as E
 from bestpick.operators import bounds, relational, sampling, stratified, validity
 from bestpick.options import SelectorOptions

@@ -10,7 +10,6 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from bestpick.llm import best_fit_packing, common, decontamination, ngram_join, quality_classifier, suffix_dedup
 
