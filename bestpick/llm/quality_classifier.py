@@ -105,20 +105,25 @@ def fires(x: np.ndarray, names: list[str], rules: list[tuple[Condition, ...]]) -
 
 
 def lasso_logistic(x: np.ndarray, y: np.ndarray, penalty: float, steps: int = 400) -> tuple[np.ndarray, float]:
-    """Weights and intercept by accelerated proximal gradient steps; the intercept is not penalised."""
-    n, m = x.shape
-    spread = np.maximum(x.std(0), 0.05)
-    mean = x.mean(0)
+    """Weights and intercept by accelerated proximal gradient steps; the intercept is not penalised.
+
+    Rows with the same rules and label count as one row with their number as weight, which leaves the problem unchanged.
+    """
+    keys = np.column_stack((np.packbits(x > 0, axis=1), (y > 0).astype(np.uint8)))
+    _, at, count = np.unique(keys, axis=0, return_index=True, return_counts=True)
+    x, y, share_of = x[at].astype(float), y[at], count / count.sum()
+    mean = share_of @ x
+    spread = np.maximum(np.sqrt(np.maximum(share_of @ (x * x) - mean * mean, 0)), 0.05)
     z = (x - mean) / spread
-    rate = 4.0 / (np.linalg.norm(z.T @ z / n, 2) + 1)
-    share = np.clip(y.mean(), 0.01, 0.99)
-    w, b = np.zeros(m), float(np.log(share / (1 - share)))
+    rate = 4.0 / (np.linalg.norm(z.T @ (share_of[:, None] * z), 2) + 1)
+    share = float(np.clip(share_of @ y, 0.01, 0.99))
+    w, b = np.zeros(x.shape[1]), float(np.log(share / (1 - share)))
     v, c, t = w, b, 1.0
     for _ in range(steps):
-        r = 1 / (1 + np.exp(-(z @ v + c))) - y
-        new = v - rate * (z.T @ r) / n
+        r = share_of * (1 / (1 + np.exp(-(z @ v + c))) - y)
+        new = v - rate * (z.T @ r)
         new = np.sign(new) * np.maximum(np.abs(new) - rate * penalty, 0)
-        nb = c - rate * r.mean()
+        nb = c - rate * r.sum()
         s = (1 + np.sqrt(1 + 4 * t * t)) / 2
         v, c = new + (t - 1) / s * (new - w), nb + (t - 1) / s * (nb - b)
         w, b, t = new, nb, s
