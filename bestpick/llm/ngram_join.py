@@ -187,6 +187,7 @@ def link_classes(docs: DataFrame, n: int = 4, percent: int = 85, pivot_rounds: i
     members = found.filter("kind = 1").select("a", "b", "c").mapInArrow(_members, "doc_id long, digest long, n_shingles long")
     # equal sets of different gatherings have equal rows
     classes = scratch.write(found.filter("kind = 0").select("digest", "size", "alone", "toks", "parts").dropDuplicates(["digest"]), "distinct")
+    C.release(spark)
 
     reach = F.expr(f"size - ({percent} * size + 99) div 100 + 1 - alone").cast("int")
     posts = scratch.write(classes.select("digest", "size", "alone", "parts", F.posexplode(F.slice("toks", 1, reach)).alias("i", "tok")).select("tok", "digest", "size", "alone", "parts", (F.col("alone") + F.col("i") + 1).alias("pos")), "postings")
@@ -213,15 +214,16 @@ def link_classes(docs: DataFrame, n: int = 4, percent: int = 85, pivot_rounds: i
             break
         links = fresh if links is None else links.union(fresh)
         labels = C.components(links, scratch, f"components-{step}")
+        C.release(spark)
     scratch.drop("postings")
     if labels is None:
         labels = spark.createDataFrame([], "node long, label long")
     return members, labels
 
 
-def components(docs: DataFrame, n: int = 4, percent: int = 85) -> DataFrame:
+def components(docs: DataFrame, n: int = 4, percent: int = 85, scratch: C.Scratch | None = None) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row of ``docs``; component_id is the smallest linked doc_id."""
-    members, labels = link_classes(docs, n, percent)
+    members, labels = link_classes(docs, n, percent, scratch=scratch)
     named = members.join(labels.withColumnRenamed("node", "digest"), "digest", "left").withColumn("label", F.coalesce("label", "digest"))
     full = named.filter("n_shingles > 0")
     least = full.groupBy("label").agg(F.min("doc_id").alias("component_id"))
@@ -234,7 +236,12 @@ def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
 
     Documents with an empty set or without id stay; rows that repeat an id stay or go together.
     """
-    found = components(docs, n, percent).filter("component_id < doc_id").select(F.col("doc_id").alias("linked_id")).distinct()
+    spark = docs.sparkSession
+    scratch = C.Scratch(spark)
+    found = components(docs, n, percent, scratch).filter("component_id < doc_id").select(F.col("doc_id").alias("linked_id")).distinct()
+    found = C.Scratch(spark).write(found, "linked")
+    scratch.drop("")  # the join's own tables and shuffles go before the texts are shuffled
+    C.release(spark)
     return docs.join(found, docs["doc_id"] == found["linked_id"], "left_anti")
 
 
