@@ -6,8 +6,9 @@ fitting rule decides.  URLs that no rule fits are judged by templates:
 1. *Tree.*  Per host, paths descend a tree segment by segment.  A segment is variable if it is a number or holds digits,
    or if its node has many children with few pages each; variable segments become a wildcard.  Segments under ``LEVELS``
    are kept by their shape only.
-2. *Merging.*  Literal siblings whose children have the same shapes are one branch if their evidence agrees: both have
-   none, or a two-proportion test does not tell their block rates from the pooled rate of these siblings.
+2. *Merging.*  Literal siblings whose children have the same shapes are one branch unless their evidence differs: a
+   two-proportion test tells a sibling's block rate from the pooled rate of these siblings.  Siblings without evidence
+   join the branch, so that labels reach pages that no rule fits.
 3. *Purity.*  Pages that explicit rules judge are the labels: block is 1, allow is 0.  A template's purity is its smoothed
    share of allowed labels; under ``PURITY`` the template is rejected and blocks its other pages.
 
@@ -75,8 +76,7 @@ def templates(urls: DataFrame, levels: int = LEVELS) -> DataFrame:
         name = (
             F.when(F.col("s").isNull(), F.lit(""))
             .when(F.col("wild"), F.lit("/*"))
-            .when(told == 0, F.concat(F.lit("/{"), "shapes", F.lit("}")))
-            .when(alike, F.concat(F.lit("/<"), "shapes", F.lit(">")))
+            .when((told == 0) | alike, F.concat(F.lit("/<"), "shapes", F.lit(">")))
             .otherwise(F.concat(F.lit("/"), "s"))
         )
         named = kinds.join(pool, ["host", "template", "shapes"], "left").select("host", "template", F.coalesce("s", F.lit("\0")).alias("k"), name.alias("step"))
