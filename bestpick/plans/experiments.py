@@ -122,7 +122,7 @@ def x06(spark, sf_dir, k=50, reps=24):
     return multi(spark, costs, template, reps).withColumn("k", F.lit(k))
 
 
-def intervals(spark, sf_dir, n: int) -> DataFrame:
+def intervals(spark, sf_dir, n: int | None = None) -> DataFrame:
     """(id, template, low, high) of the star load: all useful structures against none."""
     t = W.star_templates()
     got = W.costs(W.star(spark, sf_dir, n), W.coefficients(spark, t, [frozenset(W.candidates(t)), frozenset()]))

@@ -199,7 +199,7 @@ for _name in P.OTHERS:
 
 
 def _model_population(s, d):
-    return W.star(s, d, 3000).withColumn("template", F.col("template").cast("string"))
+    return W.star(s, d).withColumn("template", F.col("template").cast("string"))
 
 
 def _compared(s, d):
@@ -280,15 +280,15 @@ _COST = f"WITH {_coef_sql()}, wl AS ({W.star_sql(3000)}), pr AS (SELECT id, wl.t
 
 
 def _costs(s, d):
-    got = W.costs(W.star(s, d, 3000), W.coefficients(s, W.star_templates(), _DESIGNS))
+    got = W.costs(W.star(s, d), W.coefficients(s, W.star_templates(), _DESIGNS))
     return got.select("id", "template", F.posexplode("costs").alias("config", "cost"))
 
 
 add("w02_costs", _costs, f"{_COST} SELECT id, template, config, cost FROM cost")
-add("w11_zipf", lambda s, d: W.star(s, d, 3000).groupBy("template").agg(F.count(F.lit(1)).alias("n"), F.sum(F.element_at("sel_ppm", 1)).alias("sel")), f"WITH wl AS ({W.star_sql(3000)}) SELECT template, count(*) AS n, sum(sel_ppm[1])::BIGINT AS sel FROM wl GROUP BY template")
+add("w11_zipf", lambda s, d: W.star(s, d).groupBy("template").agg(F.count(F.lit(1)).alias("n"), F.sum(F.element_at("sel_ppm", 1)).alias("sel")), f"WITH wl AS ({W.star_sql(3000)}) SELECT template, count(*) AS n, sum(sel_ppm[1])::BIGINT AS sel FROM wl GROUP BY template")
 add("p01_exhaustive", lambda s, d: _costs(s, d).groupBy("config").agg(F.sum("cost").alias("total")).agg(F.min_by("config", F.struct("total", "config")).alias("best"), F.min("total").alias("total")), f"{_COST} SELECT arg_min(config, total) AS best, min(total)::BIGINT AS total FROM (SELECT config, sum(cost) AS total FROM cost GROUP BY config)")
 add("p06_top_cost", lambda s, d: baselines.top_cost(_costs(s, d).filter("config = 0").select("id", "cost"), 20.0), f"{_COST}, r AS (SELECT id, cost, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT id, cost FROM r WHERE prior < total * 0.2")
-add("p08_random_subset", lambda s, d: sampling.first_n(W.star(s, d, 3000), 100, seed=7).select("id", "template"), f"WITH wl AS ({W.star_sql(3000)}) SELECT id, template FROM wl ORDER BY md5('7:' || id) LIMIT 100")
+add("p08_random_subset", lambda s, d: sampling.first_n(W.star(s, d), 100, seed=7).select("id", "template"), f"WITH wl AS ({W.star_sql(3000)}) SELECT id, template FROM wl ORDER BY md5('7:' || id) LIMIT 100")
 add("m10_coverage", lambda s, d: baselines.top_cost(_costs(s, d).filter("config = 0").select("id", "template", "cost"), 20.0).agg(F.countDistinct("template").alias("kept")), f"{_COST}, r AS (SELECT template, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT count(DISTINCT template) AS kept FROM r WHERE prior < total * 0.2")
 _REPS = 40
 
@@ -309,7 +309,7 @@ add("m02_true_prcs", _m02, f"WITH fx AS (SELECT * FROM ({FX}) WHERE id < 1500),
 
 
 def _interval(s, d):
-    return experiments.intervals(s, d, 3000)
+    return experiments.intervals(s, d)
 
 
 _IV_DESIGNS = [frozenset(W.candidates(W.star_templates())), frozenset()]
@@ -317,7 +317,7 @@ _IV_DESIGNS = [frozenset(W.candidates(W.star_templates())), frozenset()]
 
 def _violations(s, d):
     t = W.star_templates()
-    got = W.costs(W.star(s, d, 3000), W.coefficients(s, t, [*_IV_DESIGNS, *_DESIGNS]))
+    got = W.costs(W.star(s, d), W.coefficients(s, t, [*_IV_DESIGNS, *_DESIGNS]))
     low, high = F.get("costs", F.lit(0)), F.get("costs", F.lit(1))
     return got.select(F.explode(F.filter(F.slice("costs", 3, len(_DESIGNS)), lambda c: (c < low) | (c > high))).alias("cost")).agg(F.count("cost").alias("violations"))
 

@@ -63,9 +63,10 @@ def zipf_rank_sql(u: str, m: int, theta: float = 1.0) -> str:
     return f"len(list_filter({zipf_cumulative(m, theta)}, lambda c: c <= {u}))"
 
 
-def star(spark: SparkSession, sf_dir: str, n: int, theta: float = 1.0) -> DataFrame:
-    """(id, template, kind, sel_ppm of two references): small selectivities are frequent, large ones rare."""
-    orders = spark.read.parquet(f"{sf_dir}/orders.parquet").select(F.col("o_orderkey").alias("id")).filter(F.col("id") < n)
+def star(spark: SparkSession, sf_dir: str, n: int | None = None, theta: float = 1.0) -> DataFrame:
+    """(id, template, kind, sel_ppm of two references) of all orders, or of those under ``n``: small selectivities are frequent, large ones rare."""
+    orders = spark.read.parquet(f"{sf_dir}/orders.parquet").select(F.col("o_orderkey").alias("id"))
+    orders = orders if n is None else orders.filter(F.col("id") < n)
     sel = lambda tag: (zipf_rank(draw(F.col("id"), tag), RANKS, theta) + 1).cast("long")
     return orders.select("id", zipf_rank(draw(F.col("id"), "template"), len(STAR), theta).alias("template"), F.lit("S").alias("kind"), F.lit(0).cast("long").alias("set_rows"), F.array(*(sel(t) * sel(t) * 100 for t in ("first", "second"))).alias("sel_ppm"))
 
