@@ -229,7 +229,7 @@ add("w04_catalyst", _catalyst)
 
 
 def _bounds(s, d):
-    fx = P.tariffs(s, d).filter("id < 3000")
+    fx = P.tariffs(s, d)
     return fx.select("id", "stratum", F.least(*P.NAMES).alias("low"), F.greatest(*P.NAMES).alias("high"))
 
 
@@ -295,7 +295,7 @@ _REPS = 40
 
 def _m02(s, d):
     """True probability and worst excess of the paired choice at n = 60 over repetitions, in DataFrame form."""
-    fx, reps = P.tariffs(s, d).filter("id < 1500"), F.explode(F.sequence(F.lit(1), F.lit(_REPS)))
+    fx, reps = P.tariffs(s, d), F.explode(F.sequence(F.lit(1), F.lit(_REPS)))
     own = sampling.first_n_per(fx.withColumn("rep", reps).withColumn("pair", F.concat_ws(":", "rep", F.col("id").cast("string"))), 60, "rep", "pair")
     pick = own.groupBy("rep").agg(*(F.sum(c).alias(c) for c in P.NAMES)).select("rep", F.least(*(F.struct(F.col(c).alias("total"), F.lit(c).alias("config")) for c in P.NAMES))["config"].alias("config"))
     total = E.totals(fx, P.NAMES)

@@ -26,3 +26,13 @@ def test_star_load(spark, sf, name):
 
 def test_star_bounds(spark, sf):
     assert QUERIES["f01_select_bounds"](spark, sf).count() == spark.read.parquet(f"{sf}/orders.parquet").count()
+
+
+@pytest.mark.parametrize("name", ["g02_round", "g03_states", "g08_theta", "g11_relaxed", "m02_true_prcs"])
+def test_tariff_bounds(spark, sf, name):
+    _same(spark, sf, name)
+
+
+def test_max_variance_of_the_table(spark, sf):
+    exact, upper = QUERIES["g05_max_variance"](spark, sf).filter("rho = 5000").first(), QUERIES["g11_relaxed"](spark, sf).first()
+    assert exact.max_variance**0.5 == pytest.approx(upper.upper_sd, rel=0.01)
