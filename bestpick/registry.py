@@ -330,7 +330,7 @@ _TRACE_DESIGNS = W.pool(_TRACE_TEMPLATES, 2)
 
 
 def _trace_load(s, d):
-    return W.trace(s, d, 2000)
+    return W.trace(s, d)
 
 
 def _trace_costs(s, d):
@@ -342,7 +342,7 @@ _UPKEEP = ", ".join(str((i, c, W.upkeep(t, x))) for i, t in enumerate(_TRACE_TEM
 _LOAD = "SELECT event_id AS id, (list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type) - 1) * 25 + (props->>'$.k')::INT // 4 AS template, CASE event_type WHEN 'signup' THEN 'I' WHEN 'purchase' THEN 'U' WHEN 'error' THEN 'D' ELSE 'S' END AS kind, greatest(1, floor(value))::BIGINT AS set_rows FROM events WHERE event_id < 2000"
 add("f04_split_dml", lambda s, d: bounds.split_dml(_trace_load(s, d)).select("id", "template", "reads", "written"), f"SELECT id, template, kind <> 'I' AS reads, CASE WHEN kind <> 'S' THEN set_rows ELSE 0 END AS written FROM ({_LOAD})")
 add("f05_update_bounds", lambda s, d: bounds.update_part(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), f"WITH u(template, config, by_row) AS (VALUES {_UPKEEP}), l AS (SELECT template, CASE WHEN kind <> 'S' THEN set_rows ELSE 0 END AS w FROM ({_LOAD})), e AS (SELECT template, min(w) AS low, max(w) AS high FROM l GROUP BY template) SELECT template, config, by_row * low AS update_low, by_row * high AS update_high FROM e JOIN u USING (template)")
-add("f06_intervals", lambda s, d: bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS, _trace_costs(s, d).filter("id % 40 = 0")))
+add("f06_intervals", lambda s, d: bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS, sampling.bernoulli(_trace_costs(s, d), 25_000)))
 add("f07_trace_violations", lambda s, d: bounds.violations(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), _trace_costs(s, d)).agg(F.count(F.lit(1)).alias("violations")), "SELECT 0::BIGINT AS violations")
 add("f08_diff_intervals", lambda s, d: bounds.diff_intervals(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), 0, 1))
 add("f10_widened", lambda s, d: bounds.widen(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), 10.0))

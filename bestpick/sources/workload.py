@@ -77,11 +77,12 @@ def star_sql(n: int, theta: float = 1.0) -> str:
     return f"SELECT o_orderkey AS id, {zipf_rank_sql(draw_sql('o_orderkey', 'template'), len(STAR), theta)}::INT AS template, [{two}] AS sel_ppm FROM orders WHERE o_orderkey < {n}"
 
 
-def trace(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
-    """One statement for each event: template from type and parameter group, kind from type, affected rows from value."""
+def trace(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFrame:
+    """One statement for each event, or for those under ``n``: template from type and parameter group, kind from type, affected rows from value."""
     kinds = {"view": "S", "click": "S", "signup": "I", "purchase": "U", "error": "D"}
     order = F.array(*(F.lit(x) for x in sorted(kinds)))
-    e = spark.read.parquet(f"{sf_dir}/events.parquet").filter(F.col("event_id") < n)
+    e = spark.read.parquet(f"{sf_dir}/events.parquet")
+    e = e if n is None else e.filter(F.col("event_id") < n)
     k = F.get_json_object("props", "$.k").cast("int")
     kind = F.lit("S")
     for name, x in kinds.items():

@@ -36,3 +36,17 @@ def test_tariff_bounds(spark, sf, name):
 def test_max_variance_of_the_table(spark, sf):
     exact, upper = QUERIES["g05_max_variance"](spark, sf).filter("rho = 5000").first(), QUERIES["g11_relaxed"](spark, sf).first()
     assert exact.max_variance**0.5 == pytest.approx(upper.upper_sd, rel=0.01)
+
+
+@pytest.mark.parametrize("name", ["f04_split_dml", "f05_update_bounds"])
+def test_trace_load(spark, sf, name):
+    _same(spark, sf, name)
+
+
+def test_trace_bounds(spark, sf):
+    events = spark.read.parquet(f"{sf}/events.parquet").count()
+    assert QUERIES["f08_diff_intervals"](spark, sf).count() == events and QUERIES["f10_widened"](spark, sf).count() == 2 * events
+    assert QUERIES["f07_trace_violations"](spark, sf).first().violations == 0
+    bounds = QUERIES["f06_intervals"](spark, sf)
+    known = bounds.filter("low = high").select("id").distinct()
+    assert bounds.count() == 2 * events and known.filter("id % 40 <> 0").count() > 0
