@@ -50,3 +50,8 @@ def test_trace_bounds(spark, sf):
     bounds = QUERIES["f06_intervals"](spark, sf)
     known = bounds.filter("low = high").select("id").distinct()
     assert bounds.count() == 2 * events and known.filter("id % 40 <> 0").count() > 0
+
+
+@pytest.mark.parametrize("name", ["op_range_join", "op_unpivot", "w07_signature"])
+def test_relational(spark, sf, name):
+    _same(spark, sf, name)
