@@ -4,8 +4,8 @@ In DataFrame operations only.  A rule is a host and a path prefix; it fits the h
 fitting rule decides.  URLs that no rule fits are judged by templates:
 
 1. *Tree.*  Per host, paths descend a tree segment by segment.  A segment is variable if it is a number or holds digits,
-   or if its node has many children with few pages each; variable segments become a wildcard.  Segments under ``LEVELS``
-   are kept by their shape only.
+   or if its node has many children with few pages each; variable segments become a wildcard.  The levels go on until no
+   path has a further segment; a path alone in its node is named to its end at once, with what its levels would give.
 2. *Merging.*  Literal siblings whose children have the same shapes are one branch unless their evidence differs: a
    two-proportion test tells a sibling's block rate from the pooled rate of these siblings.  Siblings without evidence
    join the branch, so that labels reach pages that no rule fits.
@@ -22,12 +22,13 @@ host's) is rejected; hosts are lower-cased in A-Z only; repeated rows are judged
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from bestpick.llm import common as C
 
-LEVELS = 4
 PURITY = 0.5
 
 #: Fixed values: (host, path prefix, verdict) of the query's explicit rules.
@@ -57,15 +58,16 @@ def shape(segment: Column) -> Column:
     return F.when(segment.isNull(), "end").when(segment == "", "slash").when(segment.rlike("^[0-9]+$"), "number").when(segment.rlike("[0-9]"), "mixed").otherwise("word")
 
 
-def templates(urls: DataFrame, levels: int = LEVELS) -> DataFrame:
+def templates(urls: DataFrame) -> DataFrame:
     """(host, path, template) for the distinct ``urls(host, path, pages, good, bad)``."""
     scratch = C.Scratch(urls.sparkSession)
     segments = F.split(F.regexp_replace("path", "^/", ""), "/")
     now = urls.withColumn("seg", F.when(F.col("path") == "", F.array().cast("array<string>")).otherwise(segments)).withColumn("template", F.lit(""))
-    for level in range(levels):
+    done, level = [], 0
+    while True:
         now = now.withColumns({"s": F.get("seg", F.lit(level)), "next": shape(F.get("seg", F.lit(level + 1)))})
-        children = scratch.write(now.groupBy("host", "template", "s").agg(F.sum("pages").alias("pages"), F.sum("good").alias("good"), F.sum("bad").alias("bad"), F.array_join(F.array_sort(F.collect_set("next")), "+").alias("shapes")), f"children-{level}")
-        node = children.groupBy("host", "template").agg(F.count("s").alias("n_children"), F.sum("pages").alias("n_pages"))
+        children = scratch.write(now.groupBy("host", "template", "s").agg(F.sum("pages").alias("pages"), F.sum("good").alias("good"), F.sum("bad").alias("bad"), F.count(F.lit(1)).alias("paths"), F.array_join(F.array_sort(F.collect_set("next")), "+").alias("shapes")), f"children-{level}")
+        node = children.groupBy("host", "template").agg(F.count("s").alias("n_children"), F.sum("pages").alias("n_pages"), F.sum("paths").alias("n_paths"))
         crowded = (F.col("n_children") >= 8) & (F.col("n_pages") < 4 * F.col("n_children"))
         kinds = scratch.write(children.join(node, ["host", "template"]).withColumn("wild", F.col("s").isNotNull() & (shape(F.col("s")).isin("number", "mixed") | crowded)), f"kinds-{level}")
         pool = kinds.filter("not wild and s is not null").groupBy("host", "template", "shapes").agg(F.sum("good").alias("all_good"), F.sum("bad").alias("all_bad"))
@@ -79,11 +81,19 @@ def templates(urls: DataFrame, levels: int = LEVELS) -> DataFrame:
             .when((told == 0) | alike, F.concat(F.lit("/<"), "shapes", F.lit(">")))
             .otherwise(F.concat(F.lit("/"), "s"))
         )
-        named = kinds.join(pool, ["host", "template", "shapes"], "left").select("host", "template", F.coalesce("s", F.lit("\0")).alias("k"), name.alias("step"))
-        now = now.withColumn("k", F.coalesce("s", F.lit("\0"))).join(named, ["host", "template", "k"]).withColumn("template", F.concat("template", "step")).drop("k", "step", "s", "next")
-        now = scratch.write(now, f"level-{level}")  # the next level reads it twice
-    rest = F.transform(F.slice("seg", levels + 1, F.greatest(F.lit(0), F.size("seg") - levels)), lambda x: F.concat(F.lit("/"), shape(x)))
-    return now.withColumn("template", F.concat("template", F.array_join(rest, ""))).drop("seg")
+        named = kinds.join(pool, ["host", "template", "shapes"], "left").select("host", "template", F.coalesce("s", F.lit("\0")).alias("k"), name.alias("step"), "n_paths")
+        now = now.withColumn("k", F.coalesce("s", F.lit("\0"))).join(named, ["host", "template", "k"]).withColumn("template", F.concat("template", "step"))
+        level += 1
+        alone = F.col("n_paths") == 1
+        rest = F.transform(F.sequence(F.lit(level), F.size("seg") - 1), lambda i: F.when(shape(F.get("seg", i)).isin("number", "mixed"), "/*").otherwise(F.concat(F.lit("/<"), shape(F.get("seg", i + 1)), F.lit(">"))))
+        now = now.withColumn("template", F.when(alone & (F.size("seg") > level), F.concat("template", F.array_join(rest, ""))).otherwise(F.col("template")))
+        now = scratch.write(now.withColumn("open", ~alone & (F.size("seg") >= level)).drop("k", "step", "s", "next", "n_paths"), f"level-{level}")  # the next level reads it twice
+        done.append(now.filter("not open"))
+        now = now.filter("open").drop("open")
+        if now.filter(F.size("seg") > level).isEmpty():  # the others have ended
+            done.append(now.withColumn("open", F.lit(True)))
+            break
+    return reduce(DataFrame.unionByName, done).drop("seg", "open")
 
 
 def judge(pages: DataFrame, rules: list[tuple[str, str, str]] | None = None, purity: float = PURITY) -> DataFrame:
