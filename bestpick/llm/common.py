@@ -10,6 +10,7 @@ import atexit
 import tempfile
 import uuid
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -48,7 +49,8 @@ class Scratch:
 
     def write(self, df: DataFrame, name: str) -> DataFrame:
         path = f"{self.root}/{name}"
-        df.write.mode("overwrite").parquet(path)
+        with shuffles_removed(self.spark):
+            df.write.mode("overwrite").parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
     def drop(self, name: str) -> None:
@@ -64,12 +66,16 @@ class Scratch:
             self.drop("")
 
 
-def release(spark: SparkSession) -> None:
-    """Lets Spark's cleaner remove the shuffle files of plans that nothing refers to any more."""
-    import gc
-
-    gc.collect()
-    spark._jvm.System.gc()
+@contextmanager
+def shuffles_removed(spark: SparkSession) -> Iterator[None]:
+    """Spark removes the shuffle files of each statement run in here as soon as the statement has ended."""
+    name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -295,28 +301,58 @@ def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
 
 # ------------------------------------------------------------------ packed rows between stages
 
-PACKED = pa.schema([("key", pa.int64()), ("kind", pa.int32()), ("a", pa.binary()), ("b", pa.binary()), ("c", pa.binary()), ("d", pa.binary()), ("e", pa.binary())])
+PACKED = pa.schema([("key", pa.int64()), ("kind", pa.int32()), *((name, pa.binary()) for name in "abcdefg")])
+_OUT_ROWS, _OUT_BYTES = 500, 1 << 20
+
+
+def _batched(rows: Iterator[dict], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    held, size = [], 0
+    for row in rows:
+        held.append(row)
+        size += sum(len(x) for x in row.values() if isinstance(x, (bytes, np.ndarray)))
+        if len(held) >= _OUT_ROWS or size >= _OUT_BYTES:
+            yield pa.RecordBatch.from_pylist(held, schema=schema)
+            held, size = [], 0
+    if held:
+        yield pa.RecordBatch.from_pylist(held, schema=schema)
 
 
 def mapped(df: DataFrame, rows_of, schema: pa.Schema = PACKED) -> DataFrame:
     """``rows_of`` gets a task's record batches and yields dicts; absent columns are null."""
     from pyspark.sql.pandas.types import from_arrow_schema
 
-    def run(batches):
-        for row in rows_of(batches):
-            yield pa.RecordBatch.from_pylist([row], schema=schema)
+    return df.mapInArrow(lambda batches: _batched(rows_of(batches), schema), from_arrow_schema(schema))
 
-    return df.mapInArrow(run, from_arrow_schema(schema))
+
+def _by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[list[dict]]:
+    """The rows of one key after another, from batches in the order of their keys."""
+    held: list[dict] = []
+    for batch in batches:
+        for at in range(0, batch.num_rows, 64):
+            for row in batch.slice(at, 64).to_pylist():
+                if held and row["key"] != held[0]["key"]:
+                    yield held
+                    held = []
+                held.append(row)
+    if held:
+        yield held
 
 
 def by_key(df: DataFrame, parts: int, rows_of, schema: pa.Schema = PACKED) -> DataFrame:
-    """``rows_of`` gets the rows of one key as dicts and gives dicts."""
+    """``rows_of`` gets the rows of one key as dicts and gives dicts.
+
+    The key modulo ``parts`` is the partition, so keys under ``parts`` never meet in a task; keys that do meet are
+    sorted by Spark and go through Python one after the other.
+    """
     from pyspark.sql.pandas.types import from_arrow_schema
 
-    def run(key, table):
-        return pa.Table.from_pylist(list(rows_of(table.to_pylist())), schema=schema)
+    def run(batches):
+        for rows in _by_key(batches):
+            yield from _batched(rows_of(rows), schema)
+        pa.default_memory_pool().release_unused()
 
-    return df.repartition(parts, "key").groupBy("key").applyInArrow(run, from_arrow_schema(schema))
+    placed = df.repartitionById(parts, F.pmod("key", F.lit(parts)).cast("int"))
+    return placed.sortWithinPartitions("key").mapInArrow(run, from_arrow_schema(schema))
 
 
 def column(rows: list[dict], name: str, kind) -> np.ndarray:

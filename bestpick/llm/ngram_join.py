@@ -4,9 +4,10 @@ A document is the set of its distinct n-word shingles (64-bit hashes).  Two diff
 ``100 * |x and y| >= percent * |x or y|``.  The join runs in these steps:
 
 1. *Classes.*  Documents with equal sets form one class (the set's digest is its id), so exact copies are never paired.
-2. *Document frequency.*  A map task gathers sets and sends every shingle of a distinct set once, packed by hash range
-   with the set's place in the gathering; a range task counts them and answers the gatherings for shingles of several
-   sets.  A shingle of one set cannot match and is only counted from here on.
+2. *Document frequency.*  A map task gathers sets and sends every shingle of its distinct sets once with its count,
+   packed by hash range with the place of one set in the gathering; a range task adds the counts and answers the
+   gatherings for shingles of several sets.  Places of further sets stay with the gathering, so a shingle of very many
+   documents reaches its range once for each gathering.  A shingle of one set cannot match and is only counted from here on.
 3. *Rare-first prefix.*  A class orders its shingles by (frequency, hash).  With more single shingles than the
    prefix is long it has no partner at all and leaves; otherwise its remaining prefix shingles become postings.
 4. *Links.*  For each posting list one pivot (the class with the fewest shingles of its own) is compared with the rest:
@@ -47,21 +48,26 @@ def _sets(batches: Iterator[pa.RecordBatch], n: int, parts: int) -> Iterator[dic
     from pyspark import TaskContext
 
     ids, digests, sizes, held, owner, count, start = [], [], [], [], [], 0, 0
-    name = TaskContext.get().partitionId() << 24
+    name = TaskContext.get().partitionId()
 
     def flush() -> Iterator[dict]:
         if not ids:
             return
         d = np.concatenate(digests)
         own = {"d": C.pack(np.array([name]))}
-        yield own | {"key": name % parts, "kind": 1, "a": C.pack(np.concatenate(ids)), "b": C.pack(d), "c": C.pack(np.concatenate(sizes))}
+        yield {"key": name, "kind": 1, "a": C.pack(np.concatenate(ids)), "b": C.pack(d), "c": C.pack(np.concatenate(sizes))}
         _, first, same = np.unique(d, return_index=True, return_inverse=True)
         sends = first[same] == np.arange(len(d))  # equal sets of a gathering send their shingles once
         h, o = np.concatenate(held), np.concatenate(owner)
         h, o = h[sends[o]], o[sends[o]]
         order = np.argsort(h)
         h, o = h[order], o[order]
-        for row in C.scattered(_range(h, parts), {"a": h, "b": o}):
+        new = C.runs(h)
+        if not new.all():
+            yield {"key": name, "kind": 2, "a": C.pack(h[~new]), "b": C.pack(o[~new])}
+        many = np.diff(np.append(np.flatnonzero(new), len(h))).astype(np.uint32)
+        h, o = h[new], o[new]
+        for row in C.scattered(_range(h, parts), {"a": h, "b": o, "c": many}):
             yield row | own | {"kind": 0}
 
     for rows, data, offsets in C.chunks(batches, limit=C.CHUNK):
@@ -86,7 +92,7 @@ def _sets(batches: Iterator[pa.RecordBatch], n: int, parts: int) -> Iterator[dic
         if count >= GATHER or start >= 1 << 20:
             yield from flush()
             ids, digests, sizes, held, owner, count, start = [], [], [], [], [], 0, 0
-            name += 1
+            name += 1 << 32
     yield from flush()
 
 
@@ -95,29 +101,25 @@ def _range(h: np.ndarray, parts: int) -> np.ndarray:
     return (((h >> C.U(32)) * C.U(parts)) >> C.U(32)).astype(np.int64)
 
 
-def _frequencies(parts: int):
+def _frequencies(rows: list[dict]) -> Iterator[dict]:
     """Number of sets for each shingle of a range, sent back to the gatherings for shingles of several sets."""
-
-    def run(rows: list[dict]) -> Iterator[dict]:
-        yield from (r for r in rows if r["kind"] == 1)
-        rows = [r for r in rows if r["kind"] == 0]
-        if not rows:
-            return
-        parts_of = [C.unpack(r["a"], C.U) for r in rows]
-        h = np.concatenate(parts_of)
-        order = np.argsort(h, kind="stable")
-        first = C.runs(h[order])
-        df = np.empty(len(h), np.uint32)
-        df[order] = np.diff(np.append(np.flatnonzero(first), len(h)))[np.cumsum(first) - 1]
-        at = 0
-        for r, own in zip(rows, parts_of, strict=True):
-            f = df[at : at + len(own)]
-            at += len(own)
-            keep = f > 1
-            if keep.any():
-                yield {"key": int(C.unpack(r["d"], np.int64)[0] % parts), "kind": 0, "a": C.pack(own[keep]), "b": C.pack(C.unpack(r["b"], np.uint32)[keep]), "c": C.pack(f[keep]), "d": r["d"]}
-
-    return run
+    yield from (r for r in rows if r["kind"] > 0)
+    rows = [r for r in rows if r["kind"] == 0]
+    if not rows:
+        return
+    parts_of = [C.unpack(r["a"], C.U) for r in rows]
+    h, many = np.concatenate(parts_of), C.column(rows, "c", np.uint32)
+    order = np.argsort(h, kind="stable")
+    first = C.runs(h[order])
+    df = np.empty(len(h), np.uint32)
+    df[order] = np.add.reduceat(many[order], np.flatnonzero(first)).astype(np.uint32)[np.cumsum(first) - 1]
+    at = 0
+    for r, own in zip(rows, parts_of, strict=True):
+        f = df[at : at + len(own)]
+        at += len(own)
+        keep = f > 1
+        if keep.any():
+            yield {"key": int(C.unpack(r["d"], np.int64)[0]), "kind": 0, "a": C.pack(own[keep]), "b": C.pack(C.unpack(r["b"], np.uint32)[keep]), "c": C.pack(f[keep])}
 
 
 _CLASS = pa.schema([("kind", pa.int32()), ("digest", pa.int64()), ("size", pa.int64()), ("alone", pa.int64()), ("toks", pa.list_(pa.int64())), ("parts", pa.list_(pa.int32())), ("a", pa.binary()), ("b", pa.binary()), ("c", pa.binary())])
@@ -129,9 +131,12 @@ def _prefixes(percent: int):
     def run(rows: list[dict]) -> Iterator[dict]:
         for info in (r for r in rows if r["kind"] == 1):
             yield {k: info[k] for k in ("kind", "a", "b", "c")}
-            own = [r for r in rows if r["kind"] == 0 and r["d"] == info["d"]]
+            own, further = ([r for r in rows if r["kind"] == kind] for kind in (0, 2))
             digest, sizes = C.unpack(info["b"], C.U).view(np.int64), C.unpack(info["c"], np.uint32)
             h, o, df = C.column(own, "a", C.U), C.column(own, "b", np.uint32), C.column(own, "c", np.uint32)
+            if further:
+                by, more = np.argsort(h), C.column(further, "a", C.U)
+                h, o, df = np.concatenate((h, more)), np.concatenate((o, C.column(further, "b", np.uint32))), np.concatenate((df, df[by][np.searchsorted(h[by], more)]))
             order = np.lexsort((h, df, o))
             h, o = h[order], o[order]
             edges = np.append(np.flatnonzero(C.runs(o)), len(o))
@@ -181,13 +186,11 @@ def link_classes(docs: DataFrame, n: int = 4, percent: int = 85, pivot_rounds: i
     scratch = scratch or C.Scratch(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     parts = max(2 * C.parallelism(spark), C.text_bytes(docs) // (6 * RANGE) + 1)
-    counted = C.by_key(C.mapped(docs, lambda it: _sets(it, n, parts)), parts, _frequencies(parts))
+    counted = C.by_key(C.mapped(docs, lambda it: _sets(it, n, parts)), parts, _frequencies)
     found = scratch.write(C.by_key(counted, parts, _prefixes(percent), _CLASS), "found")
-    C.release(spark)
     members = found.filter("kind = 1").select("a", "b", "c").mapInArrow(_members, "doc_id long, digest long, n_shingles long")
     # equal sets of different gatherings have equal rows
     classes = scratch.write(found.filter("kind = 0").select("digest", "size", "alone", "toks", "parts").dropDuplicates(["digest"]), "distinct")
-    C.release(spark)
 
     reach = F.expr(f"size - ({percent} * size + 99) div 100 + 1 - alone").cast("int")
     posts = scratch.write(classes.select("digest", "size", "alone", "parts", F.posexplode(F.slice("toks", 1, reach)).alias("i", "tok")).select("tok", "digest", "size", "alone", "parts", (F.col("alone") + F.col("i") + 1).alias("pos")), "postings")
@@ -214,7 +217,6 @@ def link_classes(docs: DataFrame, n: int = 4, percent: int = 85, pivot_rounds: i
             break
         links = fresh if links is None else links.union(fresh)
         labels = C.components(links, scratch, f"components-{step}")
-        C.release(spark)
     scratch.drop("postings")
     if labels is None:
         labels = spark.createDataFrame([], "node long, label long")
@@ -240,8 +242,7 @@ def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     scratch = C.Scratch(spark)
     found = components(docs, n, percent, scratch).filter("component_id < doc_id").select(F.col("doc_id").alias("linked_id")).distinct()
     found = C.Scratch(spark).write(found, "linked")
-    scratch.drop("")  # the join's own tables and shuffles go before the texts are shuffled
-    C.release(spark)
+    scratch.drop("")  # the join's own tables go before the texts are shuffled
     return docs.join(found, docs["doc_id"] == found["linked_id"], "left_anti")
 
 
