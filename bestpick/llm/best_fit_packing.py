@@ -49,11 +49,12 @@ def _byte_of() -> dict[str, int]:
 
 @cache
 def encoder(path: str):
-    """``ids(text)`` of a byte-level BPE file of the tokenizers library, special tokens' strings being ordinary text.
+    """``ids(text)`` of a byte-level BPE file as the tokenizers library gives them without adding special tokens.
 
     Ids of these files follow the order of the merges, so the ids serve tiktoken's encoder as ranks; it gives the
-    library's ids several times faster (the tests compare both).  Files with another model, normaliser or splitting
-    go through the library itself.
+    library's ids several times faster (the tests compare both).  A special token's string inside a text is that token,
+    as by the library's default.  Files with another model, normaliser or splitting, or with added tokens that take
+    more than their own string, go through the library itself.
     """
     import json
     import os
@@ -62,18 +63,19 @@ def encoder(path: str):
         told = json.load(f)
     model, before = told["model"], told.get("pre_tokenizer") or {}
     known = model.get("type") == "BPE" and not told.get("normalizer") and before.get("type") == "ByteLevel" and not before.get("add_prefix_space") and before.get("use_regex", True)
-    if known:
+    added = {x["content"]: x["id"] for x in told.get("added_tokens", [])}
+    plain = not any(x.get(flag) for x in told.get("added_tokens", []) for flag in ("single_word", "lstrip", "rstrip"))
+    if known and plain and not any(a != b and a.startswith(b) for a in added for b in added):
         import tiktoken
 
-        byte_of, added = _byte_of(), {x["content"] for x in told.get("added_tokens", [])}
+        byte_of = _byte_of()
         ranks = {bytes(byte_of[c] for c in token): i for token, i in model["vocab"].items() if token not in added}
-        own = tiktoken.Encoding("own", pat_str=_SPLIT, mergeable_ranks=ranks, special_tokens={})
-        return lambda text: np.array(own.encode_ordinary(text), np.uint32)
+        own = tiktoken.Encoding("own", pat_str=_SPLIT, mergeable_ranks=ranks, special_tokens=added)
+        return lambda text: np.array(own.encode(text, allowed_special="all") if any(a in text for a in added) else own.encode_ordinary(text), np.uint32)
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
     library = Tokenizer.from_file(path)
-    library.encode_special_tokens = True
     return lambda text: np.array(library.encode(text, add_special_tokens=False).ids, np.uint32)
 
 
