@@ -11,17 +11,20 @@ Seeds of the benchmark are joined to the documents' words in one scan: a block o
 benchmark is taken in several blocks, one scan for each.  Before tiling, the share of the item's words that stand in any
 shared seed bounds the coverage from above, and pairs under the threshold leave.
 
-Defined cases: null and empty texts match nothing; items with fewer than ``min_match`` words are never matched; repeated
-items and documents are matched row by row and reported once for each pair of ids; null ids are reported as null; other
-columns are kept by ``clean`` as they are.
+Defined cases: null and empty texts match nothing; items with fewer than ``min_match`` words are never matched; rows that
+repeat an id, of documents or items, are matched one by one and reported once for each pair of ids, with the figures of the
+pair of rows that matched the largest share; null ids are reported as null; ``clean`` judges each row by its own text, with or
+without id, and keeps all other columns as they are.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -123,18 +126,17 @@ def _covered(places: np.ndarray, n: int) -> int:
     return int(np.minimum(np.diff(places), n).sum() + n) if len(places) else 0
 
 
-def _matches(batches: Iterator[pa.RecordBatch], block: Block, min_match: int, percent: int) -> Iterator[pa.RecordBatch]:
+def _found(batches: Iterator[pa.RecordBatch], block: Block, min_match: int, percent: int) -> Iterator[tuple[pa.RecordBatch, list[tuple[int, int, int, int, int]]]]:
+    """Rows with their (row, number of the item, matched, words, tiles)."""
     for rows, data, offsets in C.chunks(batches):
         words, where = words_of(data, offsets)
         gram, at = C.grams(words, where, min_match)
         lo = np.searchsorted(block.seed, gram, "left")
         hit = np.flatnonzero((lo < len(block.seed)) & (block.seed[np.minimum(lo, len(block.seed) - 1)] == gram)) if len(block.seed) else np.zeros(0, int)
-        if not len(hit):
-            continue
         found = []
         for row in np.unique(where[at[hit]]):
             own = hit[where[at[hit]] == row]
-            distinct, back = np.unique(gram[own], return_inverse=True)
+            distinct = np.unique(gram[own])
             first, last = np.searchsorted(block.seed, distinct, "left"), np.searchsorted(block.seed, distinct, "right")
             seeds = np.concatenate([np.arange(a, b) for a, b in zip(first, last, strict=True)])
             for item in np.unique(block.item[seeds]):
@@ -154,31 +156,52 @@ def _matches(batches: Iterator[pa.RecordBatch], block: Block, min_match: int, pe
                 got = tiles(text.tolist(), part, min_match)
                 matched = sum(k for _, _, k in got)
                 if matched * 100 >= percent * len(text):
-                    found.append((rows.column("doc_id")[int(row)].as_py(), block.ids[item], matched, len(text), len(got)))
+                    found.append((int(row), int(item), matched, len(text), len(got)))
+        yield rows, found
+
+
+def _pairs(batches: Iterator[pa.RecordBatch], block: Block, min_match: int, percent: int) -> Iterator[pa.RecordBatch]:
+    for rows, found in _found(batches, block, min_match, percent):
         if found:
-            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*found, strict=True), (pa.int64(),) * 5, strict=True)], ["doc_id", "item_id", "matched", "words", "tiles"])
+            row, item, *figures = zip(*found, strict=True)
+            ids = [rows.column("doc_id").take(pa.array(row, pa.int64())), pa.array([block.ids[i] for i in item], pa.int64())]
+            yield pa.RecordBatch.from_arrays([*ids, *(pa.array(x, pa.int64()) for x in figures)], ["doc_id", "item_id", "matched", "words", "tiles"])
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: int = 50) -> DataFrame:
-    """(doc_id, item_id, matched, words, tiles) for the pairs whose tiles cover enough of the item's words."""
-    spark = docs.sparkSession
-    ship(spark)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+def _without(batches: Iterator[pa.RecordBatch], block: Block, min_match: int, percent: int) -> Iterator[pa.RecordBatch]:
+    for rows, found in _found(batches, block, min_match, percent):
+        if found:
+            clean_ = np.ones(rows.num_rows, bool)
+            clean_[[row for row, *_ in found]] = False
+            rows = rows.filter(pa.array(clean_))
+        yield rows
+
+
+def _blocks(benchmark: DataFrame, min_match: int) -> Iterator[Broadcast]:
+    """The benchmark in broadcast blocks of bounded size."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text")
     blocks = int(C.text_bytes(items) // (2 * BLOCK_WORDS) + 1)  # a word and its gap have two bytes at least
-    out = None
     for k in range(blocks):
         own = items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
-        block = spark.sparkContext.broadcast(Block([tuple(r) for r in own.collect()], min_match))
-        got = docs.mapInArrow(lambda it, b=block: _matches(it, b.value, min_match, percent), "doc_id long, item_id long, matched long, words long, tiles long")
-        out = got if out is None else out.union(got)
-    return out.groupBy("doc_id", "item_id").agg(F.max("matched").alias("matched"), F.max("words").alias("words"), F.max("tiles").alias("tiles"))
+        yield items.sparkSession.sparkContext.broadcast(Block([tuple(r) for r in own.collect()], min_match))
+
+
+def leaks(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: int = 50) -> DataFrame:
+    """(doc_id, item_id, matched, words, tiles) for the pairs whose tiles cover enough of the item's words."""
+    ship(docs.sparkSession)
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    schema = "doc_id long, item_id long, matched long, words long, tiles long"
+    found = [docs.mapInArrow(lambda it, b=block: _pairs(it, b.value, min_match, percent), schema) for block in _blocks(benchmark, min_match)]
+    most = F.max(F.struct((F.col("matched") / F.col("words")).alias("share"), "matched", "words", "tiles")).alias("x")
+    return reduce(DataFrame.union, found).groupBy("doc_id", "item_id").agg(most).select("doc_id", "item_id", "x.matched", "x.words", "x.tiles")
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: int = 50) -> DataFrame:
-    """The documents without a leak, with all their columns; documents without id are kept."""
-    found = leaks(docs, benchmark, min_match, percent).select(F.col("doc_id").alias("leaked")).distinct()
-    return docs.join(found, docs["doc_id"] == found["leaked"], "left_anti")
+    """The rows without a leak, with all their columns; one scan, nothing is shuffled."""
+    ship(docs.sparkSession)
+    for block in _blocks(benchmark, min_match):
+        docs = docs.mapInArrow(lambda it, b=block: _without(it, b.value, min_match, percent), docs.schema)
+    return docs
 
 
 def op6_decontamination(spark, sf_dir: str) -> DataFrame:
