@@ -1,10 +1,13 @@
 """WARC archives: a writer with revisit records, and a reader that salvages what it can from damaged files.
 
-Writing.  Each row becomes a record.  Of records with equal payloads of at least ``least`` bytes the one with the smallest
-id is the response, the others revisit it and carry no payload; smaller payloads are all responses.  Equal payloads are
-found by digest, with map-side minima, so a hot payload sends one row for each task.  Files are written by Spark's text
-writer with the record bytes as they are (each record ends with the line end that the writer adds), so they lie wherever
-the cluster's file system is, and a task that runs again writes its file again.
+Writing.  Each row becomes a record in a gzip member of its own.  Of records with equal payloads of at least ``least``
+bytes the one with the smallest id is the response, the others revisit it and carry no payload; smaller payloads are all
+responses.  Equal payloads are found by digest, without the payloads, with map-side minima; a payload with more than one in
+``HOT`` of all rows (so there are fewer than ``HOT`` of them) is joined by broadcast, the others by key.  Payloads are
+shuffled once at most, to the revisits of their ids, and not at all where Spark finds the revisits small enough to
+broadcast.  Files are written by Spark's text writer in bundles of members (the line end that it adds is the zero byte that
+ends a gzip member of under 16 MiB; after longer ones an empty member stands), so they lie wherever the cluster's file system
+is, and a task that runs again writes its files again.
 
 Reading.  A file's records are checked in order: version line, headers, length, the two line ends after the block, and the
 block's digest.  After a failed check the reader searches for the next version line at a line start (in compressed files
@@ -19,6 +22,7 @@ payload give one response each (a record never revisits its own id); other colum
 from __future__ import annotations
 
 import base64
+import gzip
 import hashlib
 import re
 import zlib
@@ -31,7 +35,9 @@ from pyspark.sql import functions as F
 from bestpick.llm import common as C
 
 _VERSION = b"WARC/1.1\r\n"
-FILE_BYTES = 16 << 20
+#: Bytes of a bundle of gzip members, and bundles of a file.
+BUNDLE, BUNDLES = 2 << 20, 8
+HOT = 10_000
 
 
 def digest_of(payload: bytes) -> str:
@@ -55,29 +61,56 @@ def record(page: int | None, url: str | None, payload: bytes, refers_to: int | N
 # ------------------------------------------------------------------ writing
 
 
+def revisits(rows: DataFrame, least: int = 0) -> DataFrame:
+    """(revisit_id, refers_to) for the rows of ``rows(page_id, payload)`` that revisit another."""
+    own = rows.select("page_id", F.sha1("payload").alias("sha"), F.octet_length("payload").alias("n")).filter((F.col("n") >= least) & F.col("page_id").isNotNull())
+    first = own.groupBy("sha", "n").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("copies")).filter("copies > 1")
+    scratch = C.Scratch(rows.sparkSession)
+    own, first = scratch.write(own, "digests"), scratch.write(first, "first")
+    hot = first.filter(F.col("copies") > rows.count() // HOT)
+    rest = own.join(F.broadcast(hot.select("sha", "n")), ["sha", "n"], "left_anti").join(first, ["sha", "n"])
+    both = own.join(F.broadcast(hot), ["sha", "n"]).select("page_id", "first").union(rest.select("page_id", "first"))
+    found = scratch.write(both.filter("page_id > first").select(F.col("page_id").alias("revisit_id"), F.col("first").alias("refers_to")).distinct(), "revisits")
+    scratch.drop("digests")
+    scratch.drop("first")
+    return found
+
+
 def plan(pages: DataFrame, least: int = 0) -> DataFrame:
     """``pages(page_id, url, payload)`` with ``refers_to`` for the rows that revisit another."""
-    own = pages.withColumns({"sha": F.sha1("payload"), "n": F.octet_length("payload")})
-    first = own.filter((F.col("n") >= least) & F.col("page_id").isNotNull()).groupBy("sha", "n").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("copies")).filter("copies > 1")
-    revisits = own.select("page_id", "sha", "n").join(first, ["sha", "n"]).filter("page_id > first").select(F.col("page_id").alias("revisit_id"), F.col("first").alias("refers_to")).distinct()
-    return own.drop("sha", "n").join(revisits, F.col("page_id") == F.col("revisit_id"), "left").drop("revisit_id")
+    found = revisits(pages, least)
+    known = pages.filter("page_id is not null").join(found, F.col("page_id") == F.col("revisit_id"), "left").drop("revisit_id")
+    return known.union(pages.filter("page_id is null").withColumn("refers_to", F.lit(None).cast("long")))
+
+
+_EMPTY_MEMBER = gzip.compress(b"", mtime=0)
+
+
+def member(data: bytes, level: int = 4) -> bytes:
+    """A gzip member whose last byte is 0, followed by an empty one where its length does not give that."""
+    out = gzip.compress(data, level, mtime=0)
+    return out if out[-1] == 0 else out + _EMPTY_MEMBER
 
 
-def write(pages: DataFrame, path: str, least: int = 0, file_bytes: int = FILE_BYTES) -> None:
-    """Plain WARC files of about ``file_bytes`` each under ``path``; needs page_id, url and html."""
+def write(pages: DataFrame, path: str, least: int = 0, bundle: int = BUNDLE) -> None:
+    """Compressed WARC files of about ``BUNDLES`` bundles each under ``path``; needs page_id, url and html."""
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce("html", F.lit("")).cast("binary").alias("payload"))
-    size = rows.agg(F.sum(F.octet_length("payload") + 400)).first()[0] or 0
-    files = int(size // file_bytes + 1)
 
     def records(batches) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
         for batch in batches:
-            for lo in range(0, batch.num_rows, 64):
-                part = batch.slice(lo, 64).to_pylist()
-                # the text writer ends each row with the line end that is taken off here
-                yield pa.RecordBatch.from_arrays([pa.array([record(r["page_id"], r["url"], r["payload"], r["refers_to"])[:-1] for r in part], pa.binary())], ["record"])
+            for page, url, payload, refers_to in zip(batch.column("page_id"), batch.column("url"), batch.column("payload"), batch.column("refers_to"), strict=True):
+                held.append(member(record(page.as_py(), url.as_py(), payload.as_py(), refers_to.as_py())))
+                size += len(held[-1])
+                if size >= bundle:
+                    yield pa.RecordBatch.from_arrays([pa.array([b"".join(held)[:-1]], pa.binary())], ["record"])
+                    held, size = [], 0
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array([b"".join(held)[:-1]], pa.binary())], ["record"])
 
-    dealt = plan(rows, least).repartition(max(files, 1), F.xxhash64("page_id", "url"))
-    dealt.mapInArrow(records, "record binary").select(F.col("record").cast("string").alias("value")).write.mode("overwrite").text(path)
+    made = plan(rows, least).mapInArrow(records, "record binary").select(F.col("record").cast("string").alias("value"))
+    with C.shuffles_removed(pages.sparkSession):
+        made.write.mode("overwrite").option("lineSep", "\0").option("maxRecordsPerFile", BUNDLES).text(path)
 
 
 # ------------------------------------------------------------------ salvage reading
@@ -124,32 +157,43 @@ def salvage(data: bytes, base: int = 0) -> Iterator[dict]:
         at = end
 
 
+_MAGIC = b"\x1f\x8b\x08"
+
+
+def _member(data: bytes, at: int) -> tuple[bytes, int] | None:
+    """Plain bytes of the gzip member at a place and the place after it; its checks are zlib's."""
+    if data[at : at + 3] != _MAGIC:
+        return None
+    opened, plain, view = zlib.decompressobj(31), [], memoryview(data)
+    while not opened.eof:
+        if at >= len(data):
+            return None
+        try:
+            plain.append(opened.decompress(view[at : at + 65536]))
+        except zlib.error:
+            return None
+        at = min(at + 65536, len(data))
+    return b"".join(plain), at - len(opened.unused_data)
+
+
 def salvage_file(data: bytes) -> Iterator[dict]:
     """Plain archives, or archives of gzip members; a damaged member is a gap up to the next one that can be opened."""
-    if data[:2] != b"\x1f\x8b" and not (data[:5] != b"WARC/" and b"\x1f\x8b\x08" in data[:65536]):
+    if data[:2] != b"\x1f\x8b" and not (data[:5] != b"WARC/" and _MAGIC in data[:65536]):
         yield from salvage(data)
         return
     at = 0
     while at < len(data):
-        gap = at
-        while at >= 0:
-            member = zlib.decompressobj(31)
-            try:
-                if data[at : at + 3] != b"\x1f\x8b\x08":
-                    raise zlib.error
-                plain = member.decompress(data[at:])
-                if not member.eof:
-                    raise zlib.error
-                break
-            except zlib.error:
-                at = data.find(b"\x1f\x8b\x08", at + 1)
+        gap, got = at, None
+        while at >= 0 and not (got := _member(data, at)):
+            at = data.find(_MAGIC, at + 1)
         if at != gap:
             yield {"gap": gap, "end": at if at >= 0 else len(data), "reason": "gzip member"}
-        if at < 0:
+        if not got:
             return
+        plain, end = got
         for x in salvage(plain):
-            yield x | ({"offset": at} if "head" in x else {"gap": at, "end": len(data) - len(member.unused_data)})
-        at = len(data) - len(member.unused_data)
+            yield x | ({"offset": at} if "head" in x else {"gap": at, "end": end})
+        at = end
 
 
 _READ = "file string, offset long, gap_end long, reason string, record_id long, record_type string, target_uri string, payload_digest string, payload_bytes long, refers_to long, payload binary"
