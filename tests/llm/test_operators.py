@@ -12,6 +12,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from bestpick.llm import best_fit_packing, chat_format, common, decontamination, ngram_join, quality_classifier, quality_rules, sharding, suffix_dedup, url_filters, warc
 
@@ -102,6 +103,43 @@ def test_suffix_dedup_cases(spark):
     assert suffix_dedup.digest(frame(spark, [])).count() == 0
 
 
+def test_suffix_dedup_repeated_ids(spark):
+    rng = random.Random(6)
+    long, short, other = ("".join(rng.choice("abcd") for _ in range(n)) for n in (900, 130, 400))
+    rows = [(1, other), (1, long), (1, short), (1, None), (2, long[300:] + short), (3, short), (3, short), (4, "z" + other)]
+    tag = {t: F.xxhash64(F.lit(t or "")) for _, t in rows}
+    tag = dict(zip(tag, spark.range(1).select(*tag.values()).first()))
+    order = sorted({(i, tag[t] if i == 1 else 0, t or "") for i, t in rows})
+    brute = brute_repeats([(k, t) for k, (*_, t) in enumerate(order)], 100)
+    want = collections.Counter((i, *brute[order.index((i, tag[t] if i == 1 else 0, t or ""))]) for i, t in rows)
+    assert collections.Counter(map(tuple, suffix_dedup.digest(frame(spark, rows)).collect())) == want
+
+
+def test_suffix_dedup_hot_anchors(spark, monkeypatch):
+    """Short strings inside very many different contexts: anchors are split, with and without settling before."""
+    rng = random.Random(7)
+    noise = lambda n: "".join(rng.choice("abcdefgh") for _ in range(n))
+    line, longer, whole = noise(60), noise(96), noise(104)
+    rows = [(i, noise(rng.randint(0, 90)) + rng.choice([line, longer, whole, line + "x" + noise(3)]) + noise(rng.randint(0, 90))) for i in range(300)]
+    want = brute_repeats(rows, 100)
+    monkeypatch.setattr(suffix_dedup, "MANY", 5)
+    monkeypatch.setattr(suffix_dedup, "GATHER", 500)
+    scratch = common.Scratch(spark)
+    docs = suffix_dedup.tagged(frame(spark, rows).repartition(3), scratch)
+    split = {r.doc_id: sum(e - s for s, e in _union(r.spans)) for r in suffix_dedup.repeats(docs, scratch=scratch, sorted_windows=200).collect()}
+    assert split == {i: w[1] for i, w in want.items() if w[1]}
+
+
+def _union(spans):
+    out = []
+    for s, e in sorted(tuple(x) for x in spans):
+        if out and s <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], e)
+        else:
+            out.append([s, e])
+    return out
+
+
 def test_deep_shallow_order():
     rng = np.random.default_rng(0)
     base = bytes(rng.integers(97, 99, 6000, dtype=np.uint8))
@@ -119,9 +157,8 @@ def test_packing(spark, docs):
 
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     library = Tokenizer.from_file(path)
-    library.encode_special_tokens = True
     ids_of = best_fit_packing.encoder(path)
-    signs = ["a", " ", "  ", "\n", "\x85", "\xa0", "é", "漢", "½", "'s", "😀", "\x1c", "\r\n", "<|endoftext|>", "_"]
+    signs = ["a", " ", "  ", "\n", "\x85", "\xa0", "é", "漢", "½", "'s", "😀", "\x1c", "\r\n", "<|endoftext|>", "<|endof", "text|>", "_"]
     rng = random.Random(2)
     for _ in range(2000):
         t = "".join(rng.choice(signs) for _ in range(rng.randint(0, 10)))
@@ -177,8 +214,8 @@ def test_decontamination(spark):
     rows = [(1, words_of(rng, 40)), (2, f"{words_of(rng, 5)} {items[0][1].upper()} {words_of(rng, 5)}"), (3, " ".join(w[15:] + ["gap"] + w[:15])), (4, None), (5, ""), (6, " ".join(w[:10])), (7, "too short"), (2, items[0][1])]
     got = {(r.doc_id, r.item_id) for r in decontamination.leaks(frame(spark, rows), bench).collect()}
     assert got == {(2, 0), (3, 3)}
-    kept = decontamination.clean(frame(spark, rows), bench)
-    assert sorted(r.doc_id for r in kept.collect()) == [1, 4, 5, 6, 7] and kept.columns == frame(spark, rows).columns
+    kept = decontamination.clean(frame(spark, [*rows, (None, items[0][1]), (None, "x"), (2, "clean")]), bench)
+    assert sorted(r.doc_id or 0 for r in kept.collect()) == [0, 1, 2, 4, 5, 6, 7] and kept.columns == frame(spark, rows).columns
     assert decontamination.leaks(frame(spark, []), bench).count() == 0
     assert decontamination.leaks(frame(spark, rows), bench.limit(0)).count() == 0
 
@@ -283,6 +320,40 @@ def test_warc(spark, tmp_path):
     assert warc.read(spark, f"file://{tmp_path}/e").count() == 0
 
 
+def test_warc_salvage_on_spark(spark, tmp_path):
+    """Damaged files beside whole ones: all records but the damaged are read, gaps are logged."""
+    pages = spark.createDataFrame([(i, f"u{i}", f"page {i} " * 40) for i in range(40)], "page_id long, url string, html string").coalesce(1)
+    warc.write(pages, f"file://{tmp_path}/w", bundle=300)
+    files = sorted(tmp_path.glob("w/part-*"))
+    assert len(files) > 2 and all(f.read_bytes()[-1] == 0 for f in files)
+    hurt = bytearray(files[0].read_bytes())
+    lost = warc.digest_of(next(warc.salvage_file(bytes(hurt)))["block"])
+    hurt[60:64] = bytes(4)
+    files[0].with_name("hurt").write_bytes(hurt)
+    files[0].unlink()
+    plain = b"".join(warc.record(100 + i, "p", b"plain %d" % i, None) for i in range(3))
+    files[0].with_name("plain").write_bytes(plain[:-3])
+    got = warc.read(spark, f"file://{tmp_path}/w").collect()
+    assert sorted(r.record_id for r in got if not r.reason) == sorted([*range(1, 40), 100, 101])
+    assert lost not in {r.payload_digest for r in got}
+    gaps = {r.file.rsplit("/", 1)[1]: (r.offset, r.gap_end, r.reason) for r in got if r.reason}
+    assert gaps["hurt"][0] == 0 and gaps["hurt"][2] == "gzip member" and gaps["plain"] == (len(plain) // 3 * 2, len(plain) - 3, "no record end")
+
+
+def test_warc_hot_payloads_and_long_records(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(warc, "HOT", 10)
+    rng = random.Random(1)
+    long = "".join(rng.choices("abcdefgh", k=(16 << 20) + 5))
+    rows = [(i, "u", "hot" if i % 3 == 0 else f"own {i // 2}") for i in range(300)] + [(1000, "u", long), (1001, "u", long)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(4)
+    warc.write(pages, f"file://{tmp_path}/w")
+    first = {}
+    for i, _, t in rows:
+        first.setdefault(t, i)
+    got = {r.record_id: (r.payload_bytes, r.payload_digest, r.refers_to) for r in warc.read(spark, f"file://{tmp_path}/w", payload=False).collect()}
+    assert got == {i: (len(t), warc.digest_of(t.encode()), first[t] if first[t] != i else None) for i, _, t in rows}
+
+
 def test_warc_salvage():
     made = [warc.record(i, f"u{i}", b"payload %d" % i * 20, None) for i in range(6)]
     ids = lambda xs: [int(x["head"]["warc-record-id"][10:-1]) for x in xs if "head" in x]
