@@ -1,12 +1,14 @@
 """Quality rules as a short-circuit cascade, in DataFrame expressions only.
 
 Base measures are taken of every whole text.  The rules after them form one CASE expression: a row leaves at the first rule
-that rejects it and later rules are not evaluated for it.  Their order is estimated on a sample: each rule's selectivity
-is its share of rejected rows, its cost the time of one pass of the sample, and rules come by rejection per cost.  The
-order changes what is computed, never the verdict.
+that rejects it and later rules are not evaluated for it.  Their order is estimated on a random sample of the rows that
+pass the base rule.  A rule's cost is the time of one evaluation, measured over as many evaluations of each row as the
+clock needs.  Its selectivity is the share that it rejects of the rows that the rules before it leave.  The next rule is
+always the one with the highest rejection per cost.  The order changes what is computed, never the verdict.
 
 Defined cases: a null text counts as empty and fails the base rule (under 10 words); repeated rows are judged row by row;
-null ids are kept; an empty table gives an empty result; other columns are ignored by the query and kept by ``judge``.
+null ids are kept; an empty table gives an empty result; other columns are ignored by the query and kept by ``judge``, but
+for those with the names of its results, which the results replace.
 """
 
 from __future__ import annotations
@@ -20,6 +22,8 @@ from pyspark.sql import functions as F
 from bestpick.llm import common as C
 
 WINDOW = 5
+_WORDS = "bestpick_words"
+_CLOCK = 0.05  # seconds that a measured pass takes at least
 
 
 def _whole(text: Column) -> Column:
@@ -63,16 +67,16 @@ def repeated_words(words: Column, window: int = WINDOW) -> Column:
 
 
 def measures(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` with the base measures and the column ``words_``."""
+    """``docs`` with the base measures and the column of words."""
     t = _whole(F.col(text))
     signs = "#*$%&|<>"
     lines = F.filter(F.split(t, "\n"), lambda x: F.length(F.translate(x, " \t\n\x0b\f\r", "")) > 0)
-    return docs.withColumn("words_", words_of(F.col(text))).withColumns({
-        "n_words": F.size("words_").cast("long"),
+    return docs.withColumn(_WORDS, words_of(F.col(text))).withColumns({
+        "n_words": F.size(_WORDS).cast("long"),
         "word_chars": F.length(F.translate(t, " \t\n\x0b\f\r", "")).cast("long"),
         "n_symbols": (F.length(t) - F.length(F.translate(t, signs, ""))).cast("long"),
         "n_dup_lines": _bound(lines, lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
-        "n_repeat_words": repeated_words(F.col("words_")),
+        "n_repeat_words": repeated_words(F.col(_WORDS)),
     })
 
 
@@ -90,45 +94,82 @@ class Rule:
 
 def default_rules(text: str = "text") -> list[Rule]:
     t = _whole(F.col(text))
-    digits = F.length(t) - F.length(F.translate(t, "0123456789", ""))
+    count = lambda signs: F.length(t) - F.length(F.translate(t, signs, ""))
     return [
         Rule("symbols", 100 * F.col("n_symbols") > 30 * F.col("n_words")),
         Rule("long_words", F.col("word_chars") > 20 * F.col("n_words")),
-        Rule("short_words", F.col("word_chars") < 2 * F.col("n_words")),
+        Rule("few_letters", 100 * F.regexp_count(t, F.lit(_LETTERED)) < 55 * F.col("n_words")),
+        Rule("few_marks", 100 * count(".,;:!?") < 3 * F.col("n_words")),
+        Rule("capitals", 100 * count("ABCDEFGHIJKLMNOPQRSTUVWXYZ") > 40 * F.col("word_chars")),
         Rule("dup_lines", 100 * F.col("n_dup_lines") > 30 * (F.size(F.split(t, "\n")))),
-        Rule("digits", 100 * digits > 40 * F.col("word_chars")),
-        Rule("few_distinct", 100 * F.size(F.array_distinct("words_")) < 5 * F.col("n_words")),
+        Rule("digits", 100 * count("0123456789") > 40 * F.col("word_chars")),
+        Rule("few_distinct", 100 * F.size(F.array_distinct(_WORDS)) < 5 * F.col("n_words")),
     ]
 
 
-def order_rules(sample: DataFrame, rules: list[Rule]) -> list[tuple[Rule, float, float]]:
-    """Rules by rejection per cost, with both: share of rejected rows, and seconds of one pass beyond an idle pass."""
-    sample = sample.cache()
-    n = max(1, sample.count())
+#: A word with a letter in it.
+_LETTERED = r"[^\x20\x09-\x0D\p{L}]*+\p{L}[^\x20\x09-\x0D]*+"
+
+
+def greedy_order(patterns: dict[tuple[bool, ...], int], costs: list[float]) -> list[tuple[int, float]]:
+    """(rule, share that it rejects of the rows left by the rules before it), by rejection per cost.
+
+    ``patterns`` counts sampled rows by which rules reject them.
+    """
+    left, todo, out = dict(patterns), list(range(len(costs))), []
+    while todo:
+        n = max(1, sum(left.values()))
+        share = {i: sum(k for p, k in left.items() if p[i]) / n for i in todo}
+        best = max(todo, key=lambda i: (share[i] / costs[i], -costs[i], -i))
+        out.append((best, share[best]))
+        todo.remove(best)
+        left = {p: k for p, k in left.items() if not p[best]}
+    return out
 
-    def timed(c: Column) -> tuple[float, float]:
-        start = time.perf_counter()
-        hits = sample.agg(F.sum(F.when(c, 1).otherwise(0))).first()[0] or 0
-        return time.perf_counter() - start, hits / n
 
+def order_rules(sample: DataFrame, rules: list[Rule]) -> list[tuple[Rule, float, float]]:
+    """Rules by rejection per cost, each with its conditional share of rejected rows and its seconds for a row."""
+    rejects = [F.coalesce(r.rejects, F.lit(False)) for r in rules]
+    sample = sample.cache()
     try:
-        idle = min(timed(F.lit(False))[0] for _ in range(2))
-        told = [(r, *timed(r.rejects)) for r in rules]
+        n = max(1, sample.count())
+        told = sample.groupBy(*(c.alias(f"r{i}") for i, c in enumerate(rejects))).count().collect()  # at most as many as sampled rows
+
+        def passed(c: Column, times: int) -> float:
+            again = F.aggregate(F.sequence(F.lit(1), F.lit(times)), F.lit(0), lambda acc, _: acc + F.when(c, 1).otherwise(0))
+            start = time.perf_counter()
+            sample.agg(F.sum(again)).first()
+            return time.perf_counter() - start
+
+        def cost(c: Column) -> float:
+            times = 1
+            while (took := passed(c, times) - idle) < _CLOCK and times < 4096:
+                times *= 8
+            return max(took, 1e-9) / times / n
+
+        idle = min(passed(F.lit(False), 1) for _ in range(3))
+        costs = [cost(c) for c in rejects]
     finally:
         sample.unpersist()
-    found = [(r, share, max(s - idle, 1e-3)) for r, s, share in told]
-    return sorted(found, key=lambda x: (-x[1] / x[2], x[0].name))
+    ranked = greedy_order({tuple(r[:-1]): r[-1] for r in told}, costs)
+    return [(rules[i], share, costs[i]) for i, share in ranked]
+
+
+def sampled(docs: DataFrame, rows: int) -> DataFrame:
+    """About this many rows of the whole table (all rows of a smaller one), drawn by a seed."""
+    n = docs.count()
+    return docs.sample(rows / n, seed=17) if n > rows else docs
 
 
 def judge(docs: DataFrame, rules: list[Rule] | None = None, sample_rows: int = 500) -> DataFrame:
     """``docs`` with base measures, ``base_failed``, ``kept`` and ``rejected_by`` (null if kept)."""
     rules = default_rules() if rules is None else rules
     rows = measures(docs).withColumn("base_failed", base_failed())
-    ranked = order_rules(measures(docs.limit(sample_rows)).withColumn("base_failed", base_failed()).filter("not base_failed"), rules)
+    ranked = order_rules(measures(sampled(docs, sample_rows)).filter(~base_failed()), rules)
     by = F.when(F.col("base_failed"), F.lit("base"))
     for rule, _, _ in ranked:
         by = by.when(rule.rejects, F.lit(rule.name))
-    return rows.withColumn("rejected_by", by).withColumn("kept", F.col("rejected_by").isNull()).drop("words_")
+    return rows.withColumn("rejected_by", by).withColumn("kept", F.col("rejected_by").isNull()).drop(_WORDS)
 
 
 def op3_quality_rules(spark, sf_dir: str) -> DataFrame:
@@ -144,11 +185,13 @@ WITH d AS (SELECT doc_id, coalesce(text, '') AS t, regexp_extract_all(coalesce(t
      base AS (SELECT d.doc_id, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars,
                      length(regexp_replace(t, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols,
                      (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, coalesce(rep.n, 0)::BIGINT AS n_repeat_words,
-                     length(regexp_replace(t, '[^0-9]', '', 'g')) AS digits, len(string_split(t, chr(10))) AS n_lines,
+                     length(regexp_replace(t, '[^0-9]', '', 'g')) AS digits, length(regexp_replace(t, '[^A-Z]', '', 'g')) AS capitals,
+                     length(regexp_replace(t, '[^.,;:!?]', '', 'g')) AS marks, len(list_filter(w, lambda x: regexp_matches(x, '\p{L}'))) AS lettered,
+                     len(string_split(t, chr(10))) AS n_lines,
                      len(list_distinct(w)) AS n_distinct FROM d LEFT JOIN rep USING (doc_id)),
      judged AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM base)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT (base_failed OR 100 * n_symbols > 30 * n_words OR word_chars > 20 * n_words OR word_chars < 2 * n_words
-            OR 100 * n_dup_lines > 30 * n_lines OR 100 * digits > 40 * word_chars OR 100 * n_distinct < 5 * n_words) AS kept
+       NOT (base_failed OR 100 * n_symbols > 30 * n_words OR word_chars > 20 * n_words OR 100 * lettered < 55 * n_words
+            OR 100 * marks < 3 * n_words OR 100 * capitals > 40 * word_chars OR 100 * n_dup_lines > 30 * n_lines OR 100 * digits > 40 * word_chars OR 100 * n_distinct < 5 * n_words) AS kept
 FROM judged
 """
