@@ -15,14 +15,15 @@ so no task numbers a whole shard.
 
 Defined cases: a null text has no bytes and is grouped with empty ones; size is the bytes of the text plus 1; repeated
 rows belong to one group and get their own slots; with fewer groups than shards the last shards stay empty; an empty
-table gives no rows; other columns are ignored by the query and kept by ``shard``.
+table gives no rows; ``shard`` keeps the text and all other columns, but for those with the names of its results (size,
+text_crc32, shard, slot; in any case of letters), which the results replace.
 """
 
 from __future__ import annotations
 
 from bisect import bisect_right
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from bestpick.llm import common as C
@@ -88,24 +89,37 @@ def boundaries(groups: DataFrame, shards: int) -> list[str]:
     return [cells[i][0] for i in minimax([c[1] for c in cells], shards)[1]]
 
 
+_ADDED = ("size", "text_crc32", "shard", "slot")
+_DIGEST, _SLICE, _OWN, _BEFORE = (f"bestpick_{x}" for x in ("digest", "slice", "own", "before"))
+
+
 def shard(docs: DataFrame, shards: int = 8, slice_rows: int = 1_000_000) -> DataFrame:
-    """``docs`` with size, text_crc32, shard and slot."""
-    spark = docs.sparkSession
-    text = F.coalesce("text", F.lit(""))
-    scratch = C.Scratch(spark)
-    facts = docs.select(*[c for c in docs.columns if c != "text"], (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), F.md5(text.cast("binary")).alias("digest"))
-    facts = scratch.write(facts, "facts")
+    """``docs`` with size, text_crc32, shard and slot.
+
+    Texts are read twice: first only ids, sizes and digests are kept to find the cuts; then rows are dealt with the columns
+    that the caller goes on to use.
+    """
+    text = F.coalesce(docs["text"], F.lit(""))
+    scratch = C.Scratch(docs.sparkSession)
+    size, digest = (F.octet_length(text) + 1).cast("long"), F.md5(text.cast("binary"))
+    facts = scratch.write(docs.select("doc_id", size.alias("size"), digest.alias("digest")), "facts")
     groups = scratch.write(facts.groupBy("digest").agg(F.sum("size").alias("size")), "groups")
     cuts = boundaries(groups, shards)
     slices = facts.count() // (shards * slice_rows) + 16
-    number = F.lit(0)
-    for c in cuts:
-        number = number + (F.col("digest") >= c).cast("int")
-    placed = facts.withColumn("shard", number).withColumn("slice", F.pmod(F.xxhash64("doc_id", "digest"), F.lit(slices)))
-    counts = placed.groupBy("shard", "slice").agg(F.count(F.lit(1)).alias("rows"))
-    before = counts.select("shard", "slice", (F.sum("rows").over(Window.partitionBy("shard").orderBy("slice")) - F.col("rows")).alias("before"))
-    own = F.row_number().over(Window.partitionBy("shard", "slice").orderBy("doc_id", "digest")) - 1
-    return placed.withColumn("own", own).join(before, ["shard", "slice"]).withColumn("slot", (F.col("before") + F.col("own")).cast("long")).drop("own", "before", "slice", "digest")
+
+    def place(key: Column, own_digest: Column) -> tuple[Column, Column]:
+        return sum((own_digest >= c).cast("int") for c in cuts) if cuts else F.lit(0), F.pmod(F.xxhash64(key, own_digest), F.lit(slices))
+
+    number, part = place(F.col("doc_id"), F.col("digest"))
+    counts = facts.groupBy(number.alias("shard"), part.alias(_SLICE)).agg(F.count(F.lit(1)).alias("rows"))
+    before = counts.select("shard", _SLICE, (F.sum("rows").over(Window.partitionBy("shard").orderBy(_SLICE)) - F.col("rows")).alias(_BEFORE))
+    kept = [c for c in docs.columns if c.lower() not in _ADDED]
+    rows = docs.select(*kept, size.alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), digest.alias(_DIGEST))
+    number, part = place(F.col("doc_id"), F.col(_DIGEST))
+    placed = rows.withColumns({"shard": number, _SLICE: part})
+    own = F.row_number().over(Window.partitionBy("shard", _SLICE).orderBy("doc_id", _DIGEST)) - 1
+    joined = placed.withColumn(_OWN, own).join(before, ["shard", _SLICE])
+    return joined.select(*kept, "size", "text_crc32", "shard", (F.col(_BEFORE) + F.col(_OWN)).cast("long").alias("slot"))
 
 
 def op4_sharding(spark, sf_dir: str) -> DataFrame:
