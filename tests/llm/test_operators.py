@@ -233,6 +233,42 @@ def test_classifier(spark, sf):
     assert quality_classifier.score(docs, model).columns == [*docs.columns, "score"]
 
 
+def test_classifier_column_gives_the_model(spark, sf):
+    """The compiled column against the ensemble in numpy, rule by rule."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    model = quality_classifier.fit(docs, spark.read.parquet(f"{sf}/labels.parquet"))
+    rows = quality_classifier.with_statistics(quality_classifier.score(docs, model)).toPandas()
+    x = rows[[f"bestpick_{n}" for n in quality_classifier.NAMES]].to_numpy(float)
+    weights, rules = [w for w, _ in model.rules], [r for _, r in model.rules]
+    total = model.intercept + quality_classifier.fires(x, list(quality_classifier.NAMES), rules) @ np.array(weights)
+    assert len(rules) > 3 and np.allclose(rows["score"], 1 / (1 + np.exp(-total)), atol=1e-5)
+
+
+def test_very_long_texts(spark):
+    """One text of 3 MB, cut into segments inside, beside short ones."""
+    from bestpick import _tokenizer_assets
+
+    rng = random.Random(12)
+    long = " ".join(f"w{rng.randint(0, 10**7)}" for _ in range(350_000))
+    item = " ".join(f"bench{i}" for i in range(40))
+    rows = [(1, long), (2, long[:-9] + " x"), (3, "short text of a few words"), (4, long[:1_500_000] + " " + item + " " + long[1_500_000:])]
+    joined = {r.doc_id: r for r in ngram_join.components(frame(spark, rows)).collect()}
+    assert {i: r.component_id for i, r in joined.items()} == {1: 1, 2: 1, 3: 3, 4: 1} and joined[1].n_shingles == len(shingle_set(long, 4))
+    bench = spark.createDataFrame([(9, item)], "item_id long, text string")
+    assert [(r.doc_id, r.item_id, r.matched) for r in decontamination.leaks(frame(spark, rows), bench).collect()] == [(4, 9, 40)]
+    judged = {r.doc_id: r for r in quality_rules.judge(frame(spark, rows)).collect()}
+    assert judged[1].n_words == 350_000 and judged[1].word_chars == len(long.replace(" ", "")) and judged[1].n_repeat_words < 50
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    from tokenizers import Tokenizer
+
+    ids = np.array([*Tokenizer.from_file(path).encode(long, add_special_tokens=False).ids, 2], "<u4")
+    own = sorted((r for r in best_fit_packing.pack(frame(spark, rows[:1]), path).collect()), key=lambda r: r.piece)
+    assert sum(r.length for r in own) == len(ids) and all(zlib.crc32(ids[r.start : r.start + r.length].tobytes()) == r.ids_crc32 for r in own)
+    talk = spark.createDataFrame([(1, 0, "user", "q"), (1, 1, "assistant", long)], "conv_id long, turn long, role string, text string")
+    assert chat_format.read_back(chat_format.examples(talk)).first().loss_sha256 == hashlib.sha256(long.encode()).hexdigest()
+    assert quality_classifier.score(frame(spark, rows), quality_classifier.RuleModel(0.0, ((1.0, (("words", True, 1000.0),)),))).filter("score > 0.7").count() == 3
+
+
 def test_quality_rules(spark, sf):
     rows = [(1, None), (2, ""), (3, " ".join(f"w{i}" for i in range(20))), (4, "a b c d e " * 5), (5, "a b c d e f g h i j a b c d e"), (None, "x " * 9), (3, "\x1c|" * 12), (6, "w1 w2\n\n \nw1 w2\nw3 " + " ".join(f"z{i}" for i in range(30)))]
     got = quality_rules.judge(frame(spark, rows)).collect()
@@ -246,6 +282,54 @@ def test_quality_rules(spark, sf):
     assert quality_rules.judge(frame(spark, [])).count() == 0
 
 
+def test_rules_in_the_cheapest_order(spark):
+    import itertools
+
+    patterns = {(True, False, False): 30, (False, True, False): 30, (True, True, False): 10, (False, False, True): 5, (False, False, False): 25}
+
+    def expected(order, costs):
+        left, total = dict(patterns), 0.0
+        for i in order:
+            total += costs[i] * sum(left.values())
+            left = {p: k for p, k in left.items() if not p[i]}
+        return total
+
+    for costs in ([1.0, 2.0, 1.0], [3.0, 1.0, 0.01], [5.0, 5.0, 5.0], [1.0, 10.0, 0.5]):
+        order = [i for i, _ in quality_rules.greedy_order(patterns, costs)]
+        assert expected(order, costs) == min(expected(p, costs) for p in itertools.permutations(range(3)))
+    # what the first rule leaves decides about the others
+    assert [i for i, _ in quality_rules.greedy_order({(True, True, False): 50, (False, False, True): 5, (False,) * 3: 45}, [1.0, 1.1, 1.0])] == [0, 2, 1]
+    rows = [(i, " ".join(f"w{j}" for j in range(200)) + (" ###" * 90 if i % 2 else "")) for i in range(60)]
+    sample = quality_rules.measures(frame(spark, rows))
+    cheap, dear = quality_rules.Rule("cheap", F.col("n_symbols") > 100), quality_rules.Rule("dear", F.size(F.array_sort(F.transform(F.col("bestpick_words"), lambda w: F.sha2(w, 512)))) > 250)
+    ranked = quality_rules.order_rules(sample, [dear, cheap])
+    assert [(r.name, share) for r, share, _ in ranked] == [("cheap", 0.5), ("dear", 0.0)] and ranked[1][2] > 10 * ranked[0][2]
+
+
+def test_rules_sample_all_parts(spark):
+    docs = spark.range(0, 20000, 1, 10).select(F.col("id").alias("doc_id"), F.lit("x").alias("text"))
+    ids = [r.doc_id for r in quality_rules.sampled(docs, 500).collect()]
+    assert 350 < len(ids) < 650 and len({i // 2000 for i in ids}) == 10
+    assert quality_rules.sampled(docs.limit(30), 500).count() == 30
+
+
+def test_rules_clashing_names(spark):
+    rows = spark.createDataFrame([(1, "one two", 7, "k", 5)], "doc_id long, text string, n_words int, kept string, bestpick_words int")
+    got = quality_rules.judge(rows).first()
+    assert (got.n_words, got.kept, got.base_failed, got.rejected_by) == (2, False, True, "base")
+
+
+def test_sharding_clashing_names(spark, docs):
+    names = {"size": "x", "slice": 1, "digest": 2, "Own": 3, "before": 4, "SLOT": 5, "rows": 6, "shard": "z"}
+    plain = frame(spark, docs).select("doc_id", "text")
+    clashing = plain.withColumns({k: F.lit(v) for k, v in names.items()})
+    got = sharding.shard(clashing, 4)
+    assert sorted(got.columns) == sorted(["doc_id", "text", "slice", "digest", "Own", "before", "rows", "size", "text_crc32", "shard", "slot"])
+    key = lambda rows: sorted((r.doc_id or -1, r.text or "", r["size"], r.text_crc32, r["shard"], r["slot"]) for r in rows)
+    assert key(got.collect()) == key(sharding.shard(plain, 4).collect())
+    assert {(r["slice"], r.digest, r.Own, r.before, r["rows"]) for r in got.collect()} == {(1, 2, 3, 4, 6)}
+
+
 def test_sharding(spark, docs):
     got = sharding.shard(frame(spark, docs).drop("shard", "size"), 4).collect()
     text = collections.Counter((i, t or "") for i, t in docs)
