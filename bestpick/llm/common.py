@@ -35,7 +35,7 @@ class Scratch:
 
     def __init__(self, spark: SparkSession):
         self.spark = spark
-        ship(spark)
+        prepare(spark)
         base = spark.conf.get("spark.checkpoint.dir", None)
         if not base:
             held = spark.sparkContext._jsc.sc().getCheckpointDir()
@@ -66,6 +66,19 @@ class Scratch:
             self.drop("")
 
 
+#: Rows and bytes of an Arrow batch between Spark and Python: with long texts Spark's default of 10,000 rows makes an
+#: executor hold several hundred MB outside its heap.
+ARROW = {"spark.sql.execution.arrow.maxRecordsPerBatch": 1000, "spark.sql.execution.arrow.maxBytesPerBatch": 4 << 20}
+
+
+def prepare(spark: SparkSession) -> None:
+    """Ships the package and bounds the Arrow batches of the session, where the user has not done so."""
+    ship(spark)
+    for name, value in ARROW.items():
+        if spark.conf.get(name, None) is None:
+            spark.conf.set(name, str(value))
+
+
 @contextmanager
 def shuffles_removed(spark: SparkSession) -> Iterator[None]:
     """Spark removes the shuffle files of each statement run in here as soon as the statement has ended."""

@@ -29,7 +29,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bestpick.llm import common as C
-from bestpick.shipping import ship
 
 BLOCK_WORDS = 1_000_000
 _SEPARATOR = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
@@ -188,7 +187,7 @@ def _blocks(benchmark: DataFrame, min_match: int) -> Iterator[Broadcast]:
 
 def leaks(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: int = 50) -> DataFrame:
     """(doc_id, item_id, matched, words, tiles) for the pairs whose tiles cover enough of the item's words."""
-    ship(docs.sparkSession)
+    C.prepare(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     schema = "doc_id long, item_id long, matched long, words long, tiles long"
     found = [docs.mapInArrow(lambda it, b=block: _pairs(it, b.value, min_match, percent), schema) for block in _blocks(benchmark, min_match)]
@@ -198,7 +197,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: in
 
 def clean(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: int = 50) -> DataFrame:
     """The rows without a leak, with all their columns; one scan, nothing is shuffled."""
-    ship(docs.sparkSession)
+    C.prepare(docs.sparkSession)
     for block in _blocks(benchmark, min_match):
         docs = docs.mapInArrow(lambda it, b=block: _without(it, b.value, min_match, percent), docs.schema)
     return docs

@@ -226,6 +226,7 @@ def read(spark: SparkSession, path: str, payload: bool = True) -> DataFrame:
                 if held:
                     yield pa.RecordBatch.from_pylist(held, schema=schema)
 
+    C.prepare(spark)
     return spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path", "content").mapInArrow(rows, _READ)
 
 
