@@ -274,7 +274,7 @@ def pack(docs: DataFrame, path: str, limit: int = 1024, end: int = 2, block: int
     scratch = C.Scratch(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("row", F.monotonically_increasing_id())
     schema = "doc_id long, row long, piece int, start long, length long, ids_crc32 long"
-    pieces = scratch.write(docs.mapInArrow(lambda it: _pieces(it, path, limit, end), schema), "pieces")
+    pieces = scratch.write(C.in_arrow(docs, lambda it: _pieces(it, path, limit, end), schema), "pieces")
     loose = pieces.filter(F.col("length") < limit).select(F.col("row").alias("id"), "length")  # a row has one such piece at most
     options = (limit, block, islands, epochs, generations, population)
     first = _packed(loose, *options, seed=1)

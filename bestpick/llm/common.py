@@ -7,10 +7,11 @@ Hot paths work on whole byte buffers with numpy inside ``mapInArrow`` / ``applyI
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
-from contextlib import contextmanager
+from contextlib import contextmanager, suppress
 
 import numpy as np
 import pyarrow as pa
@@ -330,11 +331,28 @@ def _batched(rows: Iterator[dict], schema: pa.Schema) -> Iterator[pa.RecordBatch
         yield pa.RecordBatch.from_pylist(held, schema=schema)
 
 
+def _memory_returned() -> None:
+    """Gives what this worker has freed back to the system, for workers live on between tasks beside the executor's other ones."""
+    pa.default_memory_pool().release_unused()
+    with suppress(OSError, AttributeError):  # not every C library can
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def in_arrow(df: DataFrame, run, schema) -> DataFrame:
+    """``mapInArrow`` whose tasks leave no memory behind in their worker."""
+
+    def task(batches):
+        yield from run(batches)
+        _memory_returned()
+
+    return df.mapInArrow(task, schema)
+
+
 def mapped(df: DataFrame, rows_of, schema: pa.Schema = PACKED) -> DataFrame:
     """``rows_of`` gets a task's record batches and yields dicts; absent columns are null."""
     from pyspark.sql.pandas.types import from_arrow_schema
 
-    return df.mapInArrow(lambda batches: _batched(rows_of(batches), schema), from_arrow_schema(schema))
+    return in_arrow(df, lambda batches: _batched(rows_of(batches), schema), from_arrow_schema(schema))
 
 
 def _by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[list[dict]]:
@@ -362,10 +380,9 @@ def by_key(df: DataFrame, parts: int, rows_of, schema: pa.Schema = PACKED) -> Da
     def run(batches):
         for rows in _by_key(batches):
             yield from _batched(rows_of(rows), schema)
-        pa.default_memory_pool().release_unused()
 
     placed = df.repartitionById(parts, F.pmod("key", F.lit(parts)).cast("int"))
-    return placed.sortWithinPartitions("key").mapInArrow(run, from_arrow_schema(schema))
+    return in_arrow(placed.sortWithinPartitions("key"), run, from_arrow_schema(schema))
 
 
 def column(rows: list[dict], name: str, kind) -> np.ndarray:

@@ -190,7 +190,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: in
     C.prepare(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     schema = "doc_id long, item_id long, matched long, words long, tiles long"
-    found = [docs.mapInArrow(lambda it, b=block: _pairs(it, b.value, min_match, percent), schema) for block in _blocks(benchmark, min_match)]
+    found = [C.in_arrow(docs, lambda it, b=block: _pairs(it, b.value, min_match, percent), schema) for block in _blocks(benchmark, min_match)]
     most = F.max(F.struct((F.col("matched") / F.col("words")).alias("share"), "matched", "words", "tiles")).alias("x")
     return reduce(DataFrame.union, found).groupBy("doc_id", "item_id").agg(most).select("doc_id", "item_id", "x.matched", "x.words", "x.tiles")
 
@@ -199,7 +199,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, min_match: int = 5, percent: in
     """The rows without a leak, with all their columns; one scan, nothing is shuffled."""
     C.prepare(docs.sparkSession)
     for block in _blocks(benchmark, min_match):
-        docs = docs.mapInArrow(lambda it, b=block: _without(it, b.value, min_match, percent), docs.schema)
+        docs = C.in_arrow(docs, lambda it, b=block: _without(it, b.value, min_match, percent), docs.schema)
     return docs
 
 

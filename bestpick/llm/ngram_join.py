@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from bestpick.llm import common as C
 
 #: Shingles that a map task gathers before it sends them on, and shingles for each range task.
-GATHER, RANGE = 1_200_000, 700_000
+GATHER, RANGE = 800_000, 700_000
 _SUFFIX_PARTS = 8
 _BANDS = 64  # size bands for each doubling of the set size
 
@@ -188,7 +188,7 @@ def link_classes(docs: DataFrame, n: int = 4, percent: int = 85, pivot_rounds: i
     parts = max(2 * C.parallelism(spark), C.text_bytes(docs) // (6 * RANGE) + 1)
     counted = C.by_key(C.mapped(docs, lambda it: _sets(it, n, parts)), parts, _frequencies)
     found = scratch.write(C.by_key(counted, parts, _prefixes(percent), _CLASS), "found")
-    members = found.filter("kind = 1").select("a", "b", "c").mapInArrow(_members, "doc_id long, digest long, n_shingles long")
+    members = C.in_arrow(found.filter("kind = 1").select("a", "b", "c"), _members, "doc_id long, digest long, n_shingles long")
     # equal sets of different gatherings have equal rows
     classes = scratch.write(found.filter("kind = 0").select("digest", "size", "alone", "toks", "parts").dropDuplicates(["digest"]), "distinct")
 

@@ -33,6 +33,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
+from numpy.lib.stride_tricks import sliding_window_view
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -199,7 +200,7 @@ def _contexts_of(rows: list[dict], width: int) -> Iterator[dict]:
 
 def _supers(data: np.ndarray, at: np.ndarray) -> np.ndarray:
     """Eight bytes from each place as one character, in byte order."""
-    return np.ascontiguousarray(data[at[:, None] + np.arange(8)]).view(">u8").ravel().astype(C.U)
+    return sliding_window_view(data, 8)[at].view(">u8").ravel().astype(C.U)
 
 
 _SMALL = 4096
@@ -253,6 +254,7 @@ def deep_shallow(data: np.ndarray, starts: np.ndarray, limit: int) -> tuple[np.n
     between are skipped blindly.  A node whose strings do not differ before ``limit`` is a leaf of equal strings.
     """
     order, new = _multikey(data, starts)
+    deep = sliding_window_view(data, limit - SHALLOW)
     at = np.flatnonzero(new)
     size = np.diff(np.append(at, len(order)))
     group = np.repeat(np.arange(len(at)), size)
@@ -264,7 +266,7 @@ def deep_shallow(data: np.ndarray, starts: np.ndarray, limit: int) -> tuple[np.n
         differ = np.empty(len(open_), np.int64)
         for lo in range(0, len(open_), 65536):
             part = slice(lo, lo + 65536)
-            unlike = data[starts[order[open_[part]]][:, None] + np.arange(SHALLOW, limit)] != data[starts[order[leader[part]]][:, None] + np.arange(SHALLOW, limit)]
+            unlike = deep[starts[order[open_[part]]] + SHALLOW] != deep[starts[order[leader[part]]] + SHALLOW]
             differ[part] = np.where(unlike.any(1), unlike.argmax(1) + SHALLOW, limit)
         depth = np.repeat(np.minimum.reduceat(differ, head), np.diff(np.append(head, len(g))))
         branching = depth < limit
@@ -407,7 +409,7 @@ def repeats(docs: DataFrame, width: int = 100, gram: int = 32, scratch: C.Scratc
     parts = int(max(2 * C.parallelism(spark), total // _RANGE_BYTES + 1))
     sent = C.mapped(docs.filter(F.octet_length("text") >= width), lambda it: _runs_of(it, width, gram, parts))
     settled = scratch.write(C.by_key(sent, parts, lambda rows: _contexts_of(rows, width)), "settled")
-    open_ = scratch.write(settled.filter("kind = 2").mapInArrow(_suspects, _SUSPECT), "open")
+    open_ = scratch.write(C.in_arrow(settled.filter("kind = 2"), _suspects, _SUSPECT), "open")
     windows = open_.select(F.sum("count").cast("long")).first()[0] or 0
     finer = int(max(2 * C.parallelism(spark), windows // (2 * sorted_windows) + 1))
     most = max(sorted_windows, windows >> 20)  # so no more than 2 ** 20 anchors (8 MB) have more windows, whatever the corpus
@@ -417,7 +419,7 @@ def repeats(docs: DataFrame, width: int = 100, gram: int = 32, scratch: C.Scratc
     spans = C.mapped(docs.join(runs, ["doc_id", "tag"]), lambda it: _spans(it, width, finer, hot.value))
     sorted_ = scratch.write(C.by_key(spans, finer, lambda rows: _repeats(rows, width)), "sorted")
     scratch.drop("open")
-    flat = settled.filter("kind = 1").select(*"abcd").union(sorted_.select(*"abcd")).mapInArrow(_flat, "doc_id long, tag long, start long, end long")
+    flat = C.in_arrow(settled.filter("kind = 1").select(*"abcd").union(sorted_.select(*"abcd")), _flat, "doc_id long, tag long, start long, end long")
     return flat.groupBy("doc_id", "tag").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
 
 
@@ -457,7 +459,7 @@ def _with_spans(docs: DataFrame, width: int) -> DataFrame:
 def digest(docs: DataFrame, width: int = 100) -> DataFrame:
     """Sizes and hash of what is left of each document."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return _with_spans(docs, width).mapInArrow(_digested, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return C.in_arrow(_with_spans(docs, width), _digested, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def cut(docs: DataFrame, width: int = 100) -> DataFrame:
@@ -478,7 +480,7 @@ def cut(docs: DataFrame, width: int = 100) -> DataFrame:
             yield pa.RecordBatch.from_arrays(columns, names)
 
     names = docs.columns
-    out = _with_spans(docs, width).mapInArrow(texts, docs.schema)
+    out = C.in_arrow(_with_spans(docs, width), texts, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in names else out
 
 

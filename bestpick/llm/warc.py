@@ -108,7 +108,7 @@ def write(pages: DataFrame, path: str, least: int = 0, bundle: int = BUNDLE) ->
         if held:
             yield pa.RecordBatch.from_arrays([pa.array([b"".join(held)[:-1]], pa.binary())], ["record"])
 
-    made = plan(rows, least).mapInArrow(records, "record binary").select(F.col("record").cast("string").alias("value"))
+    made = C.in_arrow(plan(rows, least), records, "record binary").select(F.col("record").cast("string").alias("value"))
     with C.shuffles_removed(pages.sparkSession):
         made.write.mode("overwrite").option("lineSep", "\0").option("maxRecordsPerFile", BUNDLES).text(path)
 
@@ -227,7 +227,8 @@ def read(spark: SparkSession, path: str, payload: bool = True) -> DataFrame:
                     yield pa.RecordBatch.from_pylist(held, schema=schema)
 
     C.prepare(spark)
-    return spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path", "content").mapInArrow(rows, _READ)
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path", "content")
+    return C.in_arrow(files, rows, _READ)
 
 
 def op7_warc(spark, sf_dir: str) -> DataFrame:
