@@ -134,17 +134,40 @@ def best_split(strata: list[tuple[int, ...]], population: np.ndarray, mean: np.n
         floors = np.array([max(n_min, drawn[list(g)].sum()) for g in groups])
         return samples_needed(sizes, var, target, floors)
 
+    def cuts(group: tuple[int, ...]) -> tuple[list[int], np.ndarray, np.ndarray]:
+        """Templates by mean, and for each cut the sums of N * s and of N * s * s over its two sides."""
+        order = sorted(group, key=lambda t: (mean[t], t))
+        size, m = population[order].astype(float), mean[order]
+        own = np.maximum(size - 1, 0) * (0.0 if within is None else within[order])
+        sides = []
+        for flip in (slice(None), slice(None, None, -1)):
+            n, a, b, c = (np.cumsum(x[flip])[:-1] for x in (size, size * m, size * m * m, own))
+            var = np.where(n > 1, np.maximum(b - a * a / np.maximum(n, 1) + c, 0) / np.maximum(n - 1, 1), 0.0)
+            sides.append((n[flip], var[flip]))
+        return order, sum(n * np.sqrt(v) for n, v in sides), sum(n * v for n, v in sides)
+
     least, expected = state(strata)
-    best = None
+    sizes = [population[list(g)].sum() for g in strata]
+    var = [template_stratum_var(population[list(g)], mean[list(g)], None if within is None else within[list(g)]) for g in strata]
+    root, whole = sum(n * np.sqrt(v) for n, v in zip(sizes, var, strict=True)), sum(n * v for n, v in zip(sizes, var, strict=True))
+    todo = []
     for h, group in enumerate(strata):
         if expected[h] < 2 * n_min or len(group) < 2:
             continue
-        order = sorted(group, key=lambda t: (mean[t], t))
-        for cut in range(1, len(order)):
-            left, right = tuple(order[:cut]), tuple(order[cut:])
-            if min(population[list(left)].sum(), population[list(right)].sum()) < 2:
-                continue
-            needed = state([*strata[:h], left, right, *strata[h + 1 :]])[0]
-            if needed < least:
-                least, best = needed, Split(h, cut, left, right, needed)
+        order, a, b = cuts(group)
+        a, b = a + root - sizes[h] * np.sqrt(var[h]), b + whole - sizes[h] * var[h]
+        # no allocation reaches the target with fewer: the continuous optimum without floors and caps
+        lower = a * a / np.maximum(target + b, 1e-300)
+        todo += [(float(low) * (1 - 1e-9), h, cut + 1, order) for cut, low in enumerate(lower)]
+    found = (least, -1, 0)
+    best = None
+    for low, h, cut, order in sorted(todo, key=lambda x: x[:3]):
+        if low > found[0]:
+            break
+        left, right = tuple(order[:cut]), tuple(order[cut:])
+        if min(population[list(left)].sum(), population[list(right)].sum()) < 2:
+            continue
+        needed = state([*strata[:h], left, right, *strata[h + 1 :]])[0]
+        if needed < least and (best is None or (needed, h, cut) < found):
+            found, best = (needed, h, cut), Split(h, cut, left, right, needed)
     return best

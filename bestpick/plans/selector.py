@@ -2,13 +2,18 @@
 
 Logical steps are single items, physical fetches are blocks: Spark delivers the next items of each stratum in the order of
 the permutation (with the costs of the alternatives still active), the driver replays them one at a time.  Stopping points,
-hold streaks and eliminations therefore do not depend on the size of the blocks.  State is kept per template as counts,
-sums and second moments of the costs, so a new stratification only regroups templates and needs no scan.
+hold streaks and eliminations therefore do not depend on the size of the blocks.
+
+State is kept by template (counts, sums, sums of squared differences to the incumbent), so a new stratification only
+regroups templates and needs no scan.  A step changes one stratum and costs O(k); squared differences are summed anew
+only when the incumbent changes.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import math
+import time
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 from typing import Protocol
 
@@ -17,8 +22,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 from bestpick.functions import prob
 from bestpick.operators.stratified import best_split
+from bestpick.operators.validity import g1, n_required
 from bestpick.options import SelectorOptions
 
+#: Greatest variance of (alternative minus incumbent, or alternative if it is None) over whole templates.
+Bound = Callable[[int, int | None, tuple[int, ...]], float]
+
 
 class Feed(Protocol):
     """Items of a population: sizes by template, and each template's items in the order of the permutation."""
@@ -29,6 +38,9 @@ class Feed(Protocol):
     def take(self, template: int, start: int, active: np.ndarray, config: int | None) -> tuple[np.ndarray, np.ndarray]:
         """(permutation ranks, costs of all k alternatives) of the template's next items from ``start`` on."""
 
+    def fill(self, config: int) -> None:
+        """Prices an alternative that is active again for the items taken without it, in the arrays given out."""
+
 
 @dataclass
 class Result:
@@ -41,38 +53,136 @@ class Result:
     strata: int
     active: int
     steps: list[tuple[int, int, float, int]] = field(default_factory=list)
+    ledger: dict[str, int] = field(default_factory=dict)
+    seconds: float = 0.0
 
     def to_df(self, spark: SparkSession) -> DataFrame:
         row = (int(self.best), float(self.prcs), float(self.prcs_raw), int(self.n_sampled), int(self.calls), self.stopped_by)
         return spark.createDataFrame([row], "best_config int, prcs double, prcs_raw double, n_sampled long, calls long, stopped_by string")
 
     def trace_df(self, spark: SparkSession) -> DataFrame:
+        """Incumbent, bound and alternatives still active after every step of a run that kept its steps."""
         return spark.createDataFrame(self.steps, "n long, best_config int, prcs double, active int")
 
+    def ledger_df(self, spark: SparkSession) -> DataFrame:
+        """Calls by what they were made for."""
+        return spark.createDataFrame(sorted(self.ledger.items()), "kind string, calls long")
+
+
+class _Shared:
+    """One shared sample: sums by template and stratum, and of squared differences to the incumbent."""
+
+    def __init__(self, sizes: np.ndarray, k: int):
+        self.sizes, self.k, self.t = sizes, k, len(sizes)
+        self.n_t, self.s_t = np.zeros(self.t, int), np.zeros((self.t, k))
+        self.rows: list[np.ndarray] = []
+        self.of: list[int] = []
+        self.best, self.squares = 0, {}  # incumbent -> (sums of squared differences by template, rows that are in them)
+        self.bound: Bound | None = None
+
+    def add(self, template: int, x: np.ndarray, stratum: int) -> None:
+        self.rows.append(x)
+        self.of.append(template)
+        d = x - x[self.best]
+        d *= d
+        self.n_t[template] += 1
+        self.s_t[template] += x
+        self.squares[self.best][0][template] += d
+        self.squares[self.best][1] += 1
+        self.n[stratum] += 1
+        self.s[stratum] += x
+        self.q[stratum] += d
+        before = self.part[stratum].copy(), self.var_part[stratum].copy()
+        self._derive(stratum)
+        self.total += self.part[stratum] - before[0]
+        self.var += self.var_part[stratum] - before[1]
+
+    def _derive(self, h: int) -> None:
+        n, size = self.n[h], self.size[h]
+        if not n:
+            return
+        self.part[h] = self.s[h] * (size / n)
+        if self.bound is not None:
+            self.v[h] = [self.bound(j, self.best, self.groups[h]) if j != self.best else 0.0 for j in range(self.k)]
+        elif n > 1:
+            d = self.s[h] - self.s[h, self.best]
+            self.v[h] = np.maximum(self.q[h] - d * d / n, 0) / (n - 1)
+        self.var_part[h] = size * size * (1 / n - 1 / size) * self.v[h] if n < size else 0.0
+
+    def _squares(self) -> np.ndarray:
+        held = self.squares.setdefault(self.best, [np.zeros((self.t, self.k)), 0])
+        if held[1] < len(self.rows):
+            x = np.array(self.rows[held[1] :])
+            member = np.zeros((self.t, len(x)))
+            member[self.of[held[1] :], np.arange(len(x))] = 1
+            x -= x[:, [self.best]]
+            held[0] += member @ (x * x)
+            held[1] = len(self.rows)
+        return held[0]
+
+    def regroup(self, strata: list[tuple[int, ...]]) -> None:
+        """Strata, or the incumbent, have changed."""
+        m = np.zeros((len(strata), self.t))
+        for h, group in enumerate(strata):
+            m[h, list(group)] = 1
+        self.groups = strata
+        self.size, self.n, self.s, self.q = m @ self.sizes, (m @ self.n_t).astype(int), m @ self.s_t, m @ self._squares()
+        self.part, self.v, self.var_part = (np.zeros_like(self.s) for _ in range(3))
+        for h in range(len(strata)):
+            self._derive(h)
+        self.total, self.var = self.part.sum(0), self.var_part.sum(0)
+
+    def refilled(self) -> None:
+        """Rows have got costs that they did not have before."""
+        self.squares.clear()
+        x = np.array(self.rows).reshape(-1, self.k)
+        self.s_t = np.zeros((self.t, self.k))
+        np.add.at(self.s_t, self.of, x)
+        self.regroup(self.groups)
+
 
 class Selector:
-    """One run over a feed.  In the independent scheme every alternative has its own sample and its own strata."""
+    """One run over a feed.  In the independent scheme every alternative has its own sample and its own strata.
 
-    def __init__(self, feed: Feed, opts: SelectorOptions, overhead: np.ndarray | None = None):
+    ``overhead`` is the cost of a call by sample and template (one sample in the paired scheme); ``bound`` gives the greatest
+    variances that intervals of costs allow, which replace the sample variances if the options ask for it.
+    """
+
+    def __init__(self, feed: Feed, opts: SelectorOptions, overhead: np.ndarray | None = None, bound: Bound | None = None):
         self.feed, self.opts, self.k, self.t = feed, opts, feed.k, len(feed.sizes)
+        if opts.variance == "bounded" and bound is None:
+            raise ValueError("bounded variance needs a bound")
         self.sizes = np.asarray(feed.sizes, float)
+        self.bound = bound if opts.variance == "bounded" else None
         self.active = np.ones(self.k, bool)
         self.frozen = np.zeros(self.k)
+        self.left_at = np.zeros(self.k, int)  # items drawn when an alternative was dropped
         self.paired = opts.scheme == "paired"
         self.samples = 1 if self.paired else self.k
-        self.overhead = np.ones((self.samples, self.t)) if overhead is None else overhead
-        self.n = np.zeros((self.samples, self.t), int)
-        self.s = np.zeros((self.k, self.t))
-        self.gram = np.zeros((self.t, self.k, self.k)) if self.paired else np.zeros((self.t, self.k))
+        self.overhead = np.ones((self.samples, self.t)) if overhead is None else np.broadcast_to(np.asarray(overhead, float), (self.samples, self.t))
         start = [tuple(range(self.t))] if opts.strata != "per_template" else [(t,) for t in range(self.t)]
         self.strata = [list(start) for _ in range(self.samples)]
-        self.calls = 0
-        self.pending: list[list[Iterator[tuple[int, np.ndarray]]]] = []
+        if self.paired:
+            self.shared = _Shared(self.sizes, self.k)
+            self.shared.bound = self.bound
+            self.shared.regroup(self.strata[0])
+        else:
+            self.n, self.s, self.q = np.zeros((self.k, self.t), int), np.zeros((self.k, self.t)), np.zeros((self.k, self.t))
+            self.drawn: list[list[float]] = [[] for _ in range(self.k)]
+        self.ledger = {"sampled": 0, "readmitted": 0}
         self.order = [self._stream(j) for j in range(self.samples)]
 
+    @property
+    def calls(self) -> int:
+        return sum(self.ledger.values())
+
+    @property
+    def n_sampled(self) -> int:
+        return len(self.shared.rows) if self.paired else int(self.n.sum())
+
     # -------------------------------------------------------------- drawing
 
-    def _stream(self, sample: int) -> list[Iterator[tuple[float, np.ndarray]]]:
+    def _stream(self, sample: int) -> list[_Peek]:
         def items(template: int) -> Iterator[tuple[float, np.ndarray]]:
             at = 0
             while at < self.sizes[template]:
@@ -86,89 +196,80 @@ class Selector:
 
     def _draw(self, sample: int, stratum: int) -> bool:
         """The next item of a stratum: the least permutation rank among its templates' next items."""
-        heads = [(self.order[sample][t].rank(), t) for t in self.strata[sample][stratum]]
-        rank, template = min(heads)
+        rank, template = min((self.order[sample][t].rank(), t) for t in self.strata[sample][stratum])
         if rank == np.inf:
             return False
         x = self.order[sample][template].pop()
-        self.n[sample, template] += 1
         if self.paired:
-            self.s[:, template] += x
-            self.gram[template] += np.outer(x, x)
-            self.calls += int(self.active.sum())
+            self.shared.add(template, x, stratum)
+            self.ledger["sampled"] += int(self.active.sum())
         else:
+            self.n[sample, template] += 1
             self.s[sample, template] += x[sample]
-            self.gram[template, sample] += x[sample] ** 2
-            self.calls += 1
+            self.q[sample, template] += x[sample] ** 2
+            self.drawn[sample].append(x[sample])
+            self.ledger["sampled"] += 1
         return True
 
     # -------------------------------------------------------------- estimates
 
-    def _strata_of(self, sample: int) -> np.ndarray:
-        """Stratum by template as a 0/1 matrix."""
-        m = np.zeros((len(self.strata[sample]), self.t))
-        for h, group in enumerate(self.strata[sample]):
+    def _own(self, j: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Sizes, counts, means and variances of the strata of an alternative that samples on its own."""
+        m = np.zeros((len(self.strata[j]), self.t))
+        for h, group in enumerate(self.strata[j]):
             m[h, list(group)] = 1
-        return m
+        size, n, s, q = m @ self.sizes, m @ self.n[j], m @ self.s[j], m @ self.q[j]
+        with np.errstate(divide="ignore", invalid="ignore"):
+            mean = np.where(n > 0, s / n, 0.0)
+            v = np.where(n > 1, np.maximum(q - s * s / n, 0) / (n - 1), 0.0)
+        if self.bound is not None:
+            v = np.array([self.bound(j, None, group) for group in self.strata[j]])
+        return size, n, mean, v
 
     def _independent(self) -> tuple[np.ndarray, np.ndarray]:
         total, var = np.zeros(self.k), np.zeros(self.k)
         for j in range(self.k):
-            m = self._strata_of(j)
-            size, n, s, q = m @ self.sizes, m @ self.n[j], m @ self.s[j], m @ self.gram[:, j]
+            size, n, mean, v = self._own(j)
+            total[j] = (size * mean).sum()
             with np.errstate(divide="ignore", invalid="ignore"):
-                mean = np.where(n > 0, s / n, 0.0)
-                v = np.where(n > 1, np.maximum(q - s * s / n, 0) / (n - 1), 0.0)
-                total[j] = (size * mean).sum()
                 var[j] = np.where((n > 0) & (n < size), size**2 * v * (1 / n - 1 / size), 0.0).sum()
         return total, var
 
-    def _paired(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Estimated totals; for each rival of the best one the variance of the difference; differences' stratum variances."""
-        m = self._strata_of(0)
-        size, n = m @ self.sizes, m @ self.n[0]
-        s = m @ self.s.T
-        with np.errstate(divide="ignore", invalid="ignore"):
-            mean = np.where(n[:, None] > 0, s / n[:, None], 0.0)
-        total = size @ mean
+    def _estimates(self) -> tuple[int, np.ndarray, np.ndarray]:
+        """Incumbent, estimated totals, and the variance of each rival's difference to it."""
+        if self.paired:
+            x = self.shared
+            best = int(np.argmin(np.where(self.active, x.total, np.inf)))
+            if best != x.best:
+                x.best = best
+                x.regroup(self.strata[0])
+            return best, x.total, x.var
+        total, own = self._independent()
         best = int(np.argmin(np.where(self.active, total, np.inf)))
-        g = np.tensordot(m, self.gram, 1)
-        q = g[:, best, best][:, None] + np.einsum("hjj->hj", g) - 2 * g[:, best, :]
-        d = s - s[:, [best]]
-        with np.errstate(divide="ignore", invalid="ignore"):
-            v = np.where(n[:, None] > 1, np.maximum(q - d * d / n[:, None], 0) / (n[:, None] - 1), 0.0)
-            var = np.where(((n > 0) & (n < size))[:, None], (size**2)[:, None] * v * (1 / n - 1 / size)[:, None], 0.0).sum(0)
-        return total, var, v
+        return best, total, own + own[best]
 
     def assess(self) -> tuple[int, float, float, np.ndarray]:
-        """Best alternative, bound, raw bound and pair probabilities."""
-        if self.paired:
-            total, var, _ = self._paired()
-            best = int(np.argmin(np.where(self.active, total, np.inf)))
-            done = bool((self.n[0] >= self.sizes).all())
-        else:
-            total, own = self._independent()
-            best = int(np.argmin(np.where(self.active, total, np.inf)))
-            var = own + own[best]
-            done = False
+        """Incumbent, bound, raw bound and pair probabilities."""
+        best, total, var = self._estimates()
         pairs = np.ones(self.k)
-        for j in range(self.k):
+        done = self.paired and self.n_sampled >= self.sizes.sum()
+        for j in np.flatnonzero(self.active):
             if j != best:
                 full = done or (not self.paired and (self.n[[j, best]] >= self.sizes).all())
-                pairs[j] = prob.pair_value(total[j] - total[best], float(np.sqrt(var[j])), self.opts.delta, self.opts.prob_mode, bool(full))
-        used = np.where(self.active, pairs, 1 - self.frozen)
-        used[best] = 1.0
-        bound, raw = prob.union_bound(used)
+                pairs[j] = self._pair(total[j] - total[best], var[j], bool(full))
+        bound, raw = prob.union_bound(np.where(self.active, pairs, 1 - self.frozen))
         return best, bound, raw, pairs
 
+    def _pair(self, gap: float, var: float, full: bool = False) -> float:
+        return prob.pair_value(gap, math.sqrt(max(var, 0.0)), self.opts.delta, self.opts.prob_mode, full)
+
     # -------------------------------------------------------------- steps
 
     def _targets(self, best: int) -> np.ndarray:
         """Variance that each alternative's estimate needs for the bound to reach alpha."""
         z = prob.z_target(self.opts.alpha, int(self.active.sum()) - 1)
         if self.paired:
-            total, var, _ = self._paired()
-            return np.where(self.active, ((total - total[best] + self.opts.delta) / max(z, 1e-9)) ** 2, np.inf)
+            return np.where(self.active, ((self.shared.total - self.shared.total[best] + self.opts.delta) / max(z, 1e-9)) ** 2, np.inf)
         total, var = self._independent()
         room = ((total - total[best] + self.opts.delta) / max(z, 1e-9)) ** 2
         share = var / np.maximum(var + var[best], 1e-300)
@@ -179,83 +280,132 @@ class Selector:
 
     def _restratify(self, sample: int, best: int) -> None:
         o = self.opts
-        if o.strata != "progressive" or self.t < 2 or (self.n[sample] < np.minimum(o.min_per_template, self.sizes)).any():
+        drawn = self.shared.n_t if self.paired else self.n[sample]
+        if o.strata != "progressive" or self.t < 2 or (drawn < np.minimum(o.min_per_template, self.sizes)).any():
             return
+        n = np.maximum(drawn, 1)
         if self.paired:
-            total, var, _ = self._paired()
-            targets = self._targets(best)
+            x, targets = self.shared, self._targets(best)
             rivals = np.flatnonzero(self.active & (np.arange(self.k) != best))
             if not len(rivals):
                 return
-            hard = rivals[np.argmax(var[rivals] / np.maximum(targets[rivals], 1e-300))]
-            n = np.maximum(self.n[0], 1)
-            mean = {"hardest": self.s[hard] - self.s[best], "mean_abs": np.abs(self.s[rivals] - self.s[best]).mean(0), "cost": self.s[best]}[o.ranking] / n
-            q = self.gram[:, best, best] + self.gram[:, hard, hard] - 2 * self.gram[:, best, hard]
-            d, target = self.s[hard] - self.s[best], targets[hard]
+            hard = rivals[np.argmax(x.var[rivals] / np.maximum(targets[rivals], 1e-300))]
+            d = x.s_t - x.s_t[:, [best]]
+            mean = {"hardest": d[:, hard], "mean_abs": np.abs(d[:, rivals]).mean(1), "cost": x.s_t[:, best]}[o.ranking] / n
+            q, d, target = x._squares()[:, hard], d[:, hard], targets[hard]
         else:
-            n, mean, target = np.maximum(self.n[sample], 1), self.s[sample] / np.maximum(self.n[sample], 1), self._targets(best)[sample]
-            q, d = self.gram[:, sample], self.s[sample]
+            mean, target = self.s[sample] / n, self._targets(best)[sample]
+            q, d = self.q[sample], self.s[sample]
         within = np.where(n > 1, np.maximum(q - d * d / n, 0) / np.maximum(n - 1, 1), 0.0) if o.stratum_var == "between+within" else None
-        split = best_split(self.strata[sample], self.sizes, mean, self.n[sample], float(target), o.n_min, within)
+        split = best_split(self.strata[sample], self.sizes, mean, drawn, float(target), self.n_min, within)
         if split:
             self.strata[sample][split.stratum : split.stratum + 1] = [split.left, split.right]
+            if self.paired:
+                self.shared.regroup(self.strata[0])
             self._top_up(sample)
 
     def _top_up(self, sample: int) -> None:
+        drawn = self.shared.n_t if self.paired else self.n[sample]
         for h, group in enumerate(self.strata[sample]):
-            while self.n[sample][list(group)].sum() < min(self.opts.n_min, self.sizes[list(group)].sum()):
+            while drawn[list(group)].sum() < min(self.n_min, self.sizes[list(group)].sum()):
                 if not self._draw(sample, h):
                     break
 
     def _next(self, best: int) -> tuple[int, int] | None:
         """(sample, stratum) whose next item lowers the summed variance most for its cost."""
-        found, choice = -1.0, None
-        if self.paired:
-            m, v = self._strata_of(0), self._paired()[2]
-            size, n = m @ self.sizes, m @ self.n[0]
-            rivals = self.active.copy()
-            rivals[best] = False
-            summed = v[:, rivals].sum(1)
-            summed = np.where(summed > 0, summed, 1e-12)
-            cost = (m @ (self.overhead[0] * self.sizes)) / np.maximum(size, 1)
-            gain = np.where(n < size, size**2 * summed / (n * (n + 1)) / cost, -1.0)
-            h = int(np.argmax(gain))
-            return (0, h) if gain[h] > 0 else None
-        for j in np.flatnonzero(self.active):
-            m = self._strata_of(j)
-            size, n, s, q = m @ self.sizes, m @ self.n[j], m @ self.s[j], m @ self.gram[:, j]
-            v = np.maximum(np.maximum(q - s * s / n, 0) / np.maximum(n - 1, 1), 1e-12)
-            cost = (m @ (self.overhead[j] * self.sizes)) / np.maximum(size, 1)
-            gain = np.where(n < size, size**2 * v / (n * (n + 1)) / cost, -1.0)
+        found, choice = 0.0, None
+        for j in [0] if self.paired else np.flatnonzero(self.active).tolist():
+            if self.paired:
+                rivals = self.active.copy()
+                rivals[best] = False
+                size, n, v = self.shared.size, self.shared.n, self.shared.v @ rivals
+            else:
+                size, n, _, v = self._own(j)
+            cost = np.array([(self.overhead[j, list(g)] * self.sizes[list(g)]).sum() / max(1.0, self.sizes[list(g)].sum()) for g in self.strata[j]])
+            gain = np.where(n < size, size**2 * np.maximum(v, 1e-12) / np.maximum(n * (n + 1), 1) / cost, -1.0)
             if gain.max() > found:
-                found, choice = gain.max(), (int(j), int(np.argmax(gain)))
-        return choice if found > 0 else None
+                found, choice = gain.max(), (j, int(np.argmax(gain)))
+        return choice
 
     def _eliminate(self, best: int, pairs: np.ndarray) -> None:
-        """Drops hopeless rivals; their remaining doubt stays in the bound and may use half of the allowed error at most."""
-        if self.opts.eliminate is None:
+        """Drops hopeless rivals.
+
+        ``guarded``: their remaining doubt stays in the bound and may use half of the allowed error at most, so the level
+        rises with the number of rivals.  ``published``: the level as it is, and a dropped rival leaves the bound.
+        """
+        o = self.opts
+        if o.eliminate is None:
             return
-        level = max(self.opts.eliminate, 1 - 0.5 * (1 - self.opts.alpha) / max(1, self.k - 1))
-        for j in range(self.k):
-            if j != best and self.active[j] and pairs[j] > level:
-                self.active[j], self.frozen[j] = False, 1 - pairs[j]
+        guarded = o.elimination == "guarded"
+        level = max(o.eliminate, 1 - 0.5 * (1 - o.alpha) / max(1, self.k - 1)) if guarded else o.eliminate
+        for j in np.flatnonzero(self.active & (pairs > level)):
+            if j != best:
+                self.active[j], self.frozen[j], self.left_at[j] = False, (1 - pairs[j]) if guarded else 0.0, self.n_sampled
+
+    def _readmit(self, best: int) -> bool:
+        """A new incumbent: dropped rivals are judged against it by the items that both were priced for, doubtful ones come back."""
+        back = False
+        for j in np.flatnonzero(~self.active):
+            if not self.paired:
+                total, own = self._independent()
+                p = self._pair(total[j] - total[best], own[j] + own[best])
+            else:
+                m = int(self.left_at[j])
+                x, of = np.array(self.shared.rows[:m]), np.array(self.shared.of[:m])
+                d, gap, var = x[:, j] - x[:, best], 0.0, 0.0
+                pooled = d.var(ddof=1) if m > 1 else 0.0
+                for group in self.strata[0]:
+                    own, size = d[np.isin(of, group)], self.sizes[list(group)].sum()
+                    n = max(1, len(own))
+                    gap += size * (own.mean() if len(own) else d.mean())
+                    var += size * size * (own.var(ddof=1) if len(own) > 1 else pooled) * max(0.0, 1 / n - 1 / size)
+                p = self._pair(gap, var)
+            if self.opts.eliminate is not None and p <= self.opts.eliminate:
+                self.active[j], self.frozen[j], back = True, 0.0, True
+                if self.paired:
+                    self.feed.fill(int(j))
+                    self.ledger["readmitted"] += self.n_sampled - int(self.left_at[j])
+            elif self.opts.elimination == "guarded":
+                self.frozen[j] = 1 - p
+        if back and self.paired:
+            self.shared.refilled()
+        return back
+
+    def _enough(self) -> int:
+        """Items that the sample-size rule asks for, by the skew of the differences to the nearest rival (or of the costs)."""
+        if self.paired:
+            best, total, _ = self._estimates()
+            rivals = np.flatnonzero(self.active & (np.arange(self.k) != best))
+            if not len(rivals):
+                return 0
+            x = np.array(self.shared.rows)
+            return n_required(g1(x[:, rivals[np.argmin(total[rivals])]] - x[:, best]))
+        return max(n_required(g1(np.array(x))) for x in self.drawn)
 
     def run(self, budget: int | None = None, keep_steps: bool = False) -> Result:
         """Until the bound has held, or until ``budget`` items are drawn in total (then without a stopping rule)."""
+        start = time.perf_counter()
+        self.n_min = self.opts.n_min
         for j in range(self.samples):
             self._top_up(j)
+        if self.opts.pilot == "skew" and self.k > 1:
+            rounds = 0
+            while rounds < 8 and self.n_sampled < self.sizes.sum() * self.samples and (need := self._enough()) > self.n_min:
+                self.n_min, rounds = need, rounds + 1
+                for j in range(self.samples):
+                    self._top_up(j)
         best, bound, raw, pairs = self.assess()
-        streak, steps, last = 0, [], best
+        streak, steps, last, incumbent = 0, [], best, best
         why = "one alternative" if self.k == 1 else ""
         restrat_at = 0
         while not why:
-            if budget is not None and self.n.sum() >= budget:
+            if budget is not None and self.n_sampled >= budget:
                 why = "budget"
                 break
-            if self.n.sum() >= restrat_at:
+            if self.n_sampled >= restrat_at:
                 for j in range(self.samples) if restrat_at == 0 else ([0] if self.paired else [last_sample]):
                     self._restratify(j, best)
-                restrat_at = self.n.sum() + max(1, int(self.n.sum()) // 50)
+                restrat_at = self.n_sampled + max(1, self.n_sampled // 50)
             choice = self._next(best)
             if choice is None:
                 best, bound, raw, pairs = self.assess()
@@ -264,8 +414,12 @@ class Selector:
             last_sample = choice[0]
             self._draw(*choice)
             best, bound, raw, pairs = self.assess()
+            if best != incumbent:
+                if self.opts.readmit and not self.active.all() and self._readmit(best):
+                    best, bound, raw, pairs = self.assess()
+                incumbent = best
             if keep_steps:
-                steps.append((int(self.n.sum()), best, bound, int(self.active.sum())))
+                steps.append((self.n_sampled, best, bound, int(self.active.sum())))
             if budget is None:
                 streak = streak + 1 if bound > self.opts.alpha and (best == last or not self.opts.hold_same_best) else 0
                 last = best
@@ -273,7 +427,7 @@ class Selector:
                     why = "target"
                 else:
                     self._eliminate(best, pairs)
-        return Result(best, bound, raw, int(self.n.sum()), self.calls, why, sum(len(x) for x in self.strata), int(self.active.sum()), steps)
+        return Result(best, bound, raw, self.n_sampled, self.calls, why, sum(len(x) for x in self.strata), int(self.active.sum()), steps, dict(self.ledger), time.perf_counter() - start)
 
 
 class _Peek:
@@ -316,6 +470,9 @@ class ArrayFeed:
         hi = min(lo + 64, self.edge[template + 1])
         return rank[lo:hi], self.costs[rows[lo:hi]]
 
+    def fill(self, config: int) -> None:
+        """All costs are there."""
+
 
 class SparkFeed:
     """A population in Spark: blocks of each template's next items by permutation key, costs evaluated on these only.
@@ -325,14 +482,12 @@ class SparkFeed:
     """
 
     def __init__(self, population: DataFrame, source, k: int, opts: SelectorOptions):
-        from pyspark.sql import functions as F
-
-        
         self.rows = population
         self.source, self.k, self.opts, self.fetched, self.jobs = source, k, opts, 0, 0
         counted = sorted((r["template"], r["count"]) for r in population.groupBy("template").count().collect())
         self.names = [t for t, _ in counted]
         self.sizes = np.array([n for _, n in counted])
+        self.number = {str(t): i for i, t in enumerate(self.names)}
         self.held: dict[tuple[int, int | None], tuple[list[float], list[np.ndarray], list[str]]] = {}
         self.block: dict[tuple[int, int | None], int] = {}
 
@@ -350,15 +505,32 @@ class SparkFeed:
         self.jobs += 1
         self.fetched += len(got)
         if self.fetched > self.opts.max_driver_rows:
-            raise MemoryError(f"more than {self.opts.max_driver_rows} sampled rows on the driver")
-        number = {str(t): i for i, t in enumerate(self.names)}
+            raise MemoryError(f"more than {self.opts.max_driver_rows} sampled rows on the driver: raise max_driver_rows, or take totals of all rows instead")
         for name, key, x in zip(got["template"], got["perm_key"], got["costs"], strict=True):
             full = np.zeros(self.k)
             full[wanted] = np.asarray(x, float)
-            ranks, costs, last = self.held[number[str(name)], config]
+            ranks, costs, keys = self.held[self.number[str(name)], config]
             ranks.append(int(key[:13], 16))
             costs.append(full)
-            last[0] = key
+            keys.append(key)
+
+    def fill(self, config: int) -> None:
+        """One job prices the alternative for all rows held, which lie under the last key of their template."""
+        from pyspark.sql import functions as F
+
+        last = [(self.names[t], held[2][-1]) for (t, c), held in self.held.items() if c is None and len(held[2]) > 1]
+        ends = self.rows.sparkSession.createDataFrame(last, self._ends())
+        own = self._keyed(None).join(F.broadcast(ends), "template").filter("perm_key <= last_key").drop("last_key")
+        got = self.source(own, [config]).select("template", "perm_key", "costs").toPandas()
+        self.jobs += 1
+        found = {(str(t), key): float(x[0]) for t, key, x in zip(got["template"], got["perm_key"], got["costs"], strict=True)}
+        for (t, c), (_, costs, keys) in self.held.items():
+            if c is None:
+                for row, key in zip(costs, keys[1:], strict=True):
+                    row[config] = found[str(self.names[t]), key]
+
+    def _ends(self) -> str:
+        return f"template {self.rows.schema['template'].dataType.simpleString()}, last_key string"
 
     def take(self, template: int, start: int, active: np.ndarray, config: int | None) -> tuple[np.ndarray, np.ndarray]:
         """The first call gets a block of every template in one job; later ones a doubling block of their template."""
@@ -371,13 +543,44 @@ class SparkFeed:
                 self.held[t, config], self.block[t, config] = ([], [], [""]), self.opts.block0
             rank = F.row_number().over(Window.partitionBy("template").orderBy("perm_key"))
             self._keep(self._keyed(config).withColumn("rank_", rank).filter(F.col("rank_") <= self.opts.block0).drop("rank_"), active, config)
-        ranks, costs, last = self.held[at]
-        if start >= len(ranks):
-            self.block[at] = min(2 * self.block[at], 65536)
-            own = self._keyed(config).filter((F.col("template") == F.lit(self.names[template])) & (F.col("perm_key") > last[0]))
-            self._keep(own.orderBy("perm_key").limit(self.block[at]), active, config)
+        if start >= len(self.held[at][0]):
+            self._further(template, active, config)
+        ranks, costs, _ = self.held[at]
         return np.array(ranks[start:], float), costs[start:]
 
+    def _further(self, template: int, active: np.ndarray, config: int | None) -> None:
+        """Doubling blocks of this template and of all others that are as far as this one, in one job: one scan serves them all.
+
+        A block is what lies under a key that about as many items of the template have as are wanted, so it is a filter;
+        a pre-sorted statement store prunes its files by it.
+        """
+        from pyspark.sql import functions as F
+
+        from bestpick.functions.keys import cutoff
+
+        have = len(self.held[template, config][0])
+        rows = []
+        for t in range(len(self.names)):
+            ranks, _, keys = self.held[t, config]
+            if t == template or (len(ranks) < self.sizes[t] and len(ranks) <= have and self.block[t, config] <= self.block[template, config]):
+                self.block[t, config] = min(2 * self.block[t, config], 65536)
+                rows.append((self.names[t], keys[-1], self._key_after(keys[-1], len(ranks), self.block[t, config], int(self.sizes[t]), cutoff)))
+        before = len(self.held[template, config][0])
+        while True:
+            ends = self.rows.sparkSession.createDataFrame(rows, f"template {self.rows.schema['template'].dataType.simpleString()}, first_key string, last_key string")
+            own = self._keyed(config).join(F.broadcast(ends), "template").filter("perm_key > first_key and perm_key <= last_key").drop("first_key", "last_key")
+            self._keep(own, active, config)
+            if len(self.held[template, config][0]) > before or before >= self.sizes[template]:
+                return
+            rows = [(self.names[template], self.held[template, config][2][-1], "g")]  # the draw fell short: the rest of the template
+
+    @staticmethod
+    def _key_after(last: str, have: int, more: int, size: int, cutoff) -> str:
+        """A key that about ``more`` further items lie under."""
+        if have + more >= size:
+            return "g"
+        return max(cutoff(have + more + int(3 * math.sqrt(more)), size), last)
+
 
 def cheapest(df: DataFrame, measures: dict, id_col: str, strata_col: str | None = None, opts: SelectorOptions | None = None) -> tuple[str, Result]:
     """Which of the measures (name to integer column expression) has the least total over ``df``."""
