@@ -26,6 +26,28 @@ def select_bounds(load: DataFrame, templates: list[W.Template]) -> DataFrame:
     return got.select("id", "template", "written", F.get("costs", F.lit(0)).alias("select_low"), F.get("costs", F.lit(1)).alias("select_high"))
 
 
+def useful(templates: list[W.Template]) -> tuple[list[tuple[int, str, str, str]], str]:
+    """(rows, schema) of the structures that each template's access paths ask for, by request instead of by guessing.
+
+    A design is offered every structure of every template; a structure is useful to a template if one of its references
+    has a path that only this structure opens.
+    """
+    every, rows = W.candidates(templates), []
+    for i, t in enumerate(templates):
+        bare = W.paths(t, frozenset())
+        rows += [(i, x.kind, x.table, x.column) for x in every if W.paths(t, frozenset([x])) != bare]
+    return rows, "template int, kind string, table string, column string"
+
+
+def ledger(load: DataFrame, alternatives: int) -> DataFrame:
+    """What-if calls of the intervals by purpose, apart from the selector's own: two for each statement that reads (a tuner makes
+    them anyway), and two for each writing template and alternative."""
+    reads = F.count(F.when(F.col("kind") != "I", 1))
+    updates = F.countDistinct(F.when(F.col("kind") != "S", F.col("template"))) * 2 * alternatives
+    one = load.agg(reads.alias("base"), reads.alias("all structures"), updates.alias("updates"))
+    return one.unpivot([], one.columns, "kind", "calls")
+
+
 def update_part(load: DataFrame, templates: list[W.Template], designs: list[frozenset[W.Structure]]) -> DataFrame:
     """(template, config, update_low, update_high) from each template's least and largest statement."""
     spark = load.sparkSession

@@ -83,6 +83,39 @@ def same_side_share(df: DataFrame, a: str, b: str) -> DataFrame:
     return df.crossJoin(F.broadcast(means)).agg(F.avg(F.when((F.col(a) > F.col("ma")) == (F.col(b) > F.col("mb")), 1.0).otherwise(0.0)).alias("same_side"))
 
 
+def gram(df: DataFrame, names: list[str], by: str = "stratum") -> DataFrame:
+    """Counts, sums and all products of costs by group, exact: every pair's difference moments follow from one row a group."""
+    both = [(a, b) for i, a in enumerate(names) for b in names[i:]]
+    return df.groupBy(by).agg(F.count(F.lit(1)).alias("n"), *(exact(F.col(a)).alias(a) for a in names), *(exact(F.col(a).cast(_D) * F.col(b)).alias(f"{a}_{b}") for a, b in both))
+
+
+def prefixed(df: DataFrame, key: str, sums: list[str], steps: int = 64) -> DataFrame:
+    """``df`` with ``before_<sum>``: the sums over all rows of smaller key, for rows of distinct keys.
+
+    Keys fall into ranges (``steps`` for each doubling); ranges are added up on their own, rows inside a range by a window
+    of its own, so no task orders the table.
+    """
+    cell = F.signum(F.col(key)) * F.floor(F.log2(F.abs(F.col(key)) + 1) * steps)
+    rows = df.withColumn("cell_", cell)
+    ranges = rows.groupBy("cell_").agg(*(F.sum(c).alias(f"range_{c}") for c in sums))
+    upto = Window.orderBy("cell_").rowsBetween(Window.unboundedPreceding, -1)  # at most 128 * steps ranges
+    ranges = ranges.select("cell_", *(F.coalesce(F.sum(f"range_{c}").over(upto), F.lit(0)).alias(f"range_{c}") for c in sums))
+    own = Window.partitionBy("cell_").orderBy(key).rowsBetween(Window.unboundedPreceding, -1)
+    inside = rows.withColumns({f"own_{c}": F.coalesce(F.sum(c).over(own), F.lit(0)) for c in sums})
+    return inside.join(F.broadcast(ranges), "cell_").select(*df.columns, *((F.col(f"range_{c}") + F.col(f"own_{c}")).alias(f"before_{c}") for c in sums))
+
+
+def rank_correlation(df: DataFrame, a: str, b: str) -> DataFrame:
+    """Spearman's correlation of two costs; ranks (means among ties) come from counts of distinct costs."""
+
+    def ranks(c: str) -> DataFrame:
+        counts = df.groupBy(c).agg(F.count(F.lit(1)).alias("n"))
+        return prefixed(counts, c, ["n"]).select(F.col(c).alias(f"at_{c}"), (F.col("before_n") + (F.col("n") + 1) / 2).alias(f"rank_{c}"))
+
+    both = df.select(a, b).join(ranks(a), F.col(a) == F.col(f"at_{a}")).join(ranks(b), F.col(b) == F.col(f"at_{b}"))
+    return both.agg(F.corr(f"rank_{a}", f"rank_{b}").alias("spearman"))
+
+
 def trace(sample: DataFrame, a: str, b: str, population: int) -> DataFrame:
     """Pair probability after every further item in the order of the permutation (a sample's prefix, on one task)."""
     w = Window.orderBy("perm_key").rowsBetween(Window.unboundedPreceding, 0)

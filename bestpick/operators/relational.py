@@ -63,7 +63,7 @@ def register(add) -> None:
     add("op_anti", lambda s, d: table(s, d, "documents").join(table(s, d, "labels"), "doc_id", "left_anti").select("doc_id", "lang"), "SELECT doc_id, lang FROM documents d WHERE NOT EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")
     add("op_theta_pairs", lambda s, d: table(s, d, "nation").alias("a").join(table(s, d, "nation").alias("b"), (F.col("a.n_regionkey") == F.col("b.n_regionkey")) & (F.col("a.n_nationkey") < F.col("b.n_nationkey"))).select(F.col("a.n_nationkey").alias("i"), F.col("b.n_nationkey").alias("j")), "SELECT a.n_nationkey AS i, b.n_nationkey AS j FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")
     bands = lambda s: s.range(0, 500).select((F.col("id") * 700).alias("low"), (F.col("id") * 700 + 1500).alias("high"), F.col("id").alias("band"))
-    add("op_range_join", lambda s, d: range_join(o(s, d).select("o_orderkey", "o_totalprice"), bands(s), "o_totalprice", "low", "high", 1000).select("o_orderkey", "band"), "SELECT o_orderkey, band FROM orders JOIN (SELECT range AS band, range * 700 AS low, range * 700 + 1500 AS high FROM range(500)) ON o_totalprice >= low AND o_totalprice < high WHERE o_orderkey < 3000")
+    add("op_range_join", lambda s, d: range_join(o(s, d).select("o_orderkey", "o_totalprice"), bands(s), "o_totalprice", "low", "high", 1000).select("o_orderkey", "band"), "SELECT o_orderkey, band FROM orders JOIN (SELECT range AS band, range * 700 AS low, range * 700 + 1500 AS high FROM range(500)) ON o_totalprice >= low AND o_totalprice < high")
     add("op_as_of_join", lambda s, d: as_of_join(e(s, d).filter("event_type = 'purchase'").select("user_id", "event_id", "ts"), e(s, d).filter("event_type = 'view'").groupBy("user_id", "ts").agg(F.max("event_id").alias("seen")), "user_id", "ts", "ts", "seen").select("event_id", "seen"), "SELECT p.event_id, v.seen FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS seen FROM events WHERE event_type = 'view' GROUP BY ALL) v ON p.user_id = v.user_id AND p.ts >= v.ts")
     add("op_interval_join", lambda s, d: e(s, d).filter("event_type = 'purchase'").select("user_id", F.col("ts").alias("t"), "event_id").join(e(s, d).filter("event_type = 'click'").select("user_id", F.col("ts").alias("u"), F.col("event_id").alias("click_id")), "user_id").filter("u <= t and u > t - interval 6 hours").select("event_id", "click_id"), "SELECT p.event_id, c.event_id AS click_id FROM events p JOIN events c ON p.user_id = c.user_id AND c.ts <= p.ts AND c.ts > p.ts - INTERVAL 6 HOURS WHERE p.event_type = 'purchase' AND c.event_type = 'click'")
     add("op_aggregates", lambda s, d: e(s, d).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("value"), 6).alias("mean"), F.min("value").alias("low"), F.max("value").alias("high"), F.round(F.var_samp("value"), 4).alias("var"), F.round(F.stddev_pop("value"), 5).alias("sd"), F.min_by("event_id", F.struct("value", "event_id")).alias("cheapest"), F.countDistinct("user_id").alias("users"), F.count(F.when(F.col("value") > 50, 1)).alias("large")), "SELECT event_type, count(*) AS n, round(avg(value), 6) AS mean, min(value) AS low, max(value) AS high, round(var_samp(value), 4) AS var, round(stddev_pop(value), 5) AS sd, arg_min(event_id, (value, event_id)) AS cheapest, count(DISTINCT user_id) AS users, count(*) FILTER (value > 50) AS large FROM events GROUP BY 1")
@@ -74,7 +74,7 @@ def register(add) -> None:
     add("op_grouping_sets", lambda s, d: o(s, d).rollup("o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("n"), F.grouping_id().cast("int").alias("g")), "SELECT o_orderstatus, o_orderpriority, count(*) AS n, grouping(o_orderstatus, o_orderpriority)::INT AS g FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)")
     add("op_cube", lambda s, d: li(s, d).cube("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
     add("op_pivot", lambda s, d: o(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).count().na.fill(0), "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS F, count(*) FILTER (o_orderstatus = 'O') AS O, count(*) FILTER (o_orderstatus = 'P') AS P FROM orders GROUP BY 1")
-    add("op_unpivot", lambda s, d: li(s, d).agg(F.sum("l_quantity").alias("q"), F.sum("l_linenumber").cast("double").alias("l")).unpivot([], ["q", "l"], "name", "value"), "UNPIVOT (SELECT sum(l_quantity) AS q, sum(l_linenumber)::DOUBLE AS l FROM lineitem WHERE l_orderkey < 500) ON q, l INTO NAME name VALUE value")
+    add("op_unpivot", lambda s, d: li(s, d).agg(F.sum("l_quantity").alias("q"), F.sum("l_linenumber").cast("double").alias("l")).unpivot([], ["q", "l"], "name", "value"), "UNPIVOT (SELECT sum(l_quantity) AS q, sum(l_linenumber)::DOUBLE AS l FROM lineitem) ON q, l INTO NAME name VALUE value")
     w = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
     add("op_window", lambda s, d: e(s, d).select("event_id", F.row_number().over(w()).alias("r"), F.lag("event_id").over(w()).alias("before"), F.lead("event_id").over(w()).alias("after"), F.count("event_id").over(w().rowsBetween(-3, 0)).alias("moving"), F.ntile(4).over(w()).alias("q")), "SELECT event_id, row_number() OVER w::INT AS r, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, count(event_id) OVER (w ROWS 3 PRECEDING) AS moving, ntile(4) OVER w::INT AS q FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)".replace("row_number() OVER w::INT", "(row_number() OVER w)::INT").replace("ntile(4) OVER w::INT", "(ntile(4) OVER w)::INT"))
     p = lambda: Window.partitionBy("p_brand").orderBy("p_size")
@@ -85,7 +85,7 @@ def register(add) -> None:
     add("op_set_ops", lambda s, d: o(s, d).select(F.col("o_custkey").alias("k")).intersect(table(s, d, "customer").filter("c_acctbal > 0").select(F.col("c_custkey").alias("k"))).exceptAll(s.range(0, 100).select(F.col("id").alias("k"))), "SELECT k FROM (SELECT o_custkey AS k FROM orders INTERSECT SELECT c_custkey FROM customer WHERE c_acctbal > 0) EXCEPT ALL SELECT range FROM range(100)")
     add("op_distinct", lambda s, d: li(s, d).select("l_returnflag", "l_linestatus").distinct(), "SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem")
     add("op_bernoulli", lambda s, d: sampling.bernoulli(o(s, d), 50_000, "o_orderkey").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE ('0x' || substr(md5('42:bernoulli:' || o_orderkey), 1, 15))::BIGINT % 1000000 < 50000")
-    add("w07_signature", lambda s, d: _statements(s, d).groupBy(signature(F.col("sql_text")).alias("signature")).agg(F.count(F.lit(1)).alias("n")), r"SELECT lower(trim(regexp_replace(regexp_replace(regexp_replace('SELECT *  FROM orders WHERE o_custkey = ' || o_custkey || ' AND o_orderpriority = ''' || o_orderpriority || '''', '''[^'']*''', '?', 'g'), '\b[0-9]+(\.[0-9]+)?\b', '?', 'g'), '\s+', ' ', 'g'))) AS signature, count(*) AS n FROM orders WHERE o_orderkey < 2000 GROUP BY 1")
+    add("w07_signature", lambda s, d: _statements(s, d).groupBy(signature(F.col("sql_text")).alias("signature")).agg(F.count(F.lit(1)).alias("n")), r"SELECT lower(trim(regexp_replace(regexp_replace(regexp_replace('SELECT *  FROM orders WHERE o_custkey = ' || o_custkey || ' AND o_orderpriority = ''' || o_orderpriority || '''', '''[^'']*''', '?', 'g'), '\b[0-9]+(\.[0-9]+)?\b', '?', 'g'), '\s+', ' ', 'g'))) AS signature, count(*) AS n FROM orders GROUP BY 1")
     add("op_string", lambda s, d: table(s, d, "part").select("p_partkey", F.upper("p_name").alias("u"), F.length("p_name").alias("l"), F.split("p_name", " ").getItem(0).alias("first"), F.md5("p_name").alias("m"), F.levenshtein("p_brand", F.lit("Brand#11")).alias("lev")), "SELECT p_partkey, upper(p_name) AS u, length(p_name)::INT AS l, split_part(p_name, ' ', 1) AS first, md5(p_name) AS m, levenshtein(p_brand, 'Brand#11')::INT AS lev FROM part")
     add("op_date", lambda s, d: o(s, d).select("o_orderkey", day(F.date_trunc("month", "o_orderdate")).alias("month"), F.year("o_orderdate").alias("y"), F.datediff("o_orderdate", F.lit("1995-01-01")).alias("days"), day(F.add_months("o_orderdate", 1)).alias("next")), "SELECT o_orderkey, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS month, year(o_orderdate)::INT AS y, date_diff('day', DATE '1995-01-01', o_orderdate::DATE)::INT AS days, strftime(o_orderdate::DATE + INTERVAL 1 MONTH, '%Y-%m-%d') AS next FROM orders")
     add("op_math", lambda s, d: o(s, d).select("o_orderkey", F.round(F.sqrt("o_totalprice"), 6).alias("r"), F.round(F.ln("o_totalprice"), 6).alias("l"), F.expr("o_orderkey div 7").alias("q"), F.pmod("o_orderkey", F.lit(7)).alias("m"), F.greatest(F.col("o_orderkey"), F.col("o_custkey")).alias("g")), "SELECT o_orderkey, round(sqrt(o_totalprice), 6) AS r, round(ln(o_totalprice), 6) AS l, o_orderkey // 7 AS q, o_orderkey % 7 AS m, greatest(o_orderkey, o_custkey) AS g FROM orders")

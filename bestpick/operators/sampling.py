@@ -32,3 +32,23 @@ def bernoulli(df: DataFrame, ppm: int, id_col: str = "id", tag: str = "bernoulli
 
 def systematic(df: DataFrame, step: int, id_col: str = "id") -> DataFrame:
     return df.filter(F.pmod(F.col(id_col), F.lit(step)) == 0)
+
+
+#: Cumulative Poisson(1) probabilities of 0, 1, 2, ... in ppm.
+_POISSON = (367_879, 735_759, 919_699, 981_012, 996_340, 999_406, 999_917, 999_990, 999_999)
+
+
+def bootstrap(df: DataFrame, reps: int, id_col: str = "id") -> DataFrame:
+    """Resamples with replacement as weights: ``rep`` and ``weight`` (Poisson by hash, 0 left out); one pass, no shuffle."""
+    from bestpick.functions.keys import draw
+
+    rows = df.withColumn("rep", F.explode(F.sequence(F.lit(1), F.lit(reps)))).withColumn("u_", draw(F.concat_ws(":", "rep", F.col(id_col).cast("string")), "bootstrap"))
+    weight = F.size(F.filter(F.array(*(F.lit(c) for c in _POISSON)), lambda c: c <= F.col("u_")))
+    return rows.withColumn("weight", weight.cast("long")).drop("u_").filter("weight > 0")
+
+
+def bootstrap_sql(rows: str, reps: int, outputs: str, id_col: str = "id") -> str:
+    from bestpick.functions.keys import draw_sql
+
+    key = f"rep || ':' || {id_col}"
+    return f"SELECT {outputs} FROM (SELECT *, len(list_filter({list(_POISSON)}, lambda c: c <= {draw_sql(f'({key})', 'bootstrap')})) AS weight FROM ({rows}), (SELECT unnest(range(1, {reps + 1}))::INT AS rep)) GROUP BY rep"

@@ -9,6 +9,9 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from bestpick.functions.keys import perm_key
+from bestpick.operators.estimate import prefixed
+
 
 def round_to(x: np.ndarray, rho: float) -> np.ndarray:
     """Nearest multiples of rho, as counts of rho."""
@@ -85,18 +88,61 @@ def relaxed_max_variance(bounds: DataFrame) -> DataFrame:
     """Certified upper bound and a feasible lower bound of the greatest variance, by prefix sums over groups.
 
     For a fixed sum, raising an item adds squares at the rate low + high, so groups are raised in descending order of it;
-    one group may be raised in part.  The windows run over groups of equal (low + high), not over statements.
+    one group may be raised in part.  Prefix sums run over groups of equal (low + high), by ranges of it.
     """
     g = bounds.select((F.col("low") + F.col("high")).cast("double").alias("d"), F.col("low").cast("double").alias("l"), (F.col("high") - F.col("low")).cast("double").alias("w"))
-    g = g.groupBy("d").agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("w"), F.sum("l").alias("s"), F.sum(F.col("l") * F.col("l")).alias("q"))
-    all_ = Window.partitionBy().orderBy(F.desc("d")).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    before = Window.partitionBy().orderBy(F.desc("d")).rowsBetween(Window.unboundedPreceding, -1)
-    run = g.select("d", "w", F.sum("n").over(all_).cast("double").alias("n"), (F.sum("s").over(all_) + F.coalesce(F.sum("w").over(before), F.lit(0.0))).alias("s"), (F.sum("q").over(all_) + F.coalesce(F.sum(F.col("w") * F.col("d")).over(before), F.lit(0.0))).alias("q"))
+    g = g.groupBy((-F.col("d")).alias("d")).agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("w"), F.sum("l").alias("s"), F.sum(F.col("l") * F.col("l")).alias("q")).withColumn("wd", -F.col("w") * F.col("d"))
+    all_ = g.agg(F.sum("n").cast("double").alias("n"), F.sum("s").alias("all_s"), F.sum("q").alias("all_q"))
+    run = prefixed(g.select("d", "w", "wd"), "d", ["w", "wd"]).crossJoin(F.broadcast(all_)).select((-F.col("d")).alias("d"), "w", "n", (F.col("all_s") + F.col("before_w")).alias("s"), (F.col("all_q") + F.col("before_wd")).alias("q"))
     f = F.greatest(F.lit(0.0), F.least(F.col("w"), F.col("n") * F.col("d") / 2 - F.col("s")))
     at = lambda x: (F.col("q") + F.col("d") * x - (F.col("s") + x) * (F.col("s") + x) / F.col("n")) / F.col("n")
     return run.agg(F.max(at(f)).alias("upper"), F.max(F.greatest(at(F.lit(0.0)), at(F.col("w")))).alias("lower"))
 
 
+def pick_rho(bounds: DataFrame, max_states: int) -> float:
+    """The finest grid (at least 1) on which the sums of the load reach about so many states; its error is ``theta``."""
+    width = bounds.agg(F.sum(F.col("high") - F.col("low")).cast("double")).first()[0] or 0.0
+    return max(1.0, width / max_states)
+
+
+def relaxed_upper(low: np.ndarray, high: np.ndarray, count: np.ndarray | None = None) -> float:
+    """Certified upper bound of the greatest population variance (the relaxation, for arrays with multiplicities)."""
+    low, high = np.asarray(low, float), np.asarray(high, float)
+    count = np.ones(len(low)) if count is None else np.asarray(count, float)
+    centre = (low * count).sum() / max(1.0, count.sum())
+    low, high = low - centre, high - centre  # variance does not change, cancellation does
+    order = np.argsort(-(low + high), kind="stable")
+    low, high, count = low[order], high[order], count[order]
+    d, w, n = low + high, (high - low) * count, count.sum()
+    s = (low * count).sum() + np.concatenate(([0.0], np.cumsum(w)[:-1]))
+    q = (low * low * count).sum() + np.concatenate(([0.0], np.cumsum(w * d)[:-1]))
+    f = np.clip(n * d / 2 - s, 0, w)
+    return float(max(((q + d * f - (s + f) ** 2 / n) / n).max(), 0.0))
+
+
+class BoundedVariance:
+    """Greatest variances over whole templates that intervals of costs allow, for the selector in place of sample variances.
+
+    ``low`` and ``high`` are by item and alternative; differences lie between ``low_j - high_best`` and
+    ``high_j - low_best``.  Values are those of a sample variance (divided by n - 1), so they never lie below it.
+    """
+
+    def __init__(self, low: np.ndarray, high: np.ndarray, template: np.ndarray):
+        self.low, self.high, self.template = low, high, template
+        self.held: dict[tuple, float] = {}
+
+    def __call__(self, j: int, best: int | None, templates: tuple[int, ...]) -> float:
+        key = (j, best, templates)
+        if key not in self.held:
+            own = np.isin(self.template, templates)
+            low, high = self.low[own, j], self.high[own, j]
+            if best is not None:
+                low, high = low - self.high[own, best], high - self.low[own, best]
+            n = int(own.sum())
+            self.held[key] = relaxed_upper(low, high) * n / max(1, n - 1) if n else 0.0
+        return self.held[key]
+
+
 # ------------------------------------------------------------------ skew
 
 
@@ -141,6 +187,27 @@ def max_skew(low: np.ndarray, high: np.ndarray, levels: int = 64) -> tuple[float
     return found, False
 
 
+def max_skew_groups(low: np.ndarray, high: np.ndarray, count: np.ndarray, levels: int = 48) -> float:
+    """Largest skew found for groups of equal intervals: whole groups at their upper ends in three threshold orders, all
+    other values at a common level clamped to their intervals."""
+
+    def skew(x: np.ndarray) -> float:
+        n = count.sum()
+        d = x - (x * count).sum() / n
+        m2 = (d * d * count).sum() / n
+        return float((d**3 * count).sum() / n / m2**1.5) if m2 > 1e-12 else 0.0
+
+    found = 0.0
+    for key in ((low + high) / 2, high, high - low):
+        order = np.argsort(-key, kind="stable")
+        for m in sorted({int(x) for x in np.geomspace(1, len(low), 32)}):
+            up = np.zeros(len(low), bool)
+            up[order[:m]] = True
+            for level in np.linspace(low.min(), high.max(), levels):
+                found = max(found, skew(np.where(up, high, np.clip(level, low, high))))
+    return found
+
+
 def max_skew_dp(low: np.ndarray, high: np.ndarray, rho: float) -> float:
     """Largest skew on the grid of rho: the greatest sum of cubes for each reachable (sum, sum of squares).
 
@@ -180,9 +247,24 @@ def n_required(skew: float) -> int:
     return math.floor(28 + 25 * skew * skew) + 1
 
 
-def coverage(values: np.ndarray, n: int, reps: int, seed: int = 42) -> float:
-    """Share of samples whose standardised mean lies within 1.96, with the finite population correction."""
-    rng, x = np.random.default_rng(seed), np.asarray(values, float)
-    se = math.sqrt(x.var(ddof=1) / n * (1 - n / len(x)))
-    z = [(x[rng.choice(len(x), n, replace=False)].mean() - x.mean()) / se for _ in range(reps)]
-    return float(np.mean(np.abs(z) <= 1.96))
+def by_stratum(df: DataFrame, value: str, stratum: str = "stratum") -> DataFrame:
+    """(stratum, n, g1, required): every stratum's own sample-size rule, for each stratum's mean must be normal."""
+    moments = df.groupBy(stratum).agg(F.count(value).alias("n"), F.skewness(value).alias("g1"))
+    return moments.withColumn("required", F.least(F.col("n"), F.floor(28 + 25 * F.col("g1") * F.col("g1")) + 1))
+
+
+def coverage(df: DataFrame, value: str, id_col: str, n: int, reps: int = 2000, seed: int = 42) -> DataFrame:
+    """Share of samples of n items whose standardised mean lies within 1.96, with the finite population correction.
+
+    The samples are successive blocks of one hashed permutation, as many as asked for or as there are; a bounded top-k
+    finds them, and no item reaches the driver.
+    """
+    whole = df.agg(F.count(value).alias("big"), F.avg(value).alias("mu"), F.var_samp(value).alias("var"))
+    size = df.count()
+    reps = max(1, min(reps, size // n))
+    w = Window.orderBy("perm_key")
+    drawn = df.select(F.col(value).alias("x"), perm_key(F.col(id_col), seed).alias("perm_key")).orderBy("perm_key").limit(reps * n)
+    dealt = drawn.withColumn("rep", F.floor((F.row_number().over(w) - 1) / n))
+    means = dealt.groupBy("rep").agg(F.avg("x").alias("mean"))
+    z = (F.col("mean") - F.col("mu")) / F.sqrt(F.col("var") / n * (1 - n / F.col("big")))
+    return means.crossJoin(F.broadcast(whole)).agg(F.lit(n).cast("long").alias("n"), F.count("mean").alias("reps"), F.avg(F.when(F.abs(z) <= 1.96, 1.0).otherwise(0.0)).alias("coverage"))

@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
@@ -22,28 +24,27 @@ def equal_allocation(costs: np.ndarray, stratum: np.ndarray, n: int, rng: np.ran
     return int(total.argmin())
 
 
-def independent_choice(costs: np.ndarray, n: int, rng: np.random.Generator) -> int:
-    """Choice by an own sample for every alternative, the calls divided equally."""
-    k = costs.shape[1]
-    return int(np.array([costs[rng.choice(len(costs), max(1, n // k), replace=False), j].mean() for j in range(k)]).argmin())
-
-
-def top_cost(rows: DataFrame, percent: float, cost: str = "cost", id_col: str = "id") -> DataFrame:
+def top_cost(rows: DataFrame, percent: float, cost: str = "cost", id_col: str = "id", cells: int = 4096) -> DataFrame:
     """Compression by cost: items in descending cost while those before hold less than ``percent`` of the total.
 
-    A prefix of a global order: items are first summed by bucket of cost (powers of two), so the buckets wholly inside
-    or outside are settled by sums and only the bucket with the border is ordered.
+    A prefix of a global order of integer costs, found without sorting: sums by cell of cost show the cell with the border,
+    which is cut into cells again until it is one cost.  Ties at the border are settled by id.
     """
-    bucket = F.floor(F.log2(F.col(cost) + F.lit(1.0)))
-    sums = rows.groupBy(bucket.alias("bucket")).agg(F.sum(cost).alias("sum"))
-    w = Window.orderBy(F.desc("bucket")).rowsBetween(Window.unboundedPreceding, -1)
-    all_ = Window.orderBy(F.desc("bucket")).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    edges = sums.select("bucket", "sum", F.coalesce(F.sum("sum").over(w), F.lit(0)).alias("before"), (F.sum("sum").over(all_) * F.lit(percent / 100.0)).alias("quota"))
-    placed = rows.withColumn("bucket", bucket).join(F.broadcast(edges), "bucket")  # 64 buckets at most
-    whole = placed.filter(F.col("before") + F.col("sum") <= F.col("quota")).select(*rows.columns)
-    own = Window.partitionBy("bucket").orderBy(F.desc(cost), id_col).rowsBetween(Window.unboundedPreceding, -1)
-    border = placed.filter((F.col("before") < F.col("quota")) & (F.col("before") + F.col("sum") > F.col("quota"))).withColumn("prior", F.col("before") + F.coalesce(F.sum(cost).over(own), F.lit(0)))
-    return whole.union(border.filter(F.col("prior") < F.col("quota")).select(*rows.columns))
+    c = F.col(cost)
+    total, low, high = rows.agg(F.sum(c), F.min(c), F.max(c)).first()
+    if not total:
+        return rows.limit(0)
+    quota, before = total * percent / 100.0, 0
+    while low < high:
+        width = -(-(high - low + 1) // cells)
+        sums = rows.filter(c.between(low, high)).groupBy(F.expr(f"({cost} - {low}) div {width}").alias("cell")).agg(F.sum(c).alias("sum")).collect()
+        for cell, own in sorted(map(tuple, sums), reverse=True):
+            if before + own >= quota:
+                break
+            before += own
+        low, high = low + cell * width, min(high, low + (cell + 1) * width - 1)
+    ties = max(0, math.ceil((quota - before) / low)) if low > 0 else rows.count()
+    return rows.filter(c > low).union(rows.filter(c == low).orderBy(id_col).limit(ties))
 
 
 def cluster(costs: np.ndarray, group: np.ndarray, max_rise: float, limit: int = 20_000) -> dict[int, int]:

@@ -7,7 +7,7 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 
 from bestpick.options import SelectorOptions
-from bestpick.plans.selector import Result, Selector, SparkFeed
+from bestpick.plans.selector import Result, Selector, SparkFeed, select
 
 
 class _Of:
@@ -23,7 +23,7 @@ class _Of:
 def run(population: DataFrame, source, opts: SelectorOptions | None = None, configs: list[int] | None = None) -> Result:
     """Selects among the source's alternatives over ``population(id, template, ...)``."""
     opts, own = opts or SelectorOptions(), configs or list(range(source.k))
-    result = Selector(SparkFeed(population, _Of(source, own), len(own), opts), opts).run()
+    result = select(population, _Of(source, own), len(own), opts)
     result.best = own[result.best]
     return result
 

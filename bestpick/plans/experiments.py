@@ -5,13 +5,14 @@ from __future__ import annotations
 import time
 from collections.abc import Iterator
 from dataclasses import replace
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bestpick.operators import validity
+from bestpick.operators import bounds, validity
 from bestpick.options import SelectorOptions
 from bestpick.plans import baselines
 from bestpick.plans.selector import ArrayFeed, Selector
@@ -112,20 +113,34 @@ def x04(spark, sf_dir, reps=40):
     return _pair(spark, sf_dir, "trace", 6_000, 0.008, "low", None, ["independent", "independent_strata", "paired", "paired_strata"], reps)
 
 
+PUBLISHED = SelectorOptions(elimination="published")
+
+
+def _many(spark, sf_dir, kind, n, k, reps):
+    """k designs with many near ties, the published level of elimination."""
+    designs = W.near_pool(W.star_templates() if kind == "star" else W.trace_templates(), k)
+    costs, template = W.matrix(spark, sf_dir, kind, n, designs)
+    return multi(spark, costs, template, reps, PUBLISHED).withColumn("k", F.lit(k))
+
+
 def x05(spark, sf_dir, k=50, reps=40):
-    costs, template, _ = _load(spark, sf_dir, "star", 13_000, k)
-    return multi(spark, costs, template, reps).withColumn("k", F.lit(k))
+    """Selector, no strata and equal allocation at equal sample size on the star load."""
+    return _many(spark, sf_dir, "star", 13_000, k, reps)
+
 
+def x06(spark, sf_dir, k=50, reps=40):
+    """The same on the trace."""
+    return _many(spark, sf_dir, "trace", 6_000, k, reps)
 
-def x06(spark, sf_dir, k=50, reps=24):
-    costs, template, _ = _load(spark, sf_dir, "trace", 6_000, k)
-    return multi(spark, costs, template, reps).withColumn("k", F.lit(k))
 
+def intervals(spark, sf_dir, n: int | None = None, designs: list | None = None) -> DataFrame:
+    """(id, template, low, high) of the star load: all useful structures against none.
 
-def intervals(spark, sf_dir, n: int | None = None) -> DataFrame:
-    """(id, template, low, high) of the star load: all useful structures against none."""
+    With ``designs`` to choose from: all structures that one of them has, against the base design that all of them share.
+    """
     t = W.star_templates()
-    got = W.costs(W.star(spark, sf_dir, n), W.coefficients(spark, t, [frozenset(W.candidates(t)), frozenset()]))
+    ends = [frozenset(W.candidates(t)), frozenset()] if designs is None else [frozenset().union(*designs), designs[0].intersection(*designs)]
+    got = W.costs(W.star(spark, sf_dir, n), W.coefficients(spark, t, ends))
     return got.select("id", "template", F.get("costs", F.lit(0)).alias("low"), F.get("costs", F.lit(1)).alias("high"))
 
 
@@ -146,14 +161,23 @@ def x07(spark, sf_dir, n=100_000, states=20_000):
     return spark.createDataFrame(rows, "factor double, rho double, seconds double, states long, max_variance double, theta double")
 
 
-def x08(spark, sf_dir, n=13_000):
-    """Share of the load that the sample-size rule asks for, from the skew of the interval's upper ends and of the costs."""
-    b = intervals(spark, sf_dir, n)
-    rows = []
-    for name in ("low", "high"):
-        m = b.agg(F.count(name), F.skewness(name)).first()
-        rows.append((name, m[0], m[1], validity.n_required(m[1]), validity.n_required(m[1]) / m[0]))
-    return spark.createDataFrame(rows, "costs string, n long, g1 double, required long, share double")
+def x08(spark, sf_dir, sizes=(13_000, 131_000), loose=(0.0, 20.0), k=50):
+    """Share of the load that the sample-size rule asks for, by the largest skew that the intervals allow.
+
+    Intervals are those of k near-tied designs; ``loose`` widens them by so many percent.  Loads end where the table does.
+    """
+    rows, designs = [], W.near_pool(W.star_templates(), k)
+    for n in sizes:
+        exact = intervals(spark, sf_dir, n, designs).cache()
+        for percent in loose:
+            b = bounds.widen(exact, percent) if percent else exact
+            top = b.agg(F.max("high"), F.count("high")).first()
+            rho = max(1.0, float(top[0]) / 500)
+            g = validity.interval_groups(b, rho).toPandas()  # at most 500 * 500 groups, whatever the load
+            skew = validity.max_skew_groups(g.low_r.to_numpy(float), (g.low_r + g.width).to_numpy(float), g.n.to_numpy())
+            rows.append((n, top[1], percent, len(g), skew, validity.n_required(skew), validity.n_required(skew) / top[1]))
+        exact.unpersist()
+    return spark.createDataFrame(rows, "asked long, n long, widened double, groups long, g1max double, required long, share double")
 
 
 def x09(spark, sf_dir, n=2_000, percent=20.0, structures=8):
@@ -167,79 +191,130 @@ def x09(spark, sf_dir, n=2_000, percent=20.0, structures=8):
     for i in range(5):
         ids[f"random_{i}"] = rng.choice(whole, len(ids["top_cost"]), replace=False).tolist()
     rows, templates = [], load.select("id", "template").toPandas()
-    rows_all = load.select("id", "template", "sel_ppm").toPandas().set_index("id")
-
-    def totals(own, designs):
-        """The cost model on the driver for a few thousand statements."""
-        sub = rows_all.loc[own]
-        out = np.zeros(len(designs))
-        for name, g in sub.groupby("template"):
-            sel = np.stack(g.sel_ppm.to_numpy())
-            for d, design in enumerate(designs):
-                out[d] += sum(np.min([a + b * sel[:, i] // 1_000_000 for a, b in p], 0).sum() for i, p in enumerate(W.paths(t[name], design)))
-        return out
+    statements = W.Statements(load)
 
     for name, own in ids.items():
-        design = baselines.greedy_design(lambda ds, own=own: totals(own, ds), every, structures)
-        full = totals(whole, [frozenset(), design])
+        design = baselines.greedy_design(lambda ds, own=own: statements.totals(t, dict.fromkeys(own, 1), ds), every, structures)
+        full = statements.totals(t, dict.fromkeys(whole, 1), [frozenset(), design])
         seen = templates[templates.id.isin(own)].template.nunique()
         rows.append((name, len(own), seen, round(seen / templates.template.nunique(), 4), round(float(1 - full[1] / full[0]), 4)))
     base.unpersist()
     return spark.createDataFrame(rows, "method string, n long, templates long, coverage double, improvement double")
 
 
-def x12(spark, sf_dir, pools=10):
+def x12(spark, sf_dir, pools=20):
     """Sample share at the stop for different candidate sets: it varies, so it cannot be fixed up front."""
     t, rows = W.star_templates(), []
     for seed in range(pools):
-        costs, template = W.matrix(spark, sf_dir, "star", 6_000, W.pool(t, 10, seed))
+        costs, template = W.matrix(spark, sf_dir, "star", 6_000, W.near_pool(t, 10, seed, 6 + seed % 12))
         r = Selector(ArrayFeed(costs, template, seed), SelectorOptions()).run()
         rows.append((seed, r.n_sampled, round(r.n_sampled / len(costs), 5), bool(costs.sum(0)[r.best] == costs.sum(0).min())))
     return spark.createDataFrame(rows, "pool int, n long, share double, correct boolean")
 
 
-def x13(spark, sf_dir, k=30, reps=16):
-    """Elimination on and off."""
-    costs, template, _ = _load(spark, sf_dir, "star", 13_000, k)
-    out = [multi(spark, costs, template, reps, SelectorOptions(eliminate=e)).filter("method = 'selector'").withColumn("elimination", F.lit(e is not None)) for e in (0.995, None)]
-    return out[0].union(out[1])
+def _ablation(spark, sf_dir, k, reps, variants: dict[str, SelectorOptions], kind="star", n=13_000) -> DataFrame:
+    costs, template = W.matrix(spark, sf_dir, kind, n, W.near_pool(W.star_templates() if kind == "star" else W.trace_templates(), k))
+    out = [multi(spark, costs, template, reps, o).filter("method = 'selector'").withColumn("variant", F.lit(name)) for name, o in variants.items()]
+    return reduce(DataFrame.union, out)
+
+
+def x13(spark, sf_dir, k=50, reps=40):
+    """Elimination: none, guarded by the union bound, and at the published level."""
+    return _ablation(spark, sf_dir, k, reps, {"none": SelectorOptions(eliminate=None), "guarded": SelectorOptions(), "published": PUBLISHED})
+
+
+def ablations(spark, sf_dir, k=20, reps=24):
+    """Options of the selector one by one, beside the default."""
+    base = SelectorOptions()
+    variants = {"default": base, "hold 0": replace(base, hold=0), "between only": replace(base, stratum_var="between"), "rank by mean_abs": replace(base, ranking="mean_abs"), "rank by cost": replace(base, ranking="cost"), "worst case, delta 1 %": replace(base, prob_mode="worst_case"), "pilot by skew": replace(base, pilot="skew"), "no readmission": replace(base, readmit=False), "no strata": replace(base, strata="none"), "fine strata": replace(base, strata="per_template")}
+    costs, template = W.matrix(spark, sf_dir, "star", 13_000, W.near_pool(W.star_templates(), k))
+    variants["worst case, delta 1 %"] = replace(variants["worst case, delta 1 %"], delta=float(costs.sum(0).min() * 0.01))
+    out = [multi(spark, costs, template, reps, o).filter("method = 'selector'").withColumn("variant", F.lit(name)) for name, o in variants.items()]
+    return reduce(DataFrame.union, out)
+
+
+def x15(spark, sf_dir, k=6, reps=24, n=2_000, percent=(1.0, 10.0)):
+    """Sample against bounded variance, hold rule on and off: estimated and true probability, and calls.
 
+    Each cost is known to lie within so many percent of its value; the greatest variances of differences follow from that.
+    """
+    costs, template = W.matrix(spark, sf_dir, "star", n, W.near_pool(W.star_templates(), k))
+    best = costs.sum(0)
+
+    def one(c, t, rep):
+        held = {"sample": None} | {f"bounded, {p:g} %": validity.BoundedVariance(c * (1 - p / 100), c * (1 + p / 100), t) for p in percent}
+        for variance, bound in held.items():
+            for hold in (0, 10):
+                r = Selector(ArrayFeed(c, t, rep), SelectorOptions(variance="bounded" if bound else "sample", hold=hold), bound=bound).run()
+                yield {"variance": variance, "hold": hold, "estimate": r.prcs, "correct": float(best[r.best] == best.min()), "n": r.n_sampled, "calls": r.calls}
+
+    got = simulate(spark, costs, template, reps, one, "variance string, hold long, estimate double, correct double, n long, calls long")
+    return got.groupBy("variance", "hold").agg(F.round(F.avg("estimate"), 4).alias("estimate"), F.round(F.avg("correct"), 4).alias("true_prcs"), F.round(F.avg("n"), 1).alias("mean_n"), F.round(F.avg("calls"), 1).alias("mean_calls"))
 
-def x15(spark, sf_dir, k=10, reps=40):
-    """Hold rule on and off: estimated against true probability."""
+
+def overhead(spark, sf_dir, k=50, reps=8):
+    """Seconds of the selector for a step, beside the seconds of one call of Spark's optimizer."""
     costs, template, _ = _load(spark, sf_dir, "star", 13_000, k)
-    out = [multi(spark, costs, template, reps, SelectorOptions(hold=h)).filter("method = 'selector'").withColumn("hold", F.lit(h)) for h in (0, 10)]
-    return out[0].union(out[1])
+
+    def one(c, t, rep):
+        r = Selector(ArrayFeed(c, t, rep), SelectorOptions()).run()
+        yield {"steps": r.n_sampled, "seconds": r.seconds, "calls": r.calls}
+
+    call = time.perf_counter()
+    spark.read.parquet(f"{sf_dir}/orders.parquet").createOrReplaceTempView("bestpick_orders")
+    for _ in range(5):
+        spark.sql("EXPLAIN COST SELECT o_custkey, sum(o_totalprice) FROM bestpick_orders GROUP BY 1").first()
+    call = (time.perf_counter() - call) / 5
+    got = simulate(spark, costs, template, reps, one, "steps long, seconds double, calls long")
+    return got.agg(F.sum("steps").alias("steps"), F.sum("calls").alias("calls"), (F.sum("seconds") / F.sum("steps")).alias("seconds_a_step")).withColumn("seconds_a_call", F.lit(call))
 
 
-def x10(spark, sf_dir, n=600, rise=0.05):
+def elimination_curve(spark, sf_dir, k=50, seed=1):
+    """Alternatives still active after every item."""
+    costs, template = W.matrix(spark, sf_dir, "star", 13_000, W.near_pool(W.star_templates(), k))
+    return Selector(ArrayFeed(costs, template, seed), PUBLISHED).run(keep_steps=True).trace_df(spark)
+
+
+def sensitivity(spark, sf_dir, n=2_000):
+    """Compression up front, by its parameter: what is kept of the load, of its templates and of its cost."""
+    base = W.costs(W.star(spark, sf_dir, n), W.coefficients(spark, W.star_templates(), [frozenset()])).select("id", "template", F.get("costs", F.lit(0)).alias("cost"))
+    every, out = base.agg(F.count(F.lit(1)).alias("all_n"), F.countDistinct("template").alias("all_templates"), F.sum("cost").alias("all_cost")), []
+    for percent in (5.0, 10.0, 20.0, 40.0, 80.0):
+        kept = baselines.top_cost(base, percent).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("template").alias("templates"), F.sum("cost").alias("cost"))
+        out.append(kept.crossJoin(every).select(F.lit(percent).alias("percent"), "n", "templates", F.round(F.col("n") / F.col("all_n"), 4).alias("share"), F.round(F.col("templates") / F.col("all_templates"), 4).alias("coverage"), F.round(F.col("cost") / F.col("all_cost"), 4).alias("cost_share")))
+    return reduce(DataFrame.union, out)
+
+
+def tightness(spark, sf_dir, states=20_000):
+    """Greatest variance with its error, and by how much it exceeds the true variance of the costs between the bounds."""
+    t = W.star_templates()
+    got = W.costs(W.star(spark, sf_dir), W.coefficients(spark, t, [frozenset(W.candidates(t)), frozenset(), W.pool(t, 1)[0]])).select("id", "template", *(F.get("costs", F.lit(i)).alias(c) for i, c in enumerate(("low", "high", "cost"))))
+    rho = validity.pick_rho(got, states)
+    g = validity.interval_groups(got, rho).toPandas()
+    value, _ = validity.max_variance_groups(g.low_r.to_numpy(), g.width.to_numpy(), g.n.to_numpy(), rho)
+    high, n = (g.low_r + g.width).to_numpy() * rho, g.n.to_numpy()
+    theta = float(2 / n.sum() * (n * (rho * high + rho * rho / 4)).sum())
+    return got.agg(F.var_pop("cost").alias("variance")).select("variance", F.lit(value).alias("greatest"), F.lit(theta).alias("theta"), (F.lit(value) / F.col("variance")).alias("excess"))
+
+
+def x10(spark, sf_dir, n=2_000, rise=0.05):
     """Clustering against a random sample of the same size: improvement over the whole load of the design tuned on each."""
     t = W.star_templates()
     every = W.candidates(t)
     probes = [frozenset(), frozenset(every), *W.pool(t, 4)]
     costs, template = W.matrix(spark, sf_dir, "star", n, probes)
     kept = baselines.cluster(costs, template, rise)
-    rows_ = W.star(spark, sf_dir, n).toPandas().sort_values("id").reset_index(drop=True)
-    rng = np.random.default_rng(42)
-    loads = {"cluster": kept, "sample": dict.fromkeys(rng.choice(n, len(kept), replace=False).tolist(), 1), "all": dict.fromkeys(range(n), 1)}
-
-    def totals(weights, designs):
-        out = np.zeros(len(designs))
-        for name, g in rows_.loc[list(weights)].groupby("template"):
-            sel, w = np.stack(g.sel_ppm.to_numpy()), np.array([weights[i] for i in g.index])
-            for d, design in enumerate(designs):
-                out[d] += sum((np.min([a + b * sel[:, i] // 1_000_000 for a, b in p], 0) * w).sum() for i, p in enumerate(W.paths(t[name], design)))
-        return out
-
+    statements, rng = W.Statements(W.star(spark, sf_dir, n)), np.random.default_rng(42)
+    loads = {"cluster": {statements.ids[i]: w for i, w in kept.items()}, "sample": dict.fromkeys(rng.choice(statements.ids, len(kept), replace=False), 1), "all": dict.fromkeys(statements.ids, 1)}
     rows = []
     for name, own in loads.items():
-        design = baselines.greedy_design(lambda ds, own=own: totals(own, ds), every, 8)
-        full = totals(loads["all"], [frozenset(), design])
+        design = baselines.greedy_design(lambda ds, own=own: statements.totals(t, own, ds), every, 8)
+        full = statements.totals(t, loads["all"], [frozenset(), design])
         rows.append((name, len(own), round(float(1 - full[1] / full[0]), 4)))
     return spark.createDataFrame(rows, "method string, n long, improvement double")
 
 
-def x11(spark, sf_dir, sizes=(300, 600, 1200)):
+def x11(spark, sf_dir, sizes=(500, 1000, 2000)):
     """Preprocessing: pair distances and seconds of clustering against calls and seconds of the selector, by load size."""
     t, rows = W.star_templates(), []
     for n in sizes:

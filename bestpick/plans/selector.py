@@ -419,7 +419,7 @@ class Selector:
                     best, bound, raw, pairs = self.assess()
                 incumbent = best
             if keep_steps:
-                steps.append((self.n_sampled, best, bound, int(self.active.sum())))
+                steps.append((self.n_sampled, int(best), float(bound), int(self.active.sum())))
             if budget is None:
                 streak = streak + 1 if bound > self.opts.alpha and (best == last or not self.opts.hold_same_best) else 0
                 last = best
@@ -430,6 +430,10 @@ class Selector:
         return Result(best, bound, raw, self.n_sampled, self.calls, why, sum(len(x) for x in self.strata), int(self.active.sum()), steps, dict(self.ledger), time.perf_counter() - start)
 
 
+class TooManyRows(MemoryError):
+    """The sample has outgrown the driver; ``select`` then adds up all rows in Spark."""
+
+
 class _Peek:
     """An iterator of (rank, costs) whose next rank can be seen."""
 
@@ -505,7 +509,7 @@ class SparkFeed:
         self.jobs += 1
         self.fetched += len(got)
         if self.fetched > self.opts.max_driver_rows:
-            raise MemoryError(f"more than {self.opts.max_driver_rows} sampled rows on the driver: raise max_driver_rows, or take totals of all rows instead")
+            raise TooManyRows(f"more than {self.opts.max_driver_rows} sampled rows on the driver")
         for name, key, x in zip(got["template"], got["perm_key"], got["costs"], strict=True):
             full = np.zeros(self.k)
             full[wanted] = np.asarray(x, float)
@@ -582,8 +586,26 @@ class SparkFeed:
         return max(cutoff(have + more + int(3 * math.sqrt(more)), size), last)
 
 
-def cheapest(df: DataFrame, measures: dict, id_col: str, strata_col: str | None = None, opts: SelectorOptions | None = None) -> tuple[str, Result]:
-    """Which of the measures (name to integer column expression) has the least total over ``df``."""
+def select(population: DataFrame, source, k: int, opts: SelectorOptions, overhead: dict[str, float] | None = None) -> Result:
+    """Selects over ``population(id, template, ...)``; a sample that outgrows the driver ends in exact totals of all rows."""
+    from pyspark.sql import functions as F
+
+    feed = SparkFeed(population, source, k, opts)
+    costs = None if overhead is None else np.array([float(overhead.get(str(t), 1.0)) for t in feed.names])
+    try:
+        return Selector(feed, opts, costs).run()
+    except TooManyRows:
+        n = int(sum(feed.sizes))
+        totals = source(population, list(range(k))).agg(*(F.sum(F.get("costs", F.lit(i))) for i in range(k))).first()
+        best = min(range(k), key=lambda i: (totals[i], i))
+        return Result(best, 1.0, 1.0, n, n * k, "exact totals", 1, k, [], {"sampled": feed.fetched * k, "exact": n * k})
+
+
+def cheapest(df: DataFrame, measures: dict, id_col: str, strata_col: str | None = None, opts: SelectorOptions | None = None, overhead: dict[str, float] | None = None) -> tuple[str, Result]:
+    """Which of the measures (name to integer column expression) has the least total over ``df``.
+
+    ``overhead`` is the cost of an evaluation by stratum, where it is not the same everywhere.
+    """
     from pyspark.sql import functions as F
 
     names, opts = list(measures), opts or SelectorOptions()
@@ -592,5 +614,5 @@ def cheapest(df: DataFrame, measures: dict, id_col: str, strata_col: str | None
     def source(own: DataFrame, active: list[int]) -> DataFrame:
         return own.withColumn("costs", F.array(*(F.col(names[i]) for i in active)))
 
-    result = Selector(SparkFeed(rows, source, len(names), opts), opts).run()
+    result = select(rows, source, len(names), opts, overhead)
     return names[result.best], result

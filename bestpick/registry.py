@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -97,6 +98,12 @@ add("a13_paired", lambda s, d: E.paired(_sample(s, d), P.NAMES, _count(s, d)).se
 add("a12_union_bound", lambda s, d: _r(E.bound(E.paired(_sample(s, d), P.NAMES, _count(s, d))), 6), f"{_PAIRED} SELECT chosen, round(1 - sum(1 - p), 6) AS prcs_raw, round(least(1, greatest(0, 1 - sum(1 - p))), 6) AS prcs FROM (SELECT chosen, {prob.phi_sql('(gap / se)')} AS p FROM g) GROUP BY chosen")
 add("a16_cov_identity", lambda s, d: _r(E.covariance_identity(P.tariffs(s, d), "c0", "c1"), 0).select("var_diff", "by_parts", "var_sum"), f"SELECT round(var_pop(c0 - c1), 0) AS var_diff, round(var_pop(c0) + var_pop(c1) - 2 * covar_pop(c0, c1), 0) AS by_parts, round(var_pop(c0) + var_pop(c1), 0) AS var_sum FROM ({FX})")
 add("a17_rank_stability", lambda s, d: _r(E.same_side_share(P.tariffs(s, d), "c0", "c2"), 6), f"SELECT round(avg(CASE WHEN (c0 > ma) = (c2 > mb) THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS same_side FROM ({FX}), (SELECT avg(c0) AS ma, avg(c2) AS mb FROM ({FX}))")
+_RANKS = ", ".join(f"rank() OVER (ORDER BY {c}) + (count(*) OVER (PARTITION BY {c}) - 1) / 2.0::DOUBLE AS r{c}" for c in ("c0", "c2"))
+add("a17_rank_correlation", lambda s, d: _r(E.rank_correlation(P.tariffs(s, d), "c0", "c2"), 6), f"SELECT round(corr(rc0, rc2), 6) AS spearman FROM (SELECT {_RANKS} FROM ({FX}))")
+_PRODUCTS = [(a, b) for i, a in enumerate(P.NAMES) for b in P.NAMES[i:]]
+add("a19_gram", lambda s, d: E.gram(P.tariffs(s, d), P.NAMES).select("stratum", "n", *(F.col(c).cast("string").alias(c) for c in (*P.NAMES, *(f"{a}_{b}" for a, b in _PRODUCTS)))), f"SELECT stratum, count(*) AS n, {', '.join(f'sum({c}::HUGEINT)::VARCHAR AS {c}' for c in P.NAMES)}, {', '.join(f'sum({a}::HUGEINT * {b})::VARCHAR AS {a}_{b}' for a, b in _PRODUCTS)} FROM ({FX}) GROUP BY stratum")
+add("a03_systematic", lambda s, d: sampling.systematic(P.tariffs(s, d), 50).select("id"), f"SELECT id FROM ({FX}) WHERE id % 50 = 0")
+add("a03_bootstrap", lambda s, d: sampling.bootstrap(P.tariffs(s, d), 20).groupBy("rep").agg(F.sum("weight").alias("n"), F.sum(F.col("weight") * F.col("c0")).alias("c0")), sampling.bootstrap_sql(FX, 20, "rep, sum(weight)::BIGINT AS n, sum(weight * c0)::BIGINT AS c0"))
 _TRACE = f"""WITH cnt AS (SELECT count(*)::DOUBLE AS big FROM orders), x AS (SELECT row_number() OVER w AS n, sum(c1 - c0) OVER w AS s, sum((c1 - c0)::HUGEINT * (c1 - c0)) OVER w AS q FROM (SELECT * FROM ({_SAMPLE})) WINDOW w AS (ORDER BY perm_key ROWS UNBOUNDED PRECEDING)),
  v AS (SELECT n, CASE WHEN s >= 0 THEN 'c0' ELSE 'c1' END AS chosen, abs(s)::DOUBLE / n * big AS gap, sqrt(big * big * ((n * q - s * s)::DOUBLE / (n * (n - 1))) * (1.0 / n - 1.0 / big)) AS se FROM x, cnt WHERE n > 1),
  p AS (SELECT n, chosen, CASE WHEN se > 0 THEN {prob.phi_sql('(gap / se)')} ELSE 0.5 END AS p FROM v)"""
@@ -190,7 +197,7 @@ def _selected(name: str):
     return run
 
 
-for _name in ("orders", "events", "documents", "nation"):
+for _name in ("orders", "events", "documents", "nation", "region", "benchmark", "pages"):
     add(f"pop_select_{_name}", _selected(_name))
 for _name in P.OTHERS:
     add(f"pop_{_name}_totals", lambda s, d, n=_name: E.totals(P.population(s, d, n), P.NAMES), f"SELECT config, sum(cost)::BIGINT AS total FROM (UNPIVOT ({P.population_sql(_name)}) ON c0, c1, c2 INTO NAME config VALUE cost) GROUP BY config")
@@ -198,6 +205,30 @@ for _name in P.OTHERS:
 
 
 
+def _medoids(s, d):
+    rows = P.medoids(s, d)
+    names = [c for c in rows.columns if c.startswith("c")]
+    best, r = cheapest(rows, {n: F.col(n) for n in names}, "id", "stratum")
+    return s.createDataFrame([(best, r.stopped_by, r.n_sampled, r.calls, float(r.prcs))], "best string, stopped_by string, n_sampled long, calls long, prcs double")
+
+
+add("pop_select_embeddings", _medoids)
+add("pop_embeddings_totals", lambda s, d: E.totals(P.medoids(s, d), [f"c{i}" for i in range(8)]))
+
+
+def _overheads(s, d):
+    """Urgent orders cost five times as much to price as the others."""
+    rows = P.tariffs(s, d).withColumn("urgent", F.col("stratum").rlike("1-|2-").cast("string"))
+    out = []
+    for name, weights in (("flat", None), ("weighted", {"true": 5.0, "false": 1.0})):
+        best, r = cheapest(rows, {n: F.col(n) for n in P.NAMES}, "id", "urgent", SelectorOptions(strata="per_template"), weights)
+        out.append((name, best, r.n_sampled, r.calls))
+    return s.createDataFrame(out, "overhead string, best string, n_sampled long, calls long")
+
+
+add("b12_overhead", _overheads)
+
+
 def _model_population(s, d):
     return W.star(s, d).withColumn("template", F.col("template").cast("string"))
 
@@ -221,6 +252,12 @@ def _catalyst(s, d):
     return s.createDataFrame([(q, i, float(c)) for q, row in enumerate(got) for i, c in enumerate(row)], "statement int, config int, cost double")
 
 
+def _fixed(s, d):
+    return compare.fixed(_model_population(s, d), cost.ModelSource(W.star_templates(), _DESIGNS), 200, SelectorOptions(strata="none")).to_df(s).select("best_config", "n_sampled", "stopped_by")
+
+
+_FIXED = "SELECT s.id, config, cost FROM cost JOIN (SELECT id FROM wl ORDER BY md5('42:' || id) LIMIT 200) s USING (id)"
+add("b11_fixed", _fixed, f"WITH wl AS ({W.star_sql()}), {W.costs_sql('wl', W.star_templates(), _DESIGNS)} SELECT arg_min(config, (total, config))::INT AS best_config, 200::BIGINT AS n_sampled, 'budget' AS stopped_by FROM (SELECT config, sum(cost) AS total FROM ({_FIXED}) GROUP BY config)")
 add("b13_compare", _compared)
 add("b14_tournament", _tournament)
 add("w04_catalyst", _catalyst)
@@ -233,7 +270,7 @@ def _bounds(s, d):
     return fx.select("id", "stratum", F.least(*P.NAMES).alias("low"), F.greatest(*P.NAMES).alias("high"))
 
 
-_BOUNDS = f"SELECT id, stratum, least(c0, c1, c2) AS low, greatest(c0, c1, c2) AS high FROM ({FX}) WHERE id < 3000"
+_BOUNDS = f"SELECT id, stratum, least(c0, c1, c2) AS low, greatest(c0, c1, c2) AS high FROM ({FX})"
 add("g02_round", lambda s, d: validity.interval_groups(_bounds(s, d), 5000.0), f"SELECT floor(low / 5000.0::DOUBLE + 0.5)::BIGINT AS low_r, floor(high / 5000.0::DOUBLE + 0.5)::BIGINT - floor(low / 5000.0::DOUBLE + 0.5)::BIGINT AS width, count(*) AS n FROM ({_BOUNDS}) GROUP BY ALL")
 add("g03_states", lambda s, d: validity.interval_groups(_bounds(s, d), 5000.0).agg((F.sum(F.col("width") * F.col("n")) + 1).alias("states")), f"SELECT (sum(floor(high / 5000.0::DOUBLE + 0.5)::BIGINT - floor(low / 5000.0::DOUBLE + 0.5)::BIGINT) + 1)::BIGINT AS states FROM ({_BOUNDS})")
 add("g08_theta", lambda s, d: _bounds(s, d).select((F.floor(F.col("high") / 5000.0 + 0.5) * 5000.0).alias("h")).agg(F.round(F.lit(2.0) / F.count("h") * F.sum(F.lit(5000.0) * F.col("h") + 5000.0 * 5000.0 / 4), 0).alias("theta")), f"SELECT round(2.0::DOUBLE / count(*) * sum(5000.0::DOUBLE * h + 5000.0::DOUBLE * 5000 / 4), 0) AS theta FROM (SELECT floor(high / 5000.0::DOUBLE + 0.5) * 5000.0::DOUBLE AS h FROM ({_BOUNDS}))")
@@ -263,20 +300,33 @@ add("h09_fraction", lambda s, d: s.read.parquet(f"{d}/documents.parquet").agg(F.
 
 
 def _h03(s, d):
-    x = s.read.parquet(f"{d}/events.parquet").select("value").toPandas()["value"].sort_values().to_numpy()
-    return s.createDataFrame([(n, round(validity.coverage(x, n, 2000), 4)) for n in (30, 60, 120)], "n long, coverage double")
+    rows = s.read.parquet(f"{d}/events.parquet")
+    return _r(reduce(DataFrame.union, (validity.coverage(rows, "value", "event_id", n) for n in (30, 60, 120))), 6)
 
 
-add("h03_coverage", _h03)
+def _h03_sql(n: int) -> str:
+    return f"SELECT {n}::BIGINT AS n, count(*) AS reps, round(avg(CASE WHEN abs((mean - mu) / sqrt(var / {n} * (1 - {n} / big))) <= 1.96 THEN 1.0::DOUBLE ELSE 0 END), 6) AS coverage FROM (SELECT avg(value) AS mean FROM (SELECT value, row_number() OVER (ORDER BY md5('42:' || event_id)) - 1 AS r, count(*) OVER () // {n} AS most FROM events) WHERE r // {n} < least(2000, most) GROUP BY r // {n}), (SELECT avg(value) AS mu, var_samp(value) AS var, count(*)::DOUBLE AS big FROM events)"
 
-# ------------------------------------------------------------------ workload tools and baselines
-def _coef_sql() -> str:
-    rows = [(i, k, r, a, b) for i, t in enumerate(W.star_templates()) for k, d in enumerate(_DESIGNS) for r, p in enumerate(W.paths(t, d)) for a, b in p]
-    join = [(i, sum(x[2] for x in t.refs) * t.join_ppm // 1000) for i, t in enumerate(W.star_templates())]
-    return f"cf(template, config, ref, fixed, per) AS (VALUES {', '.join(map(str, rows))}), jn(template, factor) AS (VALUES {', '.join(map(str, join))})"
+
+add("h03_coverage", _h03, " UNION ALL ".join(_h03_sql(n) for n in (30, 60, 120)))
+_G1 = "(avg(x * x * x) - 3 * avg(x) * avg(x * x) + 2 * avg(x) * avg(x) * avg(x)) / pow(avg(x * x) - avg(x) * avg(x), 1.5)"
+add("h10_by_stratum", lambda s, d: validity.by_stratum(s.read.parquet(f"{d}/documents.parquet").withColumn("x", F.col("n_chars") / 1000), "x", "lang").select("lang", "n", F.round("g1", 4).alias("g1"), "required"), f"SELECT lang, n, round(g1, 4) AS g1, least(n, floor(28 + 25 * g1 * g1) + 1)::BIGINT AS required FROM (SELECT lang, count(*) AS n, {_G1} AS g1 FROM (SELECT lang, n_chars::DOUBLE / 1000 AS x FROM documents) GROUP BY lang)")
+add("g12_pick_rho", lambda s, d: s.createDataFrame([(n, round(validity.pick_rho(_bounds(s, d), n), 4)) for n in (1_000, 20_000)], "states long, rho double"), f"SELECT states, round(greatest(1, w / states), 4) AS rho FROM (VALUES (1000::BIGINT), (20000::BIGINT)) t(states), (SELECT sum(high - low)::DOUBLE AS w FROM ({_BOUNDS}))")
 
 
-_COST = f"WITH {_coef_sql()}, wl AS ({W.star_sql(3000)}), pr AS (SELECT id, wl.template, config, ref, min(fixed + floor(per * sel_ppm[ref + 1] / 1000000)::BIGINT) AS c FROM wl JOIN cf USING (template) GROUP BY ALL), cost AS (SELECT id, pr.template, config, sum(c)::BIGINT + any_value(floor(factor * sel_ppm[1] / 1000000)::BIGINT) AS cost FROM pr JOIN wl USING (id) JOIN jn ON jn.template = pr.template GROUP BY ALL)"
+def _h06(s, d):
+    b = experiments.intervals(s, d)
+    g = validity.interval_groups(b, max(1.0, b.agg(F.max("high")).first()[0] / 300)).toPandas()  # at most 300 * 300 groups
+    low, high, n = g.low_r.to_numpy(float), (g.low_r + g.width).to_numpy(float), g.n.to_numpy()
+    found, size = validity.max_skew_groups(low, high, n), int(n.sum())
+    return s.createDataFrame([(size, found, validity.skew_cap(size), validity.n_required(found))], "n long, g1max double, cap double, required long")
+
+
+add("h06_max_skew", _h06)
+add("g09_bounded", lambda s, d: experiments.x15(s, d, reps=6, n=600))
+
+# ------------------------------------------------------------------ workload tools and baselines
+_COST = f"WITH wl AS ({W.star_sql()}), {W.costs_sql('wl', W.star_templates(), _DESIGNS)}"
 
 
 def _costs(s, d):
@@ -285,11 +335,16 @@ def _costs(s, d):
 
 
 add("w02_costs", _costs, f"{_COST} SELECT id, template, config, cost FROM cost")
-add("w11_zipf", lambda s, d: W.star(s, d).groupBy("template").agg(F.count(F.lit(1)).alias("n"), F.sum(F.element_at("sel_ppm", 1)).alias("sel")), f"WITH wl AS ({W.star_sql(3000)}) SELECT template, count(*) AS n, sum(sel_ppm[1])::BIGINT AS sel FROM wl GROUP BY template")
+add("w11_zipf", lambda s, d: W.star(s, d).groupBy("template").agg(F.count(F.lit(1)).alias("n"), F.sum(F.element_at("sel_ppm", 1)).alias("sel")), f"WITH wl AS ({W.star_sql()}) SELECT template, count(*) AS n, sum(sel_ppm[1])::BIGINT AS sel FROM wl GROUP BY template")
 add("p01_exhaustive", lambda s, d: _costs(s, d).groupBy("config").agg(F.sum("cost").alias("total")).agg(F.min_by("config", F.struct("total", "config")).alias("best"), F.min("total").alias("total")), f"{_COST} SELECT arg_min(config, total) AS best, min(total)::BIGINT AS total FROM (SELECT config, sum(cost) AS total FROM cost GROUP BY config)")
-add("p06_top_cost", lambda s, d: baselines.top_cost(_costs(s, d).filter("config = 0").select("id", "cost"), 20.0), f"{_COST}, r AS (SELECT id, cost, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT id, cost FROM r WHERE prior < total * 0.2")
-add("p08_random_subset", lambda s, d: sampling.first_n(W.star(s, d), 100, seed=7).select("id", "template"), f"WITH wl AS ({W.star_sql(3000)}) SELECT id, template FROM wl ORDER BY md5('7:' || id) LIMIT 100")
-add("m10_coverage", lambda s, d: baselines.top_cost(_costs(s, d).filter("config = 0").select("id", "template", "cost"), 20.0).agg(F.countDistinct("template").alias("kept")), f"{_COST}, r AS (SELECT template, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT count(DISTINCT template) AS kept FROM r WHERE prior < total * 0.2")
+def _first_costs(s, d):
+    got = W.costs(W.star(s, d), W.coefficients(s, W.star_templates(), _DESIGNS[:1]))
+    return got.select("id", "template", F.explode("costs").alias("cost"))  # one price a row, computed once
+
+
+add("p06_top_cost", lambda s, d: baselines.top_cost(_first_costs(s, d), 20.0).select("id", "cost"), f"{_COST}, r AS (SELECT id, cost, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT id, cost FROM r WHERE prior < total * 0.2")
+add("p08_random_subset", lambda s, d: sampling.first_n(W.star(s, d), 100, seed=7).select("id", "template"), f"WITH wl AS ({W.star_sql()}) SELECT id, template FROM wl ORDER BY md5('7:' || id) LIMIT 100")
+add("m10_coverage", lambda s, d: baselines.top_cost(_first_costs(s, d), 20.0).agg(F.countDistinct("template").alias("kept")), f"{_COST}, r AS (SELECT template, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT count(DISTINCT template) AS kept FROM r WHERE prior < total * 0.2")
 _REPS = 40
 
 
@@ -303,7 +358,7 @@ def _m02(s, d):
     return pick.join(total, "config").crossJoin(best).agg(F.round(F.avg(F.when(F.col("total") == F.col("least"), 1.0).otherwise(0.0)), 6).alias("true_prcs"), F.round(F.max(F.col("total") / F.col("least") - 1), 6).alias("max_delta"))
 
 
-add("m02_true_prcs", _m02, f"WITH fx AS (SELECT * FROM ({FX}) WHERE id < 1500), k AS (SELECT *, row_number() OVER (PARTITION BY rep ORDER BY md5('42:' || rep || ':' || id)) AS r FROM fx, range(1, {_REPS + 1}) t(rep)), p AS (SELECT rep, sum(c0) AS c0, sum(c1) AS c1, sum(c2) AS c2 FROM k WHERE r <= 60 GROUP BY rep), pick AS (SELECT CASE WHEN c0 <= c1 AND c0 <= c2 THEN 'c0' WHEN c1 <= c2 THEN 'c1' ELSE 'c2' END AS config FROM p), t AS (SELECT config, sum(cost) AS total FROM (UNPIVOT fx ON c0, c1, c2 INTO NAME config VALUE cost) GROUP BY config) SELECT round(avg(CASE WHEN total = least THEN 1.0::DOUBLE ELSE 0 END), 6) AS true_prcs, round(max(total / least - 1), 6) AS max_delta FROM pick JOIN t USING (config), (SELECT min(total) AS least FROM t)")
+add("m02_true_prcs", _m02, f"WITH fx AS (SELECT * FROM ({FX})), k AS (SELECT *, row_number() OVER (PARTITION BY rep ORDER BY md5('42:' || rep || ':' || id)) AS r FROM fx, range(1, {_REPS + 1}) t(rep)), p AS (SELECT rep, sum(c0) AS c0, sum(c1) AS c1, sum(c2) AS c2 FROM k WHERE r <= 60 GROUP BY rep), pick AS (SELECT CASE WHEN c0 <= c1 AND c0 <= c2 THEN 'c0' WHEN c1 <= c2 THEN 'c1' ELSE 'c2' END AS config FROM p), t AS (SELECT config, sum(cost) AS total FROM (UNPIVOT fx ON c0, c1, c2 INTO NAME config VALUE cost) GROUP BY config) SELECT round(avg(CASE WHEN total = least THEN 1.0::DOUBLE ELSE 0 END), 6) AS true_prcs, round(max(total / least - 1), 6) AS max_delta FROM pick JOIN t USING (config), (SELECT min(total) AS least FROM t)")
 
 # ------------------------------------------------------------------ bounds of statements
 
@@ -315,15 +370,25 @@ def _interval(s, d):
 _IV_DESIGNS = [frozenset(W.candidates(W.star_templates())), frozenset()]
 
 
+def _margins(rows, low, high, costs):
+    """By alternative: statements, those outside their interval, and the least distance to either end."""
+    out = rows.select(low.alias("low"), high.alias("high"), F.posexplode(costs).alias("config", "cost"))
+    outside = F.count(F.when((F.col("cost") < F.col("low")) | (F.col("cost") > F.col("high")), 1))
+    return out.groupBy("config").agg(F.count(F.lit(1)).alias("n"), outside.alias("violations"), F.min(F.col("cost") - F.col("low")).alias("over_low"), F.min(F.col("high") - F.col("cost")).alias("under_high"), F.sum(F.col("high") - F.col("low")).alias("width"))
+
+
+_MARGINS = "count(*) AS n, count(*) FILTER (cost < low OR cost > high) AS violations, min(cost - low) AS over_low, min(high - cost) AS under_high, sum(high - low)::BIGINT AS width"
+
+
 def _violations(s, d):
-    t = W.star_templates()
-    got = W.costs(W.star(s, d), W.coefficients(s, t, [*_IV_DESIGNS, *_DESIGNS]))
-    low, high = F.get("costs", F.lit(0)), F.get("costs", F.lit(1))
-    return got.select(F.explode(F.filter(F.slice("costs", 3, len(_DESIGNS)), lambda c: (c < low) | (c > high))).alias("cost")).agg(F.count("cost").alias("violations"))
+    got = W.costs(W.star(s, d), W.coefficients(s, W.star_templates(), [*_IV_DESIGNS, *_DESIGNS]))
+    return _margins(got, F.get("costs", F.lit(0)), F.get("costs", F.lit(1)), F.slice("costs", 3, len(_DESIGNS)))
 
 
-add("f01_select_bounds", _interval)
-add("f07_violations", _violations, "SELECT 0::BIGINT AS violations")
+_ENDS = f"WITH wl AS ({W.star_sql()}), {W.costs_sql('wl', W.star_templates(), _IV_DESIGNS, 'ends')}, iv AS (SELECT id, template, min(cost) FILTER (config = 0) AS low, min(cost) FILTER (config = 1) AS high FROM ends GROUP BY ALL)"
+add("f01_select_bounds", _interval, f"{_ENDS} SELECT id, template, low, high FROM iv")
+add("f03_useful", lambda s, d: s.createDataFrame(*bounds.useful(W.star_templates())))
+add("f07_violations", _violations, f"{_ENDS}, {W.costs_sql('wl', W.star_templates(), _DESIGNS)} SELECT config, {_MARGINS} FROM cost JOIN iv USING (id) GROUP BY config")
 
 _TRACE_TEMPLATES = W.trace_templates()
 _TRACE_DESIGNS = W.pool(_TRACE_TEMPLATES, 2)
@@ -338,19 +403,38 @@ def _trace_costs(s, d):
     return got.select("id", F.posexplode("costs").alias("config", "cost"))
 
 
+def _trace_margins(s, d):
+    both = bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS).join(_trace_costs(s, d), ["id", "config"])
+    outside = F.count(F.when((F.col("cost") < F.col("low")) | (F.col("cost") > F.col("high")), 1))
+    return both.groupBy("config").agg(F.count(F.lit(1)).alias("n"), outside.alias("violations"), F.min(F.col("cost") - F.col("low")).alias("over_low"), F.min(F.col("high") - F.col("cost")).alias("under_high"), F.sum(F.col("high") - F.col("low")).alias("width"))
+
+
 _UPKEEP = ", ".join(str((i, c, W.upkeep(t, x))) for i, t in enumerate(_TRACE_TEMPLATES) for c, x in enumerate(_TRACE_DESIGNS))
-_LOAD = "SELECT event_id AS id, (list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type) - 1) * 25 + (props->>'$.k')::INT // 4 AS template, CASE event_type WHEN 'signup' THEN 'I' WHEN 'purchase' THEN 'U' WHEN 'error' THEN 'D' ELSE 'S' END AS kind, greatest(1, floor(value))::BIGINT AS set_rows FROM events WHERE event_id < 2000"
-add("f04_split_dml", lambda s, d: bounds.split_dml(_trace_load(s, d)).select("id", "template", "reads", "written"), f"SELECT id, template, kind <> 'I' AS reads, CASE WHEN kind <> 'S' THEN set_rows ELSE 0 END AS written FROM ({_LOAD})")
-add("f05_update_bounds", lambda s, d: bounds.update_part(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), f"WITH u(template, config, by_row) AS (VALUES {_UPKEEP}), l AS (SELECT template, CASE WHEN kind <> 'S' THEN set_rows ELSE 0 END AS w FROM ({_LOAD})), e AS (SELECT template, min(w) AS low, max(w) AS high FROM l GROUP BY template) SELECT template, config, by_row * low AS update_low, by_row * high AS update_high FROM e JOIN u USING (template)")
-add("f06_intervals", lambda s, d: bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS, sampling.bernoulli(_trace_costs(s, d), 25_000)))
-add("f07_trace_violations", lambda s, d: bounds.violations(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), _trace_costs(s, d)).agg(F.count(F.lit(1)).alias("violations")), "SELECT 0::BIGINT AS violations")
-add("f08_diff_intervals", lambda s, d: bounds.diff_intervals(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), 0, 1))
-add("f10_widened", lambda s, d: bounds.widen(bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), 10.0))
+_PURE = [W.Template(t.refs, t.join_ppm, t.view) for t in _TRACE_TEMPLATES]
+_LOAD = f"WITH wl AS ({W.trace_sql()}), wr AS (SELECT id, template, kind <> 'I' AS reads, CASE WHEN kind <> 'S' THEN set_rows ELSE 0 END AS written FROM wl)"
+_UPDATES = f"{_LOAD}, u(template, config, by_row) AS (VALUES {_UPKEEP}), e AS (SELECT template, min(written) AS low, max(written) AS high FROM wr GROUP BY template), up AS (SELECT template, config, by_row * low AS update_low, by_row * high AS update_high FROM e JOIN u USING (template))"
+_INTERVALS = f"{_UPDATES}, {W.costs_sql('wl', _PURE, [frozenset(W.candidates(_TRACE_TEMPLATES)), frozenset()], 'ends')}, se AS (SELECT id, template, min(cost) FILTER (config = 0) AS low, min(cost) FILTER (config = 1) AS high FROM ends GROUP BY ALL), iv AS (SELECT id, template, config, low + update_low AS low, high + update_high AS high FROM se JOIN up USING (template)), {W.costs_sql('wl', _TRACE_TEMPLATES, _TRACE_DESIGNS)}"
+_intervals = lambda s, d: bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS)
+add("f04_split_dml", lambda s, d: bounds.split_dml(_trace_load(s, d)).select("id", "template", "reads", "written"), f"{_LOAD} SELECT id, template, reads, written FROM wr")
+add("f05_update_bounds", lambda s, d: bounds.update_part(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS), f"{_UPDATES} SELECT template, config, update_low, update_high FROM up")
+add("f06_intervals", lambda s, d: bounds.intervals(_trace_load(s, d), _TRACE_TEMPLATES, _TRACE_DESIGNS, sampling.bernoulli(_trace_costs(s, d), 25_000)), f"{_INTERVALS}, k AS (SELECT id, config, cost FROM cost WHERE ('0x' || substr(md5('42:bernoulli:' || id), 1, 15))::BIGINT % 1000000 < 25000) SELECT id, template, config, coalesce(cost, low) AS low, coalesce(cost, high) AS high FROM iv LEFT JOIN k USING (id, config)")
+add("f07_trace_violations", _trace_margins, f"{_INTERVALS} SELECT config, {_MARGINS} FROM iv JOIN cost USING (id, config) GROUP BY config")
+add("f08_diff_intervals", lambda s, d: bounds.diff_intervals(_intervals(s, d), 0, 1), f"{_INTERVALS} SELECT a.id, a.low - b.high AS low, a.high - b.low AS high FROM iv a JOIN iv b USING (id) WHERE a.config = 0 AND b.config = 1")
+add("f09_ledger", lambda s, d: bounds.ledger(_trace_load(s, d), 2), f"{_LOAD} SELECT kind, calls FROM (SELECT 'base' AS kind, count(*) AS calls FROM wl WHERE kind <> 'I' UNION ALL SELECT 'all structures', count(*) FROM wl WHERE kind <> 'I' UNION ALL SELECT 'updates', 2 * 2 * count(DISTINCT template) FROM wl WHERE kind <> 'S')")
+add("f10_widened", lambda s, d: bounds.widen(_intervals(s, d), 10.0), f"{_INTERVALS} SELECT id, template, config, floor(low * 0.9::DOUBLE)::BIGINT AS low, ceil(high * 1.1::DOUBLE)::BIGINT AS high FROM iv")
 
 # ------------------------------------------------------------------ experiments
-for _name in ("x01", "x02", "x03", "x04", "x05", "x06", "x08", "x09", "x10", "x11", "x12", "x13", "x14", "x15"):
+for _name in ("x01", "x02", "x03", "x04", "x08", "x09", "x10", "x11", "x12", "x13", "x14", "x15"):
     add(_name, getattr(experiments, _name))
+for _k, _reps in ((50, 40), (100, 24), (500, 8)):
+    add("x05" if _k == 50 else f"x05_k{_k}", lambda s, d, k=_k, reps=_reps: experiments.x05(s, d, k, reps))
+    add("x06" if _k == 50 else f"x06_k{_k}", lambda s, d, k=_k, reps=_reps: experiments.x06(s, d, k, reps))
+add("m07_overhead", experiments.overhead)
 add("m08_calibration", experiments.calibration)
+add("m13_tightness", experiments.tightness)
+add("m14_elimination", experiments.elimination_curve)
+add("p09_sensitivity", experiments.sensitivity)
+add("p10_ablations", experiments.ablations)
 add("x07", lambda s, d: experiments.x07(s, d))
 
 relational.register(add)

@@ -92,7 +92,7 @@ class CatalystSource:
     def cost(self, statement: str, alternative: int) -> float:
         session = self.spark.newSession()  # its temporary views are its own
         for name, df in self.views[alternative].items():
-            session.sql(f"CREATE OR REPLACE TEMPORARY VIEW {name} AS SELECT * FROM parquet.`{df.inputFiles()[0]}`")
+            session.read.parquet(*df.inputFiles()).createOrReplaceTempView(name)
         self.calls += 1
         return self.size_of(session.sql(f"EXPLAIN COST {statement}").first()[0])
 

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import hashlib
 from dataclasses import dataclass
+from functools import cache
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -55,8 +56,27 @@ def zipf_cumulative(m: int, theta: float = 1.0) -> list[int]:
 
 
 def zipf_rank(u: Column, m: int, theta: float = 1.0) -> Column:
-    """Rank from 0 for a uniform draw in 0..999,999: how many cumulative weights it has passed."""
-    return F.size(F.filter(F.array(*(F.lit(c) for c in zipf_cumulative(m, theta))), lambda c: c <= u))
+    """Rank from 0 for a uniform draw in 0..999,999: how many cumulative weights it has passed.
+
+    A tree of comparisons, so it stays in generated code; ``u`` should be a plain column, for every node names it.
+    """
+    edges = zipf_cumulative(m, theta)
+
+    def among(low: int, high: int) -> Column:
+        if low == high:
+            return F.lit(low)
+        mid = (low + high) // 2
+        return F.when(u < edges[mid], among(low, mid)).otherwise(among(mid + 1, high))
+
+    return among(0, m - 1)
+
+
+def _ranked(rows: DataFrame, theta: float = 1.0) -> DataFrame:
+    """``rows(id, ...)`` with ``sel_ppm``, the squares of two ranks: small selectivities are frequent, large ones rare."""
+    tags = ("first", "second")
+    drawn = rows.select("*", *(draw(F.col("id"), t).alias(f"u_{t}") for t in tags))
+    ranked = drawn.select("*", *((zipf_rank(F.col(f"u_{t}"), RANKS, theta) + 1).cast("long").alias(f"r_{t}") for t in tags))
+    return ranked.select(*rows.columns, F.array(*(F.col(f"r_{t}") * F.col(f"r_{t}") * 100 for t in tags)).alias("sel_ppm"))
 
 
 def zipf_rank_sql(u: str, m: int, theta: float = 1.0) -> str:
@@ -67,14 +87,30 @@ def star(spark: SparkSession, sf_dir: str, n: int | None = None, theta: float =
     """(id, template, kind, sel_ppm of two references) of all orders, or of those under ``n``: small selectivities are frequent, large ones rare."""
     orders = spark.read.parquet(f"{sf_dir}/orders.parquet").select(F.col("o_orderkey").alias("id"))
     orders = orders if n is None else orders.filter(F.col("id") < n)
-    sel = lambda tag: (zipf_rank(draw(F.col("id"), tag), RANKS, theta) + 1).cast("long")
-    return orders.select("id", zipf_rank(draw(F.col("id"), "template"), len(STAR), theta).alias("template"), F.lit("S").alias("kind"), F.lit(0).cast("long").alias("set_rows"), F.array(*(sel(t) * sel(t) * 100 for t in ("first", "second"))).alias("sel_ppm"))
+    drawn = orders.select("id", draw(F.col("id"), "template").alias("u"))
+    return _ranked(drawn.select("id", zipf_rank(F.col("u"), len(STAR), theta).alias("template"), F.lit("S").alias("kind"), F.lit(0).cast("long").alias("set_rows")), theta)
+
+
+def _sel_sql(key: str, theta: float = 1.0) -> str:
+    one = lambda tag: f"({zipf_rank_sql(draw_sql(key, tag), RANKS, theta)} + 1)::BIGINT"
+    return ", ".join(f"{one(t)} * {one(t)} * 100" for t in ("first", "second"))
 
 
-def star_sql(n: int, theta: float = 1.0) -> str:
-    sel = lambda tag: f"({zipf_rank_sql(draw_sql('o_orderkey', tag), RANKS, theta)} + 1)::BIGINT"
-    two = ", ".join(f"{sel(t)} * {sel(t)} * 100" for t in ("first", "second"))
-    return f"SELECT o_orderkey AS id, {zipf_rank_sql(draw_sql('o_orderkey', 'template'), len(STAR), theta)}::INT AS template, [{two}] AS sel_ppm FROM orders WHERE o_orderkey < {n}"
+def star_sql(theta: float = 1.0) -> str:
+    return f"SELECT o_orderkey AS id, {zipf_rank_sql(draw_sql('o_orderkey', 'template'), len(STAR), theta)}::INT AS template, 'S' AS kind, 0::BIGINT AS set_rows, [{_sel_sql('o_orderkey', theta)}] AS sel_ppm FROM orders"
+
+
+def trace_sql() -> str:
+    return f"SELECT event_id AS id, ((list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type) - 1) * 25 + (props->>'$.k')::INT // 4)::INT AS template, CASE event_type WHEN 'signup' THEN 'I' WHEN 'purchase' THEN 'U' WHEN 'error' THEN 'D' ELSE 'S' END AS kind, greatest(1, floor(value))::BIGINT AS set_rows, [{_sel_sql('event_id')}] AS sel_ppm FROM events"
+
+
+def costs_sql(load: str, templates: list[Template], designs: list[frozenset[Structure]], name: str = "cost") -> str:
+    """Named subqueries that end in ``name(id, template, config, cost)``; ``load`` names a subquery of statements."""
+    coef = ", ".join(str((i, k, r, a, b)) for i, t in enumerate(templates) for k, d in enumerate(designs) for r, p in enumerate(paths(t, d)) for a, b in p)
+    rest = ", ".join(str((i, k, sum(x[2] for x in t.refs) * t.join_ppm // 1000, upkeep(t, d))) for i, t in enumerate(templates) for k, d in enumerate(designs))
+    return f"""cf_{name}(template, config, ref, fixed, per) AS (VALUES {coef}), jn_{name}(template, config, factor, by_row) AS (VALUES {rest}),
+ pr_{name} AS (SELECT id, config, sum(c) AS c FROM (SELECT id, config, ref, min(fixed + floor(per * sel_ppm[ref + 1] / 1000000)::BIGINT) AS c FROM {load} JOIN cf_{name} USING (template) GROUP BY ALL) GROUP BY ALL),
+ {name} AS (SELECT id, {load}.template, config, (CASE WHEN kind <> 'I' THEN c + floor(factor * sel_ppm[1] / 1000000) ELSE 0 END + by_row * set_rows)::BIGINT AS cost FROM pr_{name} JOIN {load} USING (id) JOIN jn_{name} USING (config) WHERE jn_{name}.template = {load}.template)"""
 
 
 def trace(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFrame:
@@ -87,8 +123,8 @@ def trace(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFrame:
     kind = F.lit("S")
     for name, x in kinds.items():
         kind = F.when(F.col("event_type") == name, F.lit(x)).otherwise(kind)
-    rank = lambda tag: (zipf_rank(draw(F.col("event_id"), tag), RANKS) + 1).cast("long")
-    return e.select(F.col("event_id").alias("id"), ((F.array_position(order, F.col("event_type")).cast("int") - 1) * 25 + F.floor(k / 4).cast("int")).alias("template"), kind.alias("kind"), F.greatest(F.lit(1), F.floor("value")).cast("long").alias("set_rows"), F.array(*(rank(t) * rank(t) * 100 for t in ("first", "second"))).alias("sel_ppm"))
+    template = (F.array_position(order, F.col("event_type")).cast("int") - 1) * 25 + F.floor(k / 4).cast("int")
+    return _ranked(e.select(F.col("event_id").alias("id"), template.alias("template"), kind.alias("kind"), F.greatest(F.lit(1), F.floor("value")).cast("long").alias("set_rows")))
 
 
 # ------------------------------------------------------------------ structures and coefficients
@@ -182,33 +218,76 @@ def costs(workload: DataFrame, coefs: DataFrame) -> DataFrame:
 def expected_total(templates: list[Template], design: frozenset[Structure]) -> float:
     """Mean cost of a statement's paths over the Zipf-distributed templates and ranks."""
     weight = np.diff([0, *zipf_cumulative(len(templates))]) if len(templates) <= len(STAR) else np.full(len(templates), 1.0)
-    p, sel = np.diff([0, *zipf_cumulative(RANKS)]) / 1e6, np.arange(1, RANKS + 1) ** 2 * 100
-    one = [sum((np.min([a + b * sel / 1e6 for a, b in path], 0) * p).sum() for path in paths(t, design)) + upkeep(t, design) * 50 for t in templates]
+    by_table: dict[str, set[Structure]] = {}
+    for s in design:
+        by_table.setdefault(s.table, set()).add(s)
+    of = {table: frozenset(own) for table, own in by_table.items()}
+    nothing: frozenset[Structure] = frozenset()
+    one = [_mean_cost(t, tuple(of.get(r[0], nothing) for r in t.refs), of.get(t.view, nothing)) for t in templates]
     return float((np.array(one) * weight).sum() / weight.sum())
 
 
-def pool(templates: list[Template], k: int, seed: int = 42, clear: float = 0.01) -> list[frozenset[Structure]]:
+@cache
+def _mean_cost(template: Template, on_tables: tuple[frozenset[Structure], ...], on_view: frozenset[Structure]) -> float:
+    """Mean cost of a template's statements by the structures on its tables."""
+    own = frozenset().union(*on_tables, on_view)
+    return sum(_mean_path(tuple(path)) for path in paths(template, own)) + upkeep(template, own) * 50
+
+
+@cache
+def _mean_path(path: tuple[tuple[int, int], ...]) -> float:
+    """Mean cost of a reference with these paths over the ranks."""
+    p, sel = np.diff([0, *zipf_cumulative(RANKS)]) / 1e6, np.arange(1, RANKS + 1) ** 2 * 100
+    return float((np.min([a + b * sel / 1e6 for a, b in path], 0) * p).sum())
+
+
+def pool(templates: list[Template], k: int, seed: int = 42) -> list[frozenset[Structure]]:
     """k designs around one good design: up to three structures dropped and up to three added by md5 draws.
 
-    Designs of equal expected cost count once, and none but the best lies within ``clear`` of the best.
+    Designs of equal expected cost count once; the best one found is among them.
     """
     every = candidates(templates)
     base = [s for s in every if s.kind != "sorted" and _md5(f"{seed}:base:{s}") % 3 > 0]
+    found = _around(templates, base, every, seed, 3, lambda found, i: len(found) > k and i > 3 * k or i >= 40 * k + 200)
+    return _first(found, k)
+
+
+def near_pool(templates: list[Template], k: int, seed: int = 42, structures: int = 14, within: float = 0.15) -> list[frozenset[Structure]]:
+    """k designs with many near ties: neighbours of a tuned design (up to two structures dropped, up to two added) whose
+    expected cost is within a share of the best one's.  A tuned design with too few such neighbours is given more structures,
+    and its neighbours a third change."""
+    every, base = candidates(templates), frozenset()
+    for _ in range(structures):
+        base = min((base | {s} for s in every if s not in base), key=lambda d: (expected_total(templates, d), sorted(map(str, d))))
+
+    def near(found: dict) -> dict:
+        most = min(found, default=0.0) * (1 + within)
+        return {c: d for c, d in found.items() if c <= most}
+
+    for most in (2, 3):
+        found = near(_around(templates, sorted(base, key=str), every, seed, most, lambda found, i: i % 200 == 0 and len(near(found)) > k or i >= 60 * k + 2000))
+        if len(found) >= k:
+            return _first(found, k)
+    if structures >= len(every):
+        raise ValueError(f"only {len(found)} designs are that near")
+    return near_pool(templates, k, seed, min(structures + 6, len(every)), within)
+
+
+def _around(templates, base, every, seed, most, enough) -> dict[float, frozenset[Structure]]:
     rest, found, i = [s for s in every if s not in base], {}, 0
-    while i < 40 * k + 200:
-        drop = {base[_md5(f"{seed}:{i}:drop:{j}") % len(base)] for j in range(_md5(f"{seed}:{i}:drops") % 4)}
-        add = {rest[_md5(f"{seed}:{i}:add:{j}") % len(rest)] for j in range(_md5(f"{seed}:{i}:adds") % 4)}
+    while not enough(found, i):
+        drop = {base[_md5(f"{seed}:{i}:drop:{j}") % len(base)] for j in range(_md5(f"{seed}:{i}:drops") % (most + 1))}
+        add = {rest[_md5(f"{seed}:{i}:add:{j}") % len(rest)] for j in range(_md5(f"{seed}:{i}:adds") % (most + 1))}
         design = frozenset((set(base) - drop) | add)
         found.setdefault(round(expected_total(templates, design), 3), design)
         i += 1
-        if len(found) >= k + 1 and i > 3 * k:
-            least = min(found)
-            if sum(c == least or c > least * (1 + clear) for c in found) >= k:
-                break
-    least = min(found)
-    kept = [d for c, d in found.items() if c == least or c > least * (1 + clear)]
-    at = kept.index(found[least])
-    return kept[:k] if at < k else [*kept[: k - 1], kept[at]]
+    return found
+
+
+def _first(found: dict[float, frozenset[Structure]], k: int) -> list[frozenset[Structure]]:
+    """The first k designs, the last of which gives way to the best one if that is not among them."""
+    kept, best = list(found.values()), found[min(found)]
+    return kept[:k] if best in kept[:k] else [*kept[: k - 1], best]
 
 
 def matrix(spark: SparkSession, sf_dir: str, kind: str, n: int, designs: list[frozenset[Structure]]) -> tuple[np.ndarray, np.ndarray]:
@@ -220,6 +299,33 @@ def matrix(spark: SparkSession, sf_dir: str, kind: str, n: int, designs: list[fr
     return np.stack(got["costs"].to_numpy()).astype(float), got["template"].to_numpy()
 
 
+class Statements:
+    """A small load on the driver for the tuner, which asks for hundreds of designs: totals as ``costs`` gives them (tested).
+
+    Refused over 200,000 statements; larger loads are priced by ``costs``.
+    """
+
+    def __init__(self, load: DataFrame, most: int = 200_000):
+        rows = load.select("id", "template", "kind", "set_rows", "sel_ppm").limit(most + 1).toPandas()
+        if len(rows) > most:
+            raise ValueError("the load is too large for the driver")
+        rows = rows.sort_values("id")
+        self.ids = rows["id"].tolist()
+        self.rows = rows.set_index("id")
+
+    def totals(self, templates: list[Template], weights: dict[int, int], designs: list[frozenset[Structure]]) -> list[int]:
+        """Weighted cost of these statements under each design."""
+        out = [0] * len(designs)
+        for number, own in self.rows.loc[list(weights)].groupby("template"):
+            t, sel = templates[number], np.stack(own["sel_ppm"].to_numpy())
+            w, reads = np.array([weights[i] for i in own.index]), (own["kind"] != "I").to_numpy()
+            join = sum(r[2] for r in t.refs) * t.join_ppm // 1000 * sel[:, 0] // 1_000_000
+            for d, design in enumerate(designs):
+                select = join + sum(np.min([a + b * sel[:, i] // 1_000_000 for a, b in path], 0) for i, path in enumerate(paths(t, design)))
+                out[d] += int((w * (reads * select + upkeep(t, design) * own["set_rows"].to_numpy())).sum())
+        return out
+
+
 def find_pair(costs_: np.ndarray, designs: list[frozenset[Structure]], gap: float, overlap: str, views: bool | None = None) -> tuple[int, int]:
     """The pair of designs whose relative gap is nearest to ``gap`` with high or low overlap (Jaccard) of structures.
 

@@ -18,15 +18,79 @@ def events(s: SparkSession, d: str) -> DataFrame:
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def checkpoint_folder(s: SparkSession) -> str:
+    """The cluster's shared folder; a machine's own one serves local sessions only."""
+    base = s.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not s.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        base = f"file://{tempfile.gettempdir()}"
+    return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
+
+
 def drained(df: DataFrame, mode: str) -> DataFrame:
     """Runs the stream over what is there and gives the sink's table."""
     name = f"sink_{uuid.uuid4().hex}"
-    base = df.sparkSession.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{base}/stream-{name}").trigger(availableNow=True).start()
+    query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint_folder(df.sparkSession)).trigger(availableNow=True).start()
     query.awaitTermination()
     return df.sparkSession.table(name)
 
 
+def late_counts(s: SparkSession, d: str, chunks: int = 4) -> DataFrame:
+    """Daily counts of a trace that arrives by hash in several parts, each far behind its watermark but for the first.
+
+    Rows later than the watermark are dropped and counted; kept and dropped rows make up the trace.
+    """
+    folder = checkpoint_folder(s)
+    part = F.pmod(F.xxhash64("event_id"), F.lit(chunks))
+    trace = s.read.parquet(f"{d}/events.parquet")
+    for k in range(chunks):
+        trace.filter(part == k).coalesce(1).write.parquet(f"{folder}/in/{k}")
+    stream = s.readStream.schema(trace.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{folder}/in")
+    days = stream.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+    name = f"sink_{uuid.uuid4().hex}"
+    query = days.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    late = sum(x["numRowsDroppedByWatermark"] for p in query.recentProgress for x in p["stateOperators"])
+    closed = s.table(name).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("closed"))
+    return closed.select("closed", F.lit(late).cast("long").alias("dropped_groups"), F.lit(trace.count()).alias("events"))
+
+
+def continuous_selection(s: SparkSession, d: str, alpha: float = 0.9, chunks: int = 6) -> DataFrame:
+    """Which of the events' three cost models is cheapest, judged after every micro-batch of the arriving trace.
+
+    A batch adds its counts, sums and cross products to a small state (exact decimals); the choice, its probability and
+    whether it holds are reported batch by batch.  The arrivals are dealt by hash, so what has arrived is a random sample.
+    """
+    from bestpick.functions import prob
+    from bestpick.sources.populations import NAMES, population
+
+    folder, rows = checkpoint_folder(s), population(s, d, "events")
+    size = rows.count()
+    for k in range(chunks):
+        rows.filter(F.pmod(F.xxhash64("id"), F.lit(chunks)) == k).coalesce(1).write.parquet(f"{folder}/in/{k}")
+    state, out = {"n": 0, **{c: 0 for c in NAMES}, **{(a, b): 0 for a in NAMES for b in NAMES if a < b}}, []
+
+    def step(batch: DataFrame, number: int) -> None:
+        big = "decimal(38,0)"
+        got = batch.agg(F.count(F.lit(1)), *(F.sum(F.col(c).cast(big)) for c in NAMES), *(F.sum(((F.col(a) - F.col(b)) * (F.col(a) - F.col(b))).cast(big)) for a in NAMES for b in NAMES if a < b)).first()
+        for key, value in zip(state, got, strict=True):
+            state[key] += int(value or 0)
+        n, best = state["n"], min(NAMES, key=lambda c: state[c])
+        pairs = []
+        for c in NAMES:
+            if c != best and n > 1:
+                gap, square = state[c] - state[best], state[min(c, best), max(c, best)]
+                var = max(0, n * square - gap * gap) / (n * (n - 1)) * size * size * (1 / n - 1 / size)
+                pairs.append(prob.pair_value(gap / n * size, var**0.5, exhausted=n >= size))
+        out.append((number, n, best, round(prob.union_bound(pairs)[0], 6)))
+
+    stream = s.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{folder}/in")
+    query = stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return s.createDataFrame(out, "batch long, n long, chosen string, prcs double").withColumn("holds", F.col("prcs") > alpha)
+
+
 def tumbling(s: SparkSession, d: str) -> DataFrame:
     counts = events(s, d).groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
     return drained(counts, "complete").select(F.date_format("w.start", "yyyy-MM-dd").alias("day"), "event_type", "n")
@@ -84,6 +148,8 @@ def reservoir(s: SparkSession, d: str) -> DataFrame:
 
 
 def register(add) -> None:
+    add("st_late", late_counts)
+    add("st_selection", continuous_selection)
     add("st_tumbling", tumbling, "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")
     add("st_sliding", sliding, "SELECT strftime(date_trunc('hour', ts) - k * INTERVAL 1 HOUR, '%Y-%m-%d %H') AS hour, count(*) AS n FROM events, range(6) t(k) GROUP BY 1")
     add("st_sessions", sessions, "WITH g AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTES THEN 1 ELSE 0 END AS cut FROM events), h AS (SELECT user_id, sum(cut) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g), c AS (SELECT user_id, k, count(*) AS n FROM h GROUP BY 1, 2) SELECT user_id, count(*) AS sessions, max(n) AS longest FROM c GROUP BY 1")
