@@ -500,6 +500,8 @@ class SparkFeed:
 
         from bestpick.functions.keys import perm_key
 
+        if config is None and "perm_key" in self.rows.columns:  # a statement store: thresholds reach its files
+            return self.rows
         return self.rows.withColumn("perm_key", perm_key(F.col("id"), self.opts.seed if config is None else f"{self.opts.seed}:{config}"))
 
     def _keep(self, own: DataFrame, active: np.ndarray, config: int | None) -> None:
@@ -537,16 +539,11 @@ class SparkFeed:
         return f"template {self.rows.schema['template'].dataType.simpleString()}, last_key string"
 
     def take(self, template: int, start: int, active: np.ndarray, config: int | None) -> tuple[np.ndarray, np.ndarray]:
-        """The first call gets a block of every template in one job; later ones a doubling block of their template."""
-        from pyspark.sql import Window
-        from pyspark.sql import functions as F
-
+        """The first call gets a block of every template in one job; later ones doubling blocks."""
         at = (template, config)
         if at not in self.held:
             for t in range(len(self.names)):
-                self.held[t, config], self.block[t, config] = ([], [], [""]), self.opts.block0
-            rank = F.row_number().over(Window.partitionBy("template").orderBy("perm_key"))
-            self._keep(self._keyed(config).withColumn("rank_", rank).filter(F.col("rank_") <= self.opts.block0).drop("rank_"), active, config)
+                self.held[t, config], self.block[t, config] = ([], [], [""]), max(1, self.opts.block0 // 2)
         if start >= len(self.held[at][0]):
             self._further(template, active, config)
         ranks, costs, _ = self.held[at]
@@ -572,7 +569,8 @@ class SparkFeed:
         before = len(self.held[template, config][0])
         while True:
             ends = self.rows.sparkSession.createDataFrame(rows, f"template {self.rows.schema['template'].dataType.simpleString()}, first_key string, last_key string")
-            own = self._keyed(config).join(F.broadcast(ends), "template").filter("perm_key > first_key and perm_key <= last_key").drop("first_key", "last_key")
+            between = (F.col("perm_key") > min(r[1] for r in rows)) & (F.col("perm_key") <= max(r[2] for r in rows))  # reaches a store's files
+            own = self._keyed(config).filter(between).join(F.broadcast(ends), "template").filter("perm_key > first_key and perm_key <= last_key").drop("first_key", "last_key")
             self._keep(own, active, config)
             if len(self.held[template, config][0]) > before or before >= self.sizes[template]:
                 return

@@ -11,11 +11,11 @@ from pyspark.sql import functions as F
 from bestpick.functions import prob
 from bestpick.functions.keys import cutoff
 from bestpick.operators import estimate as E
-from bestpick.operators import bounds, relational, sampling, stratified, validity
+from bestpick.operators import bounds, extensions, relational, sampling, stratified, validity
 from bestpick.options import SelectorOptions
 from bestpick.plans import baselines, compare, experiments
 from bestpick.plans.selector import cheapest
-from bestpick.sources import cost
+from bestpick.sources import cost, store
 from bestpick.sources import populations as P
 from bestpick.sources import workload as W
 from bestpick.streaming import streams
@@ -262,6 +262,33 @@ add("b13_compare", _compared)
 add("b14_tournament", _tournament)
 add("w04_catalyst", _catalyst)
 
+
+def _stored(s, d):
+    rows = P.tariffs(s, d).withColumnRenamed("stratum", "template")
+    path = store.shared_folder(s, "store")
+    store.save(rows, path, 16)
+    return s.read.parquet(path)
+
+
+def _from_store(s, d):
+    """A selection over the store: the same as over the table, with thresholds that prune its files."""
+    rows = _stored(s, d).select("id", "template", "perm_key", *(F.col(c).cast("double").alias(c) for c in P.NAMES))
+    r = compare.run(rows, cost.ColumnSource({c: F.col(c) for c in P.NAMES}))
+    return s.createDataFrame([(P.NAMES[r.best], r.stopped_by, r.n_sampled, r.calls, float(r.prcs))], "best string, stopped_by string, n_sampled long, calls long, prcs double")
+
+
+add("w08_store", lambda s, d: store.first_n(_stored(s, d), N, _count(s, d)).select("id", "perm_key"), f"SELECT id, perm_key FROM ({_SAMPLE})")
+add("w08_selection", _from_store)
+
+
+def _histogram(s, d):
+    o = s.read.parquet(f"{d}/orders.parquet")
+    hist = store.histogram(o, "o_orderdate")
+    return store.selectivity(o.select("o_orderkey", F.datediff("o_orderdate", F.lit("1970-01-01")).cast("long").alias("day")), "day", hist).select("o_orderkey", "sel_ppm")
+
+
+add("w12_histogram", _histogram, "SELECT o_orderkey, (count(*) OVER (ORDER BY o_orderdate::DATE) * 1000000 // count(*) OVER ())::BIGINT AS sel_ppm FROM orders")
+
 # ------------------------------------------------------------------ validity
 
 
@@ -438,4 +465,5 @@ add("p10_ablations", experiments.ablations)
 add("x07", lambda s, d: experiments.x07(s, d))
 
 relational.register(add)
+extensions.register(add)
 streams.register(add)

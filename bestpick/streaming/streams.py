@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -10,6 +9,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from bestpick.sources.store import shared_folder
+
 
 def events(s: SparkSession, d: str) -> DataFrame:
     """The event file as a stream; a watermark needs a timestamp with zone."""
@@ -18,20 +19,10 @@ def events(s: SparkSession, d: str) -> DataFrame:
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def checkpoint_folder(s: SparkSession) -> str:
-    """The cluster's shared folder; a machine's own one serves local sessions only."""
-    base = s.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        if not s.sparkContext.master.startswith("local["):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        base = f"file://{tempfile.gettempdir()}"
-    return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
-
-
 def drained(df: DataFrame, mode: str) -> DataFrame:
     """Runs the stream over what is there and gives the sink's table."""
     name = f"sink_{uuid.uuid4().hex}"
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint_folder(df.sparkSession)).trigger(availableNow=True).start()
+    query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", shared_folder(df.sparkSession, "stream")).trigger(availableNow=True).start()
     query.awaitTermination()
     return df.sparkSession.table(name)
 
@@ -41,7 +32,7 @@ def late_counts(s: SparkSession, d: str, chunks: int = 4) -> DataFrame:
 
     Rows later than the watermark are dropped and counted; kept and dropped rows make up the trace.
     """
-    folder = checkpoint_folder(s)
+    folder = shared_folder(s, "stream")
     part = F.pmod(F.xxhash64("event_id"), F.lit(chunks))
     trace = s.read.parquet(f"{d}/events.parquet")
     for k in range(chunks):
@@ -65,7 +56,7 @@ def continuous_selection(s: SparkSession, d: str, alpha: float = 0.9, chunks: in
     from bestpick.functions import prob
     from bestpick.sources.populations import NAMES, population
 
-    folder, rows = checkpoint_folder(s), population(s, d, "events")
+    folder, rows = shared_folder(s, "stream"), population(s, d, "events")
     size = rows.count()
     for k in range(chunks):
         rows.filter(F.pmod(F.xxhash64("id"), F.lit(chunks)) == k).coalesce(1).write.parquet(f"{folder}/in/{k}")

@@ -201,3 +201,22 @@ def test_all_options_find_the_cheapest():
     for values in itertools.product(("between", "between+within"), ("hardest", "mean_abs", "cost")):
         r = Selector(ArrayFeed(costs, t, 4), replace(base, stratum_var=values[0], ranking=values[1])).run()
         assert r.best == 0
+
+
+def test_a_store_prunes_its_files(spark, sf):
+    from bestpick.sources import populations, store
+
+    path = store.shared_folder(spark, "test-store")
+    rows = populations.tariffs(spark, sf).withColumnRenamed("stratum", "template")
+    store.save(rows, path, 8)
+    held = spark.read.parquet(path)
+    assert [r.id for r in store.first_n(held, 300, rows.count()).collect()] == [r.id for r in sampling.first_n(rows, 300).collect()]
+    plan = store.first_n(held, 300, rows.count())._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [IsNotNull(perm_key), LessThan(perm_key" in plan
+
+
+def test_extensions(spark, sf):
+    from bestpick.operators import extensions
+
+    r = extensions.sketches(spark, sf).first()
+    assert abs(r.users_sketch - r.users) <= 0.05 * r.users and abs(r.median_sketch - r.median) <= 0.05 * r.median
