@@ -250,14 +250,13 @@ def _packed(items: DataFrame, limit: int, block: int, islands: int, epochs: int,
     spark = items.sparkSession
     n = items.count()
     blocks = max(1, -(-n // block))
-    parts = max(C.parallelism(spark), min(blocks * islands, 4096))
     dealt = items.withColumn("block", F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(blocks)))
     start = dealt.groupBy("block").agg(F.array_sort(F.collect_list(F.struct("id", "length"))).alias("own")).select("block", F.col("own.id").alias("ids"), F.col("own.length").cast("array<int>").alias("size"))
     state = start.withColumn("island", F.explode(F.sequence(F.lit(0), F.lit(islands - 1)))).select((F.col("block") * islands + F.col("island")).alias("key"), "block", "island", F.lit(False).alias("done"), "ids", "size", F.lit(None).cast("array<int>").alias("bins"))
     scratch = C.Scratch(spark)
     finished = None
     for epoch in range(epochs):
-        state = scratch.write(C.by_key(state, parts, _epoch(limit, epoch, islands, generations, population, epoch == epochs - 1), _ISLAND), f"epoch-{epoch}")
+        state = scratch.write(C.by_key(state, blocks * islands, _epoch(limit, epoch, islands, generations, population, epoch == epochs - 1), _ISLAND), f"epoch-{epoch}")
         done = state.filter("done")
         finished = done if finished is None else finished.union(done)
         state = state.filter("not done").join(done.select("block").distinct(), "block", "left_anti").select(*_ISLAND.names)

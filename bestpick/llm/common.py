@@ -369,11 +369,15 @@ def _by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[list[dict]]:
         yield held
 
 
-def by_key(df: DataFrame, parts: int, rows_of, schema: pa.Schema = PACKED) -> DataFrame:
+_KEYS, _PARTITIONS = 4, 50_000
+
+
+def by_key(df: DataFrame, keys: int, rows_of, schema: pa.Schema = PACKED) -> DataFrame:
     """``rows_of`` gets the rows of one key as dicts and gives dicts.
 
-    The key modulo ``parts`` is the partition, so keys under ``parts`` never meet in a task; keys that do meet are
-    sorted by Spark and go through Python one after the other.
+    Keys are numbers under ``keys``, or names whose rows are as few.  A key names its partition; a partition
+    takes a few keys (more of them where there would be too many partitions), sorted by Spark, and Python sees one key after
+    another.  Memory follows the largest key, the number of tasks and files does not follow the number of keys.
     """
     from pyspark.sql.pandas.types import from_arrow_schema
 
@@ -381,6 +385,7 @@ def by_key(df: DataFrame, parts: int, rows_of, schema: pa.Schema = PACKED) -> Da
         for rows in _by_key(batches):
             yield from _batched(rows_of(rows), schema)
 
+    parts = min(keys, max(2 * parallelism(df.sparkSession), min(-(-keys // _KEYS), _PARTITIONS)))
     placed = df.repartitionById(parts, F.pmod("key", F.lit(parts)).cast("int"))
     return in_arrow(placed.sortWithinPartitions("key"), run, from_arrow_schema(schema))
 
