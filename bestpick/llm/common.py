@@ -369,7 +369,7 @@ def _by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[list[dict]]:
         yield held
 
 
-_KEYS, _PARTITIONS = 4, 50_000
+_KEYS, _PARTITIONS = 2, 50_000
 
 
 def by_key(df: DataFrame, keys: int, rows_of, schema: pa.Schema = PACKED) -> DataFrame:
