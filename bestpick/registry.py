@@ -366,7 +366,9 @@ add("w11_zipf", lambda s, d: W.star(s, d).groupBy("template").agg(F.count(F.lit(
 add("p01_exhaustive", lambda s, d: _costs(s, d).groupBy("config").agg(F.sum("cost").alias("total")).agg(F.min_by("config", F.struct("total", "config")).alias("best"), F.min("total").alias("total")), f"{_COST} SELECT arg_min(config, total) AS best, min(total)::BIGINT AS total FROM (SELECT config, sum(cost) AS total FROM cost GROUP BY config)")
 def _first_costs(s, d):
     got = W.costs(W.star(s, d), W.coefficients(s, W.star_templates(), _DESIGNS[:1]))
-    return got.select("id", "template", F.explode("costs").alias("cost"))  # one price a row, computed once
+    path = store.shared_folder(s, "priced")  # compression scans the costs several times
+    got.select("id", "template", F.get("costs", F.lit(0)).alias("cost")).write.parquet(path)
+    return s.read.parquet(path)
 
 
 add("p06_top_cost", lambda s, d: baselines.top_cost(_first_costs(s, d), 20.0).select("id", "cost"), f"{_COST}, r AS (SELECT id, cost, coalesce(sum(cost) OVER (ORDER BY cost DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prior, sum(cost) OVER () AS total FROM cost WHERE config = 0) SELECT id, cost FROM r WHERE prior < total * 0.2")
