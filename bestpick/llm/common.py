@@ -287,23 +287,38 @@ def shingles(words: np.ndarray, rows: np.ndarray, n: int) -> tuple[np.ndarray, n
     return out, where
 
 
-# ------------------------------------------------------------------ connected components
+# ------------------------------------------------------------------ joins on hot keys, connected components
+
+#: Cells that the rows of one key are dealt over.
+CELLS = 256
+
+
+def spread_join(rows: DataFrame, side: DataFrame, key: str, by: str) -> DataFrame:
+    """``rows`` joined with ``side``, which has one row for each ``key``; rows without one go.
+
+    Rows of a key are dealt over ``CELLS`` cells by the hash of column ``by``.  Only the cells that occur, few for the
+    hottest key, meet their key in one task; the rows meet their cell.
+    """
+    dealt = rows.withColumn("cell", F.pmod(F.xxhash64(by), F.lit(CELLS)))
+    cells = dealt.select(key, "cell").distinct().join(side, key)
+    return dealt.join(cells, [key, "cell"]).drop("cell")
 
 
 def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     """(node, label) with the smallest node of each component, for the nodes of ``edges(a, b)``.
 
     Each round takes the least label over a node's neighbours and then follows the label's own label, so a path of
-    length d needs about log d rounds.  No part of the graph reaches the driver, only the number of changes does.
+    length d needs about log d rounds.  Hot nodes and labels are dealt over cells.  No part of the graph reaches the
+    driver, only whether something changed does.
     """
     both = scratch.write(edges.select("a", "b").union(edges.select("b", "a")).filter("a <> b").distinct(), f"{name}-edges")
     now = scratch.write(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("a"), F.min("b")).alias("label")), f"{name}-0")
     step = 0
     while True:
-        near = both.join(now.withColumnRenamed("node", "b"), "b").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("near"))
+        near = spread_join(both, now.withColumnRenamed("node", "b"), "b", "a").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("near"))
         low = now.join(near, "node").select("node", F.col("label").alias("was"), F.least("label", "near").alias("label"))
         up = now.select(F.col("node").alias("label"), F.col("label").alias("top"))
-        after = low.join(up, "label").select("node", "was", F.least("label", "top").alias("label"))
+        after = spread_join(low, up, "label", "node").select("node", "was", F.least("label", "top").alias("label"))
         step += 1
         after = scratch.write(after, f"{name}-{step}")
         moved = after.filter("was <> label").limit(1).count()

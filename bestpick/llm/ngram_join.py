@@ -225,12 +225,16 @@ def link_classes(docs: DataFrame, n: int = 4, percent: int = 85, pivot_rounds: i
 
 def components(docs: DataFrame, n: int = 4, percent: int = 85, scratch: C.Scratch | None = None) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row of ``docs``; component_id is the smallest linked doc_id."""
+    scratch = scratch or C.Scratch(docs.sparkSession)
     members, labels = link_classes(docs, n, percent, scratch=scratch)
-    named = members.join(labels.withColumnRenamed("node", "digest"), "digest", "left").withColumn("label", F.coalesce("label", "digest"))
-    full = named.filter("n_shingles > 0")
-    least = full.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    linked = full.join(least, "label").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
-    return linked.union(named.filter("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
+    full = members.filter("n_shingles > 0")
+    least = full.groupBy("digest").agg(F.min("doc_id").alias("own"))
+    linked = labels.withColumnRenamed("node", "digest").join(least, "digest")
+    lowest = linked.groupBy("label").agg(F.min("own").alias("component_id"))
+    named = C.spread_join(linked.select("digest", "label"), lowest, "label", "digest").select("digest", "component_id")
+    classes = scratch.write(least.join(named, "digest", "left").select("digest", F.coalesce("component_id", "own").alias("component_id")), "named")
+    found = C.spread_join(full, classes, "digest", "doc_id").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    return found.union(members.filter("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
 
 def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:

@@ -467,3 +467,12 @@ def test_components_of_paths(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (101, 102), (102, 100)], "a long, b long")
     got = {r.node: r.label for r in common.components(edges, common.Scratch(spark), "t").collect()}
     assert got == {i: 0 for i in range(41)} | {100: 100, 101: 100, 102: 100}
+
+
+def test_spread_join_of_hot_keys(spark):
+    rows = spark.range(3000).selectExpr("if(id < 2000, 7L, id) as k", "nullif(id, 5L) as v")
+    side = spark.range(2500).selectExpr("id as k", "id * 2 as w")
+    got = common.spread_join(rows, side, "k", "v")
+    assert got.columns == ["k", "v", "w"]
+    key = lambda r: tuple(-1 if x is None else x for x in r)
+    assert sorted(map(key, got.collect())) == sorted(map(key, rows.join(side, "k").collect()))
