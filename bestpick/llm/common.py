@@ -293,15 +293,16 @@ def shingles(words: np.ndarray, rows: np.ndarray, n: int) -> tuple[np.ndarray, n
 CELLS = 256
 
 
-def spread_join(rows: DataFrame, side: DataFrame, key: str, by: str) -> DataFrame:
-    """``rows`` joined with ``side``, which has one row for each ``key``; rows without one go.
+def spread_join(rows: DataFrame, side: DataFrame, keys: str | list[str], by: str, how: str = "inner") -> DataFrame:
+    """``rows`` joined (``inner`` or ``left``) with ``side``, which has one row for each key; keys are not null.
 
     Rows of a key are dealt over ``CELLS`` cells by the hash of column ``by``.  Only the cells that occur, few for the
     hottest key, meet their key in one task; the rows meet their cell.
     """
+    keys = [keys] if isinstance(keys, str) else keys
     dealt = rows.withColumn("cell", F.pmod(F.xxhash64(by), F.lit(CELLS)))
-    cells = dealt.select(key, "cell").distinct().join(side, key)
-    return dealt.join(cells, [key, "cell"]).drop("cell")
+    cells = dealt.select(*keys, "cell").distinct().join(side, keys, how)
+    return dealt.join(cells, [*keys, "cell"]).drop("cell")
 
 
 def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:

@@ -13,8 +13,7 @@ fitting rule decides.  URLs that no rule fits are judged by templates:
    share of allowed labels; under ``PURITY`` the template is rejected and blocks its other pages.
 
 Counts are taken of distinct (host, path) pairs first, so a hot URL is one row from there on; all counts of a hot host
-are sums by (host, template, segment) with map-side partial sums, and joins back to it are plain equi-joins that adaptive
-execution splits.
+are sums by (host, template, segment) with map-side partial sums, and in joins back to them its rows are dealt over cells.
 
 Defined cases: a null URL, or one without ``://``, has an empty host and path and is allowed unless its template (the empty
 host's) is rejected; hosts are lower-cased in A-Z only; repeated rows are judged row by row; other columns are ignored.
@@ -69,7 +68,7 @@ def templates(urls: DataFrame) -> DataFrame:
         children = scratch.write(now.groupBy("host", "template", "s").agg(F.sum("pages").alias("pages"), F.sum("good").alias("good"), F.sum("bad").alias("bad"), F.count(F.lit(1)).alias("paths"), F.array_join(F.array_sort(F.collect_set("next")), "+").alias("shapes")), f"children-{level}")
         node = children.groupBy("host", "template").agg(F.count("s").alias("n_children"), F.sum("pages").alias("n_pages"), F.sum("paths").alias("n_paths"))
         crowded = (F.col("n_children") >= 8) & (F.col("n_pages") < 4 * F.col("n_children"))
-        kinds = scratch.write(children.join(node, ["host", "template"]).withColumn("wild", F.col("s").isNotNull() & (shape(F.col("s")).isin("number", "mixed") | crowded)), f"kinds-{level}")
+        kinds = scratch.write(C.spread_join(children, node, ["host", "template"], "s").withColumn("wild", F.col("s").isNotNull() & (shape(F.col("s")).isin("number", "mixed") | crowded)), f"kinds-{level}")
         pool = kinds.filter("not wild and s is not null").groupBy("host", "template", "shapes").agg(F.sum("good").alias("all_good"), F.sum("bad").alias("all_bad"))
         told = F.col("good") + F.col("bad")
         all_told = F.col("all_good") + F.col("all_bad")
@@ -81,8 +80,8 @@ def templates(urls: DataFrame) -> DataFrame:
             .when((told == 0) | alike, F.concat(F.lit("/<"), "shapes", F.lit(">")))
             .otherwise(F.concat(F.lit("/"), "s"))
         )
-        named = kinds.join(pool, ["host", "template", "shapes"], "left").select("host", "template", F.coalesce("s", F.lit("\0")).alias("k"), name.alias("step"), "n_paths")
-        now = now.withColumn("k", F.coalesce("s", F.lit("\0"))).join(named, ["host", "template", "k"]).withColumn("template", F.concat("template", "step"))
+        named = C.spread_join(kinds, pool, ["host", "template", "shapes"], "s", "left").select("host", "template", F.coalesce("s", F.lit("\0")).alias("k"), name.alias("step"), "n_paths")
+        now = C.spread_join(now.withColumn("k", F.coalesce("s", F.lit("\0"))), named, ["host", "template", "k"], "path").withColumn("template", F.concat("template", "step"))
         level += 1
         alone = F.col("n_paths") == 1
         rest = F.transform(F.sequence(F.lit(level), F.size("seg") - 1), lambda i: F.when(shape(F.get("seg", i)).isin("number", "mixed"), "/*").otherwise(F.concat(F.lit("/<"), shape(F.get("seg", i + 1)), F.lit(">"))))
@@ -105,8 +104,8 @@ def judge(pages: DataFrame, rules: list[tuple[str, str, str]] | None = None, pur
     urls = ruled.groupBy("host", "path").agg(F.count(F.lit(1)).alias("pages"), F.sum(F.when(F.col("by_rule") == "allow", 1).otherwise(0)).alias("good"), F.sum(F.when(F.col("by_rule") == "block", 1).otherwise(0)).alias("bad"))
     tree = templates(C.Scratch(pages.sparkSession).write(urls, "urls"))
     pure = tree.groupBy("host", "template").agg(((F.sum("good") + 2.0) / (F.sum("good") + F.sum("bad") + 3.0)).alias("purity"))
-    known = tree.select("host", "path", "template").join(pure, ["host", "template"])
-    judged = ruled.join(known, ["host", "path"])
+    known = C.spread_join(tree.select("host", "path", "template"), pure, ["host", "template"], "path")
+    judged = C.spread_join(ruled, known, ["host", "path"], "page_id")
     return judged.select("page_id", "host", "path", "rule", F.coalesce("by_rule", F.when(F.col("purity") < purity, "block").otherwise("allow")).alias("verdict"), "template", "purity")
 
 

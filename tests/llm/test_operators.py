@@ -476,3 +476,5 @@ def test_spread_join_of_hot_keys(spark):
     assert got.columns == ["k", "v", "w"]
     key = lambda r: tuple(-1 if x is None else x for x in r)
     assert sorted(map(key, got.collect())) == sorted(map(key, rows.join(side, "k").collect()))
+    left = common.spread_join(rows, side, ["k"], "v", "left")
+    assert sorted(map(key, left.collect())) == sorted(map(key, rows.join(side, "k", "left").collect()))
