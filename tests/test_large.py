@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from bestpick.operators import validity
 from bestpick.registry import ORACLES, QUERIES
+from bestpick.sources import workload as W
 
 
 def test_sessions_are_written_by_executors(spark, sf):
@@ -41,3 +42,20 @@ def test_settled_groups():
         value, states = validity.max_variance_groups(*rows)
         assert validity.max_variance_settled(*rows) == (pytest.approx(value), states)
     assert 100 < settled < 400
+
+
+def test_useful_structures_of_the_orders(spark, sf):
+    orders, templates = spark.read.parquet(f"{sf}/orders.parquet").count(), W.star_templates()
+    got = QUERIES["f03_useful"](spark, sf)
+    assert [f.rsplit("/", 1)[1] for f in got.inputFiles()] == ["orders.parquet"]
+    rows = got.collect()
+    asked = {(i, x.kind, x.table, x.column) for i, t in enumerate(templates) for x in W.candidates(templates) if W.paths(t, frozenset([x])) != W.paths(t, frozenset())}
+    assert len(rows) == len(asked) == 85 and {tuple(r[:4]) for r in rows} == asked
+    assert sum({r.template: r.statements for r in rows}.values()) == orders
+    one = next(r for r in rows if 0 < r.cheaper < r.statements)  # a structure alone makes just these statements cheaper
+    x = W.Structure(one.kind, one.table, one.column)
+    both = W.costs(W.star(spark, sf).filter(F.col("template") == one.template), W.coefficients(spark, templates, [frozenset(), frozenset([x])]))
+    assert both.filter("costs[1] < costs[0]").count() == one.cheaper
+    c = duckdb.connect()
+    c.execute(f"CREATE VIEW orders AS SELECT * FROM '{sf}/orders.parquet'")
+    assert difference(spark, c, lambda *_: got, ORACLES["f03_useful"], sf) == ""
